@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from netspot.llm import bpe, line_dedup, mixing, quality, simhash
 from netspot.llm.common import ready_checkpoints, table
 from netspot.llm.queries import vocabulary_file
+from netspot.shipping import ship
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -24,6 +25,7 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near-duplicates: the one with the smallest id."""
+    ship(spark)
     return simhash.keep_one(docs)
 
 
@@ -34,6 +36,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents' columns, their token ids, their number, and whether decoding gives the text back."""
+    ship(spark)
     vocabulary = bpe.share_vocabulary(spark, *vocabulary_file())
     return bpe.encode_rows(docs, vocabulary)
 

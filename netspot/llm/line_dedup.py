@@ -39,7 +39,8 @@ def line_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
     """(row, id, line, at, words, h1, h2): every line that is not blank; ``line`` counts all, ``at`` only these."""
     lines = F.transform(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n"), lambda x, i: F.struct(i.alias("line"), trimmed(x).alias("text")))
     full = F.filter(lines, lambda x: x["text"] != "")
-    out = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), F.posexplode(full).alias("at", "x"))
+    # the number is taken before the rows multiply
+    out = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), full.alias("full")).select("row", "id", F.posexplode("full").alias("at", "x"))
     text = F.col("x.text")
     return out.select("row", "id", F.col("x.line").alias("line"), "at", F.size(words_of(text)).alias("words"), F.xxhash64(text).alias("h1"), F.xxhash64(F.lit("second"), text).alias("h2"))
 
