@@ -125,6 +125,7 @@ def later_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc
     found = cut(intervals(stretches(repeated_lines(cut(line_rows(docs, id_col, text_col))), min_words)))
     key = ["k", "length", "r1", "r2"]
     first = found.groupBy(*[F.col(c).alias(f"_{c}") for c in key]).agg(F.min(F.struct(F.col("id").isNull().alias("n"), "id", "row", "at")).alias("_first"), F.count(F.lit(1)).alias("_n")).filter("_n > 1")
+    first = cut(first.drop("_n"))  # the join then has an exchange on either side, and a window that very many share is split
     same = F.lit(True)
     for c in key:
         same &= F.col(c) == F.col(f"_{c}")

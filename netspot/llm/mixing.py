@@ -87,6 +87,7 @@ def mix(docs: DataFrame, weights: DataFrame | None = None, max_epochs: float = 3
         .withColumnRenamed("_p", "_q")
     )
     limits = plan.join(edges, F.col("source").eqNullSafe(F.col("_q")), "left").drop("_q").withColumnRenamed("source", "_p")
+    limits = cut(limits)  # a row per source; read back, it has an exchange of its own, so that a hot source's rows are split
     rows = rows.join(limits, F.col("source").eqNullSafe(F.col("_p")), "left").drop("_p")
     # only the rows of the one bucket that holds the threshold are put in order
     inside = rows.filter(F.col("_bucket") == F.col("_edge"))
