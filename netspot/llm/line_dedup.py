@@ -57,6 +57,7 @@ def repeated_lines(lines: DataFrame) -> DataFrame:
     return lines.join(places, (F.col("h1") == F.col("k1")) & (F.col("h2") == F.col("k2"))).select("row", "id", "line", "at", "words", "rank")
 
 
+FEW = 3  # further lines that are tried first
 PACK = 4096  # a window is kept as first * PACK + length: arrays of numbers are made distinct by hashing
 
 
@@ -69,25 +70,32 @@ def stretches(repeated: DataFrame, min_words: int) -> DataFrame:
     docs = repeated.groupBy("row", "id").agg(F.sort_array(F.collect_list(F.struct("at", "line", "words", "rank"))).alias("x"))
     docs = docs.select("row", "id", F.col("x.at").alias("at"), F.col("x.line").alias("line"), F.col("x.words").alias("words"), F.col("x.rank").alias("rank"))
     n = F.size("at")
-    reach = F.least(n, F.lit(min_words))
 
-    def window(step: int):
-        # (lines, words) so far; it stops to grow once there are enough words, or where the lines are not neighbours
-        def grow(i: Column) -> Column:
-            free = F.col("at")
+    def window(step: int, i: Column) -> Column:
+        """The least window from i on (step 1) or up to i (step -1), or null: first a few lines are tried, and more only if need be."""
+
+        def grow(lines: Column) -> Column:
+            # (lines, words) so far; it stops once there are enough words, or where the lines are not neighbours
             def add(acc: Column, k: Column) -> Column:
                 j = i + step * k
-                joined = F.coalesce(F.get(free, j) == F.get(free, i) + step * k, F.lit(False))
+                joined = F.coalesce(F.get("at", j) == F.get("at", i) + step * k, F.lit(False))
                 return F.when((acc["words"] >= min_words) | (acc["lines"] != k), acc).when(joined, F.struct((acc["lines"] + 1).alias("lines"), (acc["words"] + F.get("words", j)).alias("words"))).otherwise(acc)
-            got = F.aggregate(F.sequence(F.lit(0), reach - 1), F.struct(F.lit(0).alias("lines"), F.lit(0).alias("words")), add)
-            start = i if step > 0 else i - (got["lines"] - 1)
-            return F.when(got["words"] >= min_words, packed(start, got["lines"]))
-        return grow
+
+            return F.aggregate(F.sequence(F.lit(1), lines), F.struct(F.lit(1).alias("lines"), F.get("words", i).alias("words")), add)
+
+        def place(got: Column) -> Column:
+            return F.when(got["words"] >= min_words, packed(i if step > 0 else i - (got["lines"] - 1), got["lines"]))
+
+        room = (n - 1 - i) if step > 0 else i
+        few = F.array(grow(F.least(room, F.lit(FEW))))
+        tried = lambda got: F.when((got["words"] >= min_words) | (got["lines"] <= FEW) | (room <= FEW), place(got)).otherwise(place(grow(F.least(room, F.lit(min_words)))))
+        beside = F.coalesce(F.get("at", i + step) == F.get("at", i) + step, F.lit(False))
+        return F.when(beside, F.element_at(F.transform(few, tried), 1))
 
     each = F.sequence(F.lit(0), n - 1)
     alone = F.transform(F.filter(each, lambda i: F.get("words", i) >= min_words), lambda i: packed(i, F.lit(1)))
     small = F.filter(each, lambda i: F.get("words", i) < min_words)
-    longer = F.concat(F.transform(small, window(1)), F.transform(small, window(-1)))
+    longer = F.concat(F.transform(small, lambda i: window(1, i)), F.transform(small, lambda i: window(-1, i)))
     return docs.withColumn("windows", F.array_distinct(F.concat(alone, F.filter(longer, lambda x: x.isNotNull()))))
 
 
