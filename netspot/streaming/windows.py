@@ -19,22 +19,26 @@ def source(spark: SparkSession, folder: str, schema: StructType, files_per_trigg
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(folder)
 
 
+def _stamped(events: DataFrame, time_col: str, late: str | None) -> DataFrame:
+    """With a watermark on a stream; times without a zone are taken in the session's."""
+    events = events.withColumn(time_col, F.col(time_col).cast("timestamp"))
+    return events.withWatermark(time_col, late) if late and events.isStreaming else events
+
+
 def deduplicated(stream: DataFrame, id_col: str = "event_id", time_col: str = "ts", late: str = "1 day") -> DataFrame:
-    return stream.withWatermark(time_col, late).dropDuplicatesWithinWatermark([id_col])
+    return _stamped(stream, time_col, late).dropDuplicatesWithinWatermark([id_col])
 
 
 def window_counts(events: DataFrame, time_col: str = "ts", width: str = "7 days", slide: str | None = None, late: str | None = "1 day") -> DataFrame:
     """(start, end, edge_id, offset, mult) by tumbling or sliding windows; mergeable counts are all the state there is."""
-    if late and events.isStreaming:
-        events = events.withWatermark(time_col, late)
+    events = _stamped(events, time_col, late)
     w = F.window(time_col, width, slide) if slide else F.window(time_col, width)
     return events.groupBy(w.alias("w"), "edge_id", "offset").agg(F.count(F.lit(1)).alias("mult")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "edge_id", "offset", "mult")
 
 
 def session_counts(events: DataFrame, time_col: str = "ts", gap: str = "6 hours", late: str | None = "1 day") -> DataFrame:
     """(start, end, edge_id, mult) by sessions of an edge."""
-    if late and events.isStreaming:
-        events = events.withWatermark(time_col, late)
+    events = _stamped(events, time_col, late)
     return events.groupBy(F.session_window(time_col, gap).alias("w"), "edge_id").agg(F.count(F.lit(1)).alias("mult")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "edge_id", "mult")
 
 
