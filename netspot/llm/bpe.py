@@ -2,7 +2,7 @@
 
 The hash is built once on the driver by hash and displace: keys fall into small buckets, and each bucket gets
 the first displacement that sends its keys to free slots; slots number exactly as many as keys. A slot's stored
-bytes are compared, so strangers are told apart. A pre-token that is no vocabulary entry is merged: its bytes
+bytes are compared, so strangers are told apart. A bucket of one key names its slot outright. A pre-token that is no vocabulary entry is merged: its bytes
 form a linked list, a heap holds the ranks of neighbouring pairs, the lowest rank (then the leftmost place) is
 merged and stale entries are skipped; n bytes cost n log n. Results of pre-tokens are remembered in each worker
 up to a bound. What is broadcast is the vocabulary, whose size does not depend on the data.
@@ -28,8 +28,8 @@ from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, Str
 
 from netspot.llm.common import texts_of
 
-REMEMBER = 200_000  # pre-tokens a worker remembers before it starts anew
-LONGEST = 256  # bytes of a pre-token worth remembering
+REMEMBER = 300_000  # pre-tokens a worker remembers before the older ones go
+LONGEST = 128  # characters of a pre-token worth remembering
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -38,30 +38,38 @@ def load_ranks(path: str) -> dict[bytes, int]:
 
 
 class PerfectHash:
-    """Minimal perfect hash of byte strings to values (hash and displace, about four keys a bucket)."""
+    """Minimal perfect hash of byte strings to values (hash and displace, about two keys a bucket)."""
 
     def __init__(self, values: dict[bytes, int]):
         keys = list(values)
         n = self.n = max(1, len(keys))
-        self.n_buckets = n // 4 + 1
+        self.n_buckets = n // 2 + 1
         buckets: list[list[bytes]] = [[] for _ in range(self.n_buckets)]
         for k in keys:
             buckets[zlib.crc32(k) % self.n_buckets].append(k)
         self.shift = [0] * self.n_buckets
         self.keys: list[bytes | None] = [None] * n
         self.values = [0] * n
-        for b in sorted(range(self.n_buckets), key=lambda b: -len(buckets[b])):
+        order = sorted(range(self.n_buckets), key=lambda b: -len(buckets[b]))
+        for b in order:
+            if len(buckets[b]) < 2:
+                break
             pairs = [self._pair(k) for k in buckets[b]]
             d = 0
-            while pairs:
+            while True:
                 slots = [self._slot(p, d) for p in pairs]
                 if len(set(slots)) == len(slots) and all(self.keys[s] is None for s in slots):
                     break
                 d += 1
             self.shift[b] = d
-            for k, p in zip(buckets[b], pairs, strict=True):
-                s = self._slot(p, d)
+            for k, s in zip(buckets[b], slots, strict=True):
                 self.keys[s], self.values[s] = k, values[k]
+        free = (i for i, k in enumerate(self.keys) if k is None)
+        for b in order:
+            if len(buckets[b]) == 1:
+                s = next(free)
+                self.shift[b] = -1 - s
+                self.keys[s], self.values[s] = buckets[b][0], values[buckets[b][0]]
 
     @staticmethod
     def _pair(key: bytes) -> int:
@@ -72,66 +80,58 @@ class PerfectHash:
         return (mixed ^ (mixed >> 31)) % self.n
 
     def get(self, key: bytes) -> int | None:
-        s = self._slot(self._pair(key), self.shift[zlib.crc32(key) % self.n_buckets])
+        d = self.shift[zlib.crc32(key) % self.n_buckets]
+        s = -1 - d if d < 0 else self._slot(self._pair(key), d)
         return self.values[s] if self.keys[s] == key else None
 
 
-def merge(piece: bytes, rank_of) -> list[int]:
-    """Token ids of a piece that is no entry itself; rank_of gives an entry's id or None."""
-    n = len(piece)
-    after, before, alive = list(range(1, n + 1)), list(range(-1, n - 1)), [True] * n
-    end = list(range(1, n + 1))  # of the part that starts here
-
-    def pair(i: int) -> int | None:
-        j = after[i]
-        return rank_of(piece[i : end[j]]) if j < n else None
+def merge(piece: bytes, rank_of) -> list[bytes]:
+    """The parts into which a piece that is no entry itself is merged; rank_of gives an entry's id or None.
 
+    Parts are linked by their ends: the next part starts where one ends. A part that was taken up has end 0."""
+    n = len(piece)
+    end, before = list(range(1, n + 1)), list(range(-1, n))
     heap = [(r, i, i + 2) for i in range(n - 1) if (r := rank_of(piece[i : i + 2])) is not None]
     heapq.heapify(heap)
     while heap:
         _, i, stop = heapq.heappop(heap)
-        if not alive[i] or (j := after[i]) >= n or end[j] != stop:
-            continue
-        end[i], after[i], alive[j] = end[j], after[j], False
-        if after[i] < n:
-            before[after[i]] = i
-        for k in (before[i], i):
-            if k >= 0 and (r := pair(k)) is not None:
-                heapq.heappush(heap, (r, k, end[after[k]]))
+        j = end[i]
+        if not j or j >= n or end[j] != stop:
+            continue  # one of the two is no longer what it was
+        end[i], end[j] = stop, 0
+        before[stop] = i
+        if stop < n and (r := rank_of(piece[i : end[stop]])) is not None:
+            heapq.heappush(heap, (r, i, end[stop]))
+        k = before[i]
+        if k >= 0 and (r := rank_of(piece[k:stop])) is not None:
+            heapq.heappush(heap, (r, k, stop))
     out, i = [], 0
     while i < n:
-        out.append(rank_of(piece[i : end[i]]))
-        i = after[i]
+        out.append(piece[i : end[i]])
+        i = end[i]
     return out
 
 
 class Coder(dict):
-    """Encodes whole texts; as a dict it remembers the packed ids of pre-tokens."""
+    """Encodes whole texts; as a dict it remembers the packed ids of pre-tokens, the older half of them apart."""
 
     def __init__(self, table: PerfectHash, pattern: str):
         super().__init__()
         self.table, self.find = table, regex.compile(pattern).findall
-        self.entries: dict[int, bytes] | list[bytes] = dict(zip(table.values, table.keys, strict=True))
-        self.pairs: dict[bytes, int | None] = {}
-
-    def rank(self, part: bytes) -> int | None:
-        try:
-            return self.pairs[part]
-        except KeyError:
-            r = self.table.get(part)
-            if len(part) <= LONGEST:
-                if len(self.pairs) >= REMEMBER:
-                    self.pairs.clear()
-                self.pairs[part] = r
-            return r
+        self.entries = dict(zip(table.values, table.keys, strict=True))
+        self.ranks = dict(zip(table.keys, table.values, strict=True))  # of parts, while merging
+        self.packed = {k: struct.pack("<I", v) for k, v in self.ranks.items()}
+        self.older: dict[str, bytes] = {}
 
     def __missing__(self, token: str) -> bytes:
-        piece = token.encode()
-        whole = self.table.get(piece)
-        ids = [whole] if whole is not None else merge(piece, self.rank)
-        packed = struct.pack(f"<{len(ids)}I", *ids)
-        if len(piece) <= LONGEST:
+        packed = self.older.get(token)
+        if packed is None:
+            piece = token.encode()
+            whole = self.table.get(piece)
+            packed = struct.pack("<I", whole) if whole is not None else b"".join([self.packed[p] for p in merge(piece, self.ranks.get)])
+        if len(token) <= LONGEST:
             if len(self) >= REMEMBER:
+                self.older = dict(self)
                 self.clear()
             self[token] = packed
         return packed
