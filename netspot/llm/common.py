@@ -47,3 +47,15 @@ def count_words(text: Column) -> Column:
 def texts_of(batch: pa.RecordBatch, column: str) -> list[str]:
     """Texts of a batch, null as empty."""
     return [x or "" for x in batch.column(column).to_pylist()]
+
+
+def packed_rows(docs: DataFrame) -> DataFrame:
+    """(doc, row): each row as one struct, so that no name can clash with what an operator adds, and its place in the input.
+
+    The place is the same whenever the same table or checkpoint is read; inputs that are read twice must be one of these."""
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.monotonically_increasing_id().alias("row"))
+
+
+def unpacked(rows: DataFrame, columns: list[str], **changed: Column) -> DataFrame:
+    """The columns of ``doc`` again, some of them changed."""
+    return rows.select(*[changed.get(c, F.col("doc")[c]).alias(c) for c in columns])

@@ -26,7 +26,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from netspot.llm.common import cut, words_of
+from netspot.llm.common import WORD, cut, packed_rows, unpacked, words_of
 
 MIN_WORDS = 50
 
@@ -142,19 +142,18 @@ def later_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc
 
 
 def drop_lines(docs: DataFrame, gone: DataFrame, text_col: str = "text") -> DataFrame:
-    """``docs`` with the lines deleted and the columns ``_gone`` (numbers of the deleted lines, or null) and ``_before`` (the text as it was)."""
-    rows = docs.withColumn("_row", F.monotonically_increasing_id())
-    gone = gone.select(F.col("row").alias("_gone_row"), F.col("gone").alias("_gone"))
-    out = rows.join(gone, F.col("_row") == F.col("_gone_row"), "left").withColumn("_before", F.col(text_col))
-    lines = F.split(text_col, "\n")
-    kept = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), "_gone")
+    """(doc, gone, kept): each row of ``docs`` as a struct, the numbers of its deleted lines (or null), and its text without them."""
+    gone = gone.select(F.col("row").alias("_row"), "gone")
+    out = packed_rows(docs).join(gone, F.col("row") == F.col("_row"), "left")
+    text = F.col("doc")[text_col]
+    lines = F.split(text, "\n")
+    kept = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), "gone")
     left = F.element_at(F.transform(F.array(lines), lambda x: F.array_join(F.transform(kept, lambda i: F.get(x, i)), "\n")), 1)
-    return out.withColumn(text_col, F.when(F.col("_gone").isNull(), F.col(text_col)).otherwise(left)).drop("_row", "_gone_row")
+    return out.select("doc", "gone", F.when(F.col("gone").isNull(), text).otherwise(left).alias("kept"))
 
 
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text", length_col: str | None = "n_chars") -> DataFrame:
     """``docs`` without later copies; documents that lose all their words go. Columns as in ``docs``."""
-    out = drop_lines(docs, later_copies(docs, min_words, id_col, text_col), text_col).filter(F.col("_gone").isNull() | (F.size(words_of(F.col(text_col))) > 0))
-    if length_col in docs.columns:
-        out = out.withColumn(length_col, F.length(text_col).cast("long"))
-    return out.select(*docs.columns)
+    out = drop_lines(docs, later_copies(docs, min_words, id_col, text_col), text_col).filter(F.col("gone").isNull() | F.col("kept").rlike(WORD))
+    changed = {text_col: F.col("kept")} | ({length_col: F.length("kept").cast("long")} if length_col in docs.columns else {})
+    return unpacked(out, docs.columns, **changed)

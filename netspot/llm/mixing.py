@@ -19,7 +19,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from netspot.llm.common import count_words, cut
+from netspot.llm.common import count_words, cut, packed_rows, unpacked
 
 BUCKET_DIGITS = 3  # hexadecimal digits of the hash that name a bucket
 HASH_DIGITS = 15
@@ -54,13 +54,13 @@ def water_fill(sources: DataFrame, max_epochs: float = 3.0) -> DataFrame:
 
 
 def mix(docs: DataFrame, weights: DataFrame | None = None, max_epochs: float = 3.0, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
-    """One row per document: doc_id, source, size, source_size, target, copies, taken.
+    """One row per document: row (its place in the input), doc_id, source, size, source_size, target, copies, taken.
 
     ``weights(source, weight)`` sets the weights; without it the cycle 1, 2, 3 is dealt.
     Each source's taken words differ from its target by at most the size of a document at the threshold.
     """
     rows = docs.select(
-        F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), count_words(F.col(text_col)).alias("size"), F.length(text_col).alias("n")
+        F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), count_words(F.col(text_col)).alias("size"), F.length(text_col).alias("n")
     ).withColumn("_hash", draw(seed, F.col("doc_id"), F.coalesce(F.col("n"), F.lit(-1)))).drop("n")
     rows = cut(rows.withColumn("_bucket", F.substring("_hash", 1, BUCKET_DIGITS)))  # the texts are read once
     buckets = rows.groupBy("source", "_bucket").agg(F.sum("size").alias("_words"))
@@ -99,12 +99,13 @@ def mix(docs: DataFrame, weights: DataFrame | None = None, max_epochs: float = 3
     both = outside.unionByName(inside)
     copies = F.coalesce(F.col("_whole") + F.col("_extra"), F.lit(0)).cast("long")
     return both.select(
-        "doc_id", "source", "size", F.coalesce("source_size", F.lit(0)).cast("long").alias("source_size"), F.coalesce("target", F.lit(0.0)).alias("target"), copies.alias("copies"), (F.col("size") * copies).alias("taken")
+        "row", "doc_id", "source", "size", F.coalesce("source_size", F.lit(0)).cast("long").alias("source_size"), F.coalesce("target", F.lit(0.0)).alias("target"), copies.alias("copies"), (F.col("size") * copies).alias("taken")
     )
 
 
-def sample_mix(docs: DataFrame, id_col: str = "doc_id", **options) -> DataFrame:
+def sample_mix(docs: DataFrame, **options) -> DataFrame:
     """The mixed corpus: each row of ``docs``, all columns kept, as often as the mix takes it."""
-    plan = mix(docs, id_col=id_col, **options).filter(F.col("copies") > 0).groupBy(F.col("doc_id").alias("_mix_id")).agg(F.max("copies").alias("_mix_copies"))
-    out = docs.join(plan, F.col(id_col).eqNullSafe(F.col("_mix_id")))
-    return out.withColumn("_mix_copy", F.explode(F.sequence(F.lit(1), F.col("_mix_copies").cast("int")))).select(*[out[c] for c in docs.columns])
+    plan = mix(docs, **options).filter(F.col("copies") > 0).select(F.col("row").alias("_row"), "copies")
+    rows = packed_rows(docs)
+    out = rows.join(plan, F.col("row") == F.col("_row")).select("doc", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))).alias("copy"))
+    return unpacked(out, docs.columns)

@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from netspot.llm.common import SPACES, WORD, cut, words_of
+from netspot.llm.common import SPACES, WORD, cut, packed_rows, unpacked, words_of
 
 MIN_WORDS = 50
 WINDOW_BITS = 20  # of a packed number: which window; the others are its hash
@@ -125,11 +125,9 @@ def apply_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
     Rows are told apart by their place in the input, so that repeated ids are no matter; ``docs`` must be a table or
     a checkpoint (what is read twice must come in the same order)."""
-    rows = docs.withColumn("_apply_row", F.monotonically_increasing_id())
-    verdict = _verdicts(measure(docs, id_col, text_col, source_col))[1].filter("kept").select(F.col("_row"), F.col("_gone").alias("_apply_gone"))
-    out = rows.join(verdict, F.col("_apply_row") == F.col("_row"))
-    left = F.array_join(F.filter(F.split(text_col, "\n"), lambda x: ~(has_word(x) & (F.size(words_of(x)) < LONG_LINE) & F.array_contains("_apply_gone", F.xxhash64(normal_line(x))))), "\n")
-    out = out.withColumn(text_col, F.when(F.col("_apply_gone").isNull(), F.col(text_col)).otherwise(left))
-    if length_col in docs.columns:
-        out = out.withColumn(length_col, F.length(text_col).cast("long"))
-    return out.select(*docs.columns)
+    verdict = _verdicts(measure(docs, id_col, text_col, source_col))[1].filter("kept").select("_row", "_gone")
+    out = packed_rows(docs).join(verdict, F.col("row") == F.col("_row"))
+    text = F.col("doc")[text_col]
+    left = F.array_join(F.filter(F.split(text, "\n"), lambda x: ~(has_word(x) & (F.size(words_of(x)) < LONG_LINE) & F.array_contains("_gone", F.xxhash64(normal_line(x))))), "\n")
+    text = F.when(F.col("_gone").isNull(), text).otherwise(left)
+    return unpacked(out, docs.columns, **{text_col: text} | ({length_col: F.length(text).cast("long")} if length_col in docs.columns else {}))

@@ -45,10 +45,10 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, n_lines, n_removed (lines), removed (their numbers, comma-joined), n_chars_kept, kept_sha256."""
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     out = line_dedup.drop_lines(docs, line_dedup.later_copies(docs))
-    text = F.coalesce("text", F.lit(""))
+    text = F.coalesce("kept", F.lit(""))
     return out.select(
-        "doc_id", F.size(F.split(F.coalesce("_before", F.lit("")), "\n")).cast("long").alias("n_lines"), F.coalesce(F.size("_gone"), F.lit(0)).cast("long").alias("n_removed"),
-        F.coalesce(F.array_join("_gone", ","), F.lit("")).alias("removed"), F.length(text).cast("long").alias("n_chars_kept"), F.sha2(text, 256).alias("kept_sha256"),
+        F.col("doc.doc_id").alias("doc_id"), F.size(F.split(F.coalesce("doc.text", F.lit("")), "\n")).cast("long").alias("n_lines"), F.coalesce(F.size("gone"), F.lit(0)).cast("long").alias("n_removed"),
+        F.coalesce(F.array_join("gone", ","), F.lit("")).alias("removed"), F.length(text).cast("long").alias("n_chars_kept"), F.sha2(text, 256).alias("kept_sha256"),
     )
 
 

@@ -33,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netspot.llm.common import cut, texts_of
+from netspot.llm.common import cut, packed_rows, texts_of, unpacked
 
 BITS = 64
 SHINGLE = 4
@@ -339,9 +339,10 @@ def components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
     last = None
     for _ in range(max_rounds):
         both = edges.union(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy(F.col("u").alias("c")).agg(F.least(F.min("v"), F.first("u")).alias("m"))
+        # the minima are written before they are joined: each side has an exchange, and a node with very many links is split
+        low = cut(both.groupBy(F.col("u").alias("c")).agg(F.least(F.min("v"), F.first("u")).alias("m")))
         large = both.filter("v > u").join(low, F.col("u") == F.col("c")).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
-        low = large.groupBy(F.col("u").alias("c")).agg(F.min("v").alias("m"))
+        low = cut(large.groupBy(F.col("u").alias("c")).agg(F.min("v").alias("m")))
         met = large.join(low, F.col("u") == F.col("c"))
         edges = cut(met.select(F.explode(F.array(F.struct(F.greatest("v", "m").alias("u"), F.least("v", "m").alias("v")), F.struct("u", F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").filter("u <> v").distinct())
         state = edges.agg(F.count("u"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
@@ -367,6 +368,5 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") ->
     """``docs`` with one row of each component: that of the smallest id, the first one if ids repeat.
 
     ``docs`` must be a table or a checkpoint: rows are told apart by their place and it is read twice."""
-    kept = near_duplicates(docs, id_col, text_col).filter("row = keeper").select(F.col("row").alias("_kept_row"))
-    rows = docs.withColumn("_keep_row", F.monotonically_increasing_id())
-    return rows.join(kept, F.col("_keep_row") == F.col("_kept_row"), "left_semi").select(*docs.columns)
+    kept = near_duplicates(docs, id_col, text_col).filter("row = keeper").select(F.col("row").alias("_row"))
+    return unpacked(packed_rows(docs).join(kept, F.col("row") == F.col("_row"), "left_semi"), docs.columns)
