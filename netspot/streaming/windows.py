@@ -21,7 +21,8 @@ def source(spark: SparkSession, folder: str, schema: StructType, files_per_trigg
 
 def _stamped(events: DataFrame, time_col: str, late: str | None) -> DataFrame:
     """With a watermark on a stream; times without a zone are taken in the session's."""
-    events = events.withColumn(time_col, F.col(time_col).cast("timestamp"))
+    if events.schema[time_col].dataType.typeName() != "timestamp":  # a cast would lose an earlier watermark
+        events = events.withColumn(time_col, F.col(time_col).cast("timestamp"))
     return events.withWatermark(time_col, late) if late and events.isStreaming else events
 
 
