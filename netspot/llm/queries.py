@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from netspot.llm import bpe, html_text, licenses, line_dedup, media, mixing, quality, secrets, simhash, token_counts
+from netspot.llm import bpe, html_text, licenses, line_dedup, media, mixing, oracles, quality, secrets, simhash, token_counts
 from netspot.llm.common import table
 
 
@@ -16,7 +16,7 @@ def vocabulary_file(name: str = "byte_bpe_multi_50k.tiktoken") -> tuple[str, str
 
 
 def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken", "copies")
+    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
 
 
 def op2_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -65,4 +65,4 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_mix_sources, op2_media_columns, op3_license_scan, op4_simhash_near_dedup, op5_secret_scan, op6_byte_bpe, op7_line_dedup, op8_quality_rules, op9_html_extraction, op10_token_counts)}
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {"op1_mix_sources": oracles.OP1, "op7_line_dedup": oracles.OP7, "op8_quality_rules": oracles.OP8}
