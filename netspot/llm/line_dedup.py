@@ -68,7 +68,8 @@ def packed(first: Column, length: Column) -> Column:
 def stretches(repeated: DataFrame, min_words: int) -> DataFrame:
     """Per document the arrays of its repeated lines, in order, and the least windows among them."""
     docs = repeated.groupBy("row", "id").agg(F.sort_array(F.collect_list(F.struct("at", "line", "words", "rank"))).alias("x"))
-    docs = docs.select("row", "id", F.col("x.at").alias("at"), F.col("x.line").alias("line"), F.col("x.words").alias("words"), F.col("x.rank").alias("rank"))
+    # written before use: otherwise the fields would be taken out of the structs anew for every single line
+    docs = cut(docs.select("row", "id", F.col("x.at").alias("at"), F.col("x.line").alias("line"), F.col("x.words").alias("words"), F.col("x.rank").alias("rank")))
     n = F.size("at")
 
     def window(step: int, i: Column) -> Column:
@@ -96,7 +97,7 @@ def stretches(repeated: DataFrame, min_words: int) -> DataFrame:
     alone = F.transform(F.filter(each, lambda i: F.get("words", i) >= min_words), lambda i: packed(i, F.lit(1)))
     small = F.filter(each, lambda i: F.get("words", i) < min_words)
     longer = F.concat(F.transform(small, lambda i: window(1, i)), F.transform(small, lambda i: window(-1, i)))
-    return docs.withColumn("windows", F.array_distinct(F.concat(alone, F.filter(longer, lambda x: x.isNotNull()))))
+    return cut(docs.withColumn("windows", F.array_distinct(F.concat(alone, F.filter(longer, lambda x: x.isNotNull())))))
 
 
 def intervals(docs: DataFrame) -> DataFrame:
