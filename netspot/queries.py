@@ -503,7 +503,7 @@ def rank_variants(spark, sf_dir):
 
 @query(O.sql(*PLANTED_HOT, select="SELECT count(*) AS both, 0::BIGINT AS only_first, 0::BIGINT AS only_second, count(*) AS either FROM hot"))
 def method_agreement_setops(spark, sf_dir):
-    a, b = (_planted_hot(spark, sf_dir, method=m)[2].select("edge_id", "offset", "n", "len") for m in ("edge_sweep", "edge_batch"))
+    a, b = (cut(_planted_hot(spark, sf_dir, method=m)[2].select("edge_id", "offset", "n", "len")) for m in ("edge_sweep", "edge_batch"))
     return report.agreement(a, b)
 
 
