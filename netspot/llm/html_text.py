@@ -319,6 +319,13 @@ def induce(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> Da
     return cut(reference.join(found, F.col("host") == F.col("_h")).select("host", "reference", "template"))
 
 
+def _blocks(root: Node, skip: set[int]) -> list[str]:
+    region = main_region(root, skip)
+    if region is root:  # the head of an article may hold its title, that of a page does not
+        skip = skip | {id(n) for n in nodes_of(root) if n.tag == "header"}
+    return walk_text(region, skip)
+
+
 def main_text(page: str, reference: str | None = None, template: list[int] | None = None) -> str:
     """Main text of one page under its host's wrapper, if it has one."""
     root = parse(page)
@@ -327,10 +334,9 @@ def main_text(page: str, reference: str | None = None, template: list[int] | Non
         shape, members = fold(root)
         wanted = set(template)
         skip = {id(n) for mine, theirs in tree_match(shape, json.loads(reference)) if theirs in wanted for n in members[mine]}
-    region = main_region(root, skip)
-    blocks = walk_text(region, skip)
+    blocks = _blocks(root, skip)
     if not blocks and skip:  # a page that is nothing but template keeps its text
-        blocks = walk_text(main_region(root, set()))
+        blocks = _blocks(root, set())
     return "\n".join(blocks)
 
 
