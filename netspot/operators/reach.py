@@ -130,7 +130,9 @@ def bounded(net: Network, t: int, sources: DataFrame | None = None, strategy: st
     """(src, loc, d) for all locations within t of each source (all locations, or those of ``sources(loc_id)``)."""
     wanted = (sources or net.locations).select("loc_id").distinct()
     if strategy == "auto":
-        strategy = "broadcast" if fits(net) else "relax"
+        strategy = "broadcast" if fits(net) else "cells"
+    if strategy == "cells":
+        return _bounded_by_cells(net, t, wanted)
     if strategy == "relax":
         return _relax(net, wanted.select(F.col("loc_id").alias("src"), "loc_id", F.lit(0).cast("long").alias("d")), t).withColumnRenamed("loc_id", "loc")
     shared = ship(net.edges.sparkSession).sparkContext.broadcast(graph_of(net))
@@ -145,6 +147,27 @@ def bounded(net: Network, t: int, sources: DataFrame | None = None, strategy: st
     return wanted.repartition(net.edges.sparkSession.sparkContext.defaultParallelism, "loc_id").mapInArrow(run, "src long, loc long, d long")
 
 
+def _bounded_by_cells(net: Network, t: int, wanted: DataFrame, n_cells: int | None = None) -> DataFrame:
+    """Each cell searches from its own sources in its part of the network, whose margin is as wide as the bound."""
+    ship(net.edges.sparkSession)
+    cells = cell_of(net, n_cells or max(2, net.edges.count() // 200_000))
+    near = cut(margin(net, cells, t))
+    inc = net.incidence().select(F.col("loc_id").alias("_l"), "edge_id")
+    members = near.join(inc, F.col("loc_id") == F.col("_l")).select("cell", F.col("edge_id").alias("_m")).distinct()
+    e = members.join(net.edges, F.col("_m") == F.col("edge_id")).select("cell", "edge_id", "p", "q", "w")
+    asked = wanted.select(F.col("loc_id").alias("_w"))
+    s = cells.join(asked, F.col("loc_id") == F.col("_w"), "left_semi").select("cell", F.lit(-1).cast("long").alias("edge_id"), F.col("loc_id").alias("p"), F.col("loc_id").alias("q"), F.lit(0).cast("long").alias("w"))
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        edge, src = pdf[pdf.edge_id >= 0], np.sort(pdf.p[pdf.edge_id < 0].to_numpy())
+        g = Graph.build((edge.edge_id, edge.p, edge.q, edge.w), [np.zeros(0, np.int64)] * 3, src)
+        found = [(v, *g.search(int(np.searchsorted(g.loc_ids, v)), t)) for v in src]
+        none = np.zeros(0, np.int64)
+        return pd.DataFrame({"src": np.repeat(src, [len(x[1]) for x in found]), "loc": g.loc_ids[np.concatenate([none, *(x[1] for x in found)])], "d": np.concatenate([none, *(x[2] for x in found)])})
+
+    return e.unionByName(s).groupBy("cell").applyInPandas(run, "src long, loc long, d long")
+
+
 def event_to_location(pos: DataFrame, net: Network, reach: DataFrame, t: int) -> DataFrame:
     """(edge_id, offset, loc, d): the smaller way over either end of the event's edge."""
     on = pos.join(net.edges.select(F.col("edge_id").alias("_e"), "p", "q", "w"), F.col("edge_id") == F.col("_e"))

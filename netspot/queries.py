@@ -125,6 +125,11 @@ def location_reach_broadcast(spark, sf_dir):
     return reach.bounded(layouts.grid(spark, sf_dir), T, strategy="broadcast")
 
 
+@query(REACH_SQL)
+def location_reach_cells(spark, sf_dir):
+    return reach.bounded(layouts.grid(spark, sf_dir), T, strategy="cells")
+
+
 PAIRS = [
     O.reach(T),
     "cand AS (SELECT a.edge_id AS e1, i.edge_id AS f, min(CASE WHEN a.side = 'p' AND i.side = 'p' THEN d END) AS dpp, min(CASE WHEN a.side = 'p' AND i.side = 'q' THEN d END) AS dpq, min(CASE WHEN a.side = 'q' AND i.side = 'p' THEN d END) AS dqp, min(CASE WHEN a.side = 'q' AND i.side = 'q' THEN d END) AS dqq FROM inc a JOIN rm ON rm.src = a.loc JOIN inc i ON i.loc = rm.loc WHERE a.edge_id <> i.edge_id AND a.edge_id IN (SELECT edge_id FROM pos) GROUP BY ALL)",

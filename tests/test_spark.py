@@ -81,6 +81,7 @@ def test_reach_strategies_agree(spark):
     net = layouts.grid(spark, SMALL)
     a = sorted(map(tuple, reach.bounded(net, 250, strategy="relax").collect()))
     assert a == sorted(map(tuple, reach.bounded(net, 250, strategy="broadcast").collect()))
+    assert a == sorted(map(tuple, reach.bounded(net, 250, strategy="cells").collect()))
 
 
 def test_statistics_functions(spark):
