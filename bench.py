@@ -16,7 +16,6 @@ from pyspark.sql import functions as F
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-FULL = "--full" in sys.argv
 
 
 def main() -> None:
@@ -51,23 +50,23 @@ def main() -> None:
     run("hotspots_batch_t600", lambda: fixed.hotspots(net, line, 600, 0.94, method="edge_batch"))
     run("hotspots_relational_t200", lambda: fixed.hotspots(net, planted, 200, 0.94, method="relational"))
     run("step_radius_planted", lambda: free.step_radius(net, planted, 0.94))
-    # baselines look at all pairs of edges: on a part of the edges, and ours on the same part beside it
-    part = cut(net.edges.filter(F.col("edge_id") % 64 == 0).select("edge_id"))
-    for name, method in (("sweep", "edge_sweep"), ("share", "neighbour_share")):
-        run(f"part_{name}_t600", lambda m=method: fixed.hotspots(net, line, 600, 0.94, method=m, targets=part))
-    few = cut(net.edges.filter(F.col("edge_id") % 256 == 0).select("edge_id"))
+    # the baselines on the planted layout, ours on the same beside them
+    run("planted_sweep_t600", lambda: fixed.hotspots(net, planted, 600, 0.94))
+    run("planted_share_t600", lambda: fixed.hotspots(net, planted, 600, 0.94, method="neighbour_share"))
+    few = cut(net.edges.filter(F.col("edge_id") % 16 == 0).select("edge_id"))
     run("part_step_sweep", lambda: free.step_radius(net, planted, 0.94, targets=few))
     run("part_step_share", lambda: free.step_radius(net, planted, 0.94, engine="neighbour_share", targets=few))
     small = layouts.grid(spark, SF, 1000)
+    small = type(net)(cut(small.locations), cut(small.edges))
     some = cut(overlay.positions(layouts.sample(layouts.planted_orders(spark, SF, small), "event_id", 1)))
     run("small_step", lambda: free.step_radius(small, some, 0.94))
     run("small_exact", lambda: free.exact_radius(small, some, 0.94))
-    run("small_likelihood", lambda: free.likelihood_scan(small, some, force=True))
-    if FULL:
-        run("small_likelihood_trials", lambda: free.likelihood_scan(small, some, 0.94, trials=9, force=True))
+    run("small_likelihood_9_trials", lambda: free.likelihood_scan(small, some, 0.94, trials=9, force=True))
     ratio = lambda a, b: round(measure.speedup(seconds[a], seconds[b]), 2)
-    ratios = {"share_over_sweep": ratio("part_share_t600", "part_sweep_t600"), "share_step_over_step": ratio("part_step_share", "part_step_sweep"), "batch_over_sweep": ratio("hotspots_batch_t600", "hotspots_sweep_t600"), "scan_over_step": ratio("small_likelihood", "small_step")}
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "ratios": ratios, "sf": SF}))
+    error = lambda df: measure.radius_error(df, free.exact_radius(small, some, 0.94)).first()["error"]
+    errors = {"step": round(error(free.step_radius(small, some, 0.94)), 4), "likelihood": round(error(free.likelihood_scan(small, some, force=True)), 4)}
+    ratios = {"share_over_sweep": ratio("planted_share_t600", "planted_sweep_t600"), "share_step_over_step": ratio("part_step_share", "part_step_sweep"), "batch_over_sweep": ratio("hotspots_batch_t600", "hotspots_sweep_t600"), "scan_over_step": ratio("small_likelihood_9_trials", "small_step")}
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "ratios": ratios, "radius_errors": errors, "sf": SF}))
 
 
 if __name__ == "__main__":

@@ -34,8 +34,8 @@ def _network(net: Network) -> Network:
     return Network(cut(net.locations), cut(net.edges))
 
 
-def _fixed(net: Network, pos: DataFrame, t: int, method: str, **what) -> dict:
-    seconds, hot = _timed(fixed.hotspots(net, pos, t, ALPHA, method=method))
+def _fixed(net: Network, pos: DataFrame, radius: int, method: str, **what) -> dict:
+    seconds, hot = _timed(fixed.hotspots(net, pos, radius, ALPHA, method=method))
     return what | {"method": method, "seconds": seconds, "hotspots": hot.count()}
 
 
