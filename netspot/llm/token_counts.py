@@ -6,7 +6,7 @@ pre-tokens with a common beginning have the same scores there. Distinct pre-toke
 trie; each node is one byte further than its parent, is scored once when it is made, and keeps the number
 of pieces of its best segmentation. The node at which a pre-token ends gives its count.
 
-Each worker keeps its trie between batches and starts anew when it reaches ``MAX_NODES``, so memory is bounded
+Each worker keeps its trie between batches and starts a new one at ``MAX_NODES`` nodes, so memory is bounded
 and nothing is shuffled. The vocabulary comes from a public file of ranks; an entry's log probability is that
 of a Zipf law over its rank. Ties go to fewer pieces. Single bytes are all in the vocabulary.
 
@@ -26,7 +26,8 @@ from netspot.llm.bpe import load_ranks
 from netspot.llm.common import texts_of
 
 MAX_NODES = 1_000_000
-LONGEST = 512  # longer pre-tokens are scored by themselves and not kept
+REMEMBER = 300_000  # pre-tokens whose counts a worker remembers before the older ones go
+LONGEST = 256  # bytes; longer pre-tokens are scored by themselves and not kept
 
 
 def unigram_scores(ranks: dict[bytes, int], offset: float = 2.7) -> dict[bytes, float]:
@@ -35,55 +36,71 @@ def unigram_scores(ranks: dict[bytes, int], offset: float = 2.7) -> dict[bytes,
     return {k: -math.log(r + offset) - total for k, r in ranks.items()}
 
 
-class ScoreTrie:
-    """Trie of pre-tokens; every node has the best forward score and number of pieces of the prefix it stands for."""
+class ScoreTrie(dict):
+    """Trie of pre-tokens; every node has the best forward score and number of pieces of the prefix it stands for.
+
+    As a dict it remembers the counts of pre-tokens, the older half of them apart. Nodes are numbers; ``child`` leads from a
+    node and a byte to the next one."""
 
     def __init__(self, scores: dict[bytes, float]):
+        super().__init__()
         self.scores = scores
         self.longest = max(map(len, scores), default=1)
-        self.counts: dict[str, int] = {}
+        self.older: dict[str, int] = {}
         self.made = 0
         self.reset()
 
     def reset(self) -> None:
-        self.root: dict = {}
-        self.nodes = 0
-        self.counts.clear()
+        """Drops all nodes; counts stay, as they do not depend on them."""
+        self.child: dict[int, int] = {}
+        self.score, self.pieces = [0.0], [0]
 
-    def step(self, piece: bytes, end: int, best: list[tuple[float, int]]) -> tuple[float, int]:
-        """Best (score, minus the number of pieces) of the first ``end`` bytes from those of all shorter prefixes."""
+    def step(self, piece: bytes, end: int, score: list[float], pieces: list[int]) -> tuple[float, int]:
+        """Best score of the first ``end`` bytes, and its number of pieces, from those of all shorter prefixes."""
         self.made += 1
-        top = (-math.inf, 0)
+        get, top, fewest = self.scores.get, -math.inf, 0
         for start in range(max(0, end - self.longest), end):
-            s = self.scores.get(piece[start:end])
+            s = get(piece[start:end])
             if s is not None:
-                before = best[start]
-                top = max(top, (before[0] + s, before[1] - 1))
-        return top
-
-    def count(self, token: str) -> int:
-        """Pieces of a pre-token's best segmentation."""
-        known = self.counts.get(token)
-        if known is not None:
-            return known
-        piece = token.encode()
-        best = [(0.0, 0)]
+                s += score[start]
+                if s > top or s == top and pieces[start] + 1 < fewest:
+                    top, fewest = s, pieces[start] + 1
+        return top, fewest
+
+    def walk(self, piece: bytes) -> int:
+        """Pieces of the best segmentation; makes the nodes that are not there yet."""
+        score, pieces = [0.0], [0]
         if len(piece) > LONGEST:
             for end in range(1, len(piece) + 1):
-                best.append(self.step(piece, end, best))
-            return -best[-1][1]
-        if self.nodes >= MAX_NODES:
+                s, n = self.step(piece, end, score, pieces)
+                score.append(s)
+                pieces.append(n)
+            return pieces[-1]
+        if len(self.score) >= MAX_NODES:
             self.reset()
-        node = self.root
-        for end in range(1, len(piece) + 1):
-            child = node.get(piece[end - 1])
-            if child is None:
-                child = node[piece[end - 1]] = {-1: self.step(piece, end, best)}
-                self.nodes += 1
-            best.append(child[-1])
-            node = child
-        out = self.counts[token] = -best[-1][1]
-        return out
+        node = 0
+        for end, byte in enumerate(piece, 1):
+            key = node << 8 | byte
+            node = self.child.get(key, 0)
+            if not node:
+                s, n = self.step(piece, end, score, pieces)
+                node = self.child[key] = len(self.score)
+                self.score.append(s)
+                self.pieces.append(n)
+            score.append(self.score[node])
+            pieces.append(self.pieces[node])
+        return pieces[-1]
+
+    def __missing__(self, token: str) -> int:
+        n = self.older.get(token)
+        if n is None:
+            n = self.walk(token.encode())
+        if len(token) <= LONGEST:
+            if len(self) >= REMEMBER:
+                self.older = dict(self)
+                self.clear()
+            self[token] = n
+        return n
 
 
 _TRIES: dict[int, ScoreTrie] = {}  # a trie holds the scores, so their id stays theirs
@@ -104,10 +121,7 @@ def count_tokens(docs: DataFrame, ranks_path: str, pattern: str, id_col: str = "
             tokens, pretokens = [], []
             for t in texts:
                 parts = find(t)
-                # sorted, new pre-tokens walk down the branches that their neighbours have just made
-                for p in sorted(set(parts).difference(trie.counts)):
-                    trie.count(p)
-                tokens.append(sum(map(trie.count, parts)))
+                tokens.append(sum(map(trie.__getitem__, parts)))
                 pretokens.append(len(parts))
             yield pa.RecordBatch.from_arrays([b.column(id_col), pa.array(tokens, pa.int64()), pa.array(pretokens, pa.int64()), pa.array([len(t.encode()) for t in texts], pa.int64())], ["doc_id", "n_tokens", "n_pretokens", "n_bytes"])
 

@@ -540,9 +540,9 @@ def test_token_counts(docs, empty):
 def test_trie_scores_each_prefix_once():
     scores = {bytes([b]): -9.0 for b in range(256)} | {b"ab": -3.0, b"abc": -4.0, b"cd": -3.5}
     trie = token_counts.ScoreTrie(scores)
-    assert [trie.count(x) for x in ("abcd", "abce", "abcd", "abc", "x")] == [2, 2, 2, 1, 1]
+    assert [trie[x] for x in ("abcd", "abce", "abcd", "abc", "x")] == [2, 2, 2, 1, 1]
     assert trie.made == 6  # a, ab, abc, abcd, abce, x
-    assert trie.count("z" * 2000) == 2000
+    assert trie["z" * 2000] == 2000
 
 
 # the tables as given
