@@ -152,7 +152,14 @@ def cost_counters(spark, sf_dir):
     return measure.pair_counters(*planted(spark, sf_dir), T)
 
 
-@query()
+COUNTERS_SQL = f"""SELECT (SELECT count(DISTINCT edge_id) FROM pos) AS edges, count(*) FILTER (cat = 1) AS full, count(*) FILTER (cat = 3) AS partial,
+  (2 * coalesce(sum(CASE WHEN cat = 3 THEN k END), 0))::BIGINT AS probes,
+  (SELECT count(*) FROM rm JOIN (SELECT p AS s FROM e WHERE edge_id IN (SELECT edge_id FROM pos) UNION ALL SELECT q FROM e WHERE edge_id IN (SELECT edge_id FROM pos)) ON src = s) AS settled,
+  (SELECT count(DISTINCT edge_id) FROM pos) * ((SELECT m FROM tot) - 1) - count(*) AS pruned
+  FROM cats JOIN (SELECT edge_id, count(*) AS k FROM pos GROUP BY ALL) c ON c.edge_id = e1"""
+
+
+@query(O.sql(*PLANTED, PAIRS, select=COUNTERS_SQL))
 def cost_counters_kernel(spark, sf_dir):
     return measure.counters(*planted(spark, sf_dir), T)
 
@@ -337,7 +344,8 @@ def start_radius(spark, sf_dir):
     return free.start_radius(layouts.ring(spark, sf_dir))
 
 
-STEP_SQL = _radius_sql(O.STEP_RUNGS, "initial")
+GATE = "initial"
+STEP_SQL = _radius_sql(O.STEP_RUNGS, GATE)
 
 
 def _step(name: str, oracle: str | None, **options):
@@ -525,7 +533,15 @@ def edges_with_hotspot(spark, sf_dir):
     return report.edges_with_hotspot(net, hot)
 
 
-@query()
+def _iso(name: str, edge: int, offset: int, t: int) -> list[str]:
+    return [
+        f"{name}_at AS (SELECT loc, min(d) AS d FROM (SELECT rm.loc, d + {offset} AS d FROM rm JOIN e ON e.p = rm.src WHERE edge_id = {edge} UNION ALL SELECT rm.loc, d + w - {offset} FROM rm JOIN e ON e.q = rm.src WHERE edge_id = {edge}) GROUP BY loc)",
+        f"{name}_ab AS (SELECT i.edge_id, any_value(i.w) AS w, coalesce(max(CASE WHEN side = 'p' THEN {t} - d END), 0) AS a, coalesce(max(CASE WHEN side = 'q' THEN {t} - d END), 0) AS b FROM {name}_at r JOIN inc i ON i.loc = r.loc WHERE d < {t} GROUP BY i.edge_id)",
+        f"{name} AS (SELECT edge_id, 0 AS lo, w AS hi FROM {name}_ab WHERE a + b >= w UNION ALL SELECT edge_id, 0, a FROM {name}_ab WHERE a + b < w AND a > 0 UNION ALL SELECT edge_id, w - b, w FROM {name}_ab WHERE a + b < w AND b > 0)",
+    ]
+
+
+@query(O.sql(O.grid(), O.INC, O.reach(400), _iso("ia", 100, 10, 400), _iso("ib", 104, 10, 400), select="SELECT ia.edge_id::BIGINT AS edge_id, greatest(ia.lo, ib.lo)::BIGINT AS lo, least(ia.hi, ib.hi)::BIGINT AS hi FROM ia JOIN ib ON ia.edge_id = ib.edge_id AND ia.lo < ib.hi AND ib.lo < ia.hi"))
 def hotspot_overlap(spark, sf_dir):
     return report.overlap(*planted(spark, sf_dir), (100, 10), (104, 10), 400)
 
@@ -628,12 +644,12 @@ def free_location_sweep(spark, sf_dir):
     return _union(frames)
 
 
-@query()
+@query(" UNION ALL ".join(f"SELECT * FROM ({O.sql(*SMALL, O.ladders(), O.climb(O.STEP_RUNGS), select=f'SELECT {a}::DOUBLE AS alpha_min, count(*) AS hotspots, sum(radius)::BIGINT AS sum_radius FROM ({O.radius_rows(O.STEP_RUNGS, GATE, a)})')})" for a in ALPHAS))
 def free_alpha_sweep(spark, sf_dir):
     """Free radius at growing minimum levels."""
     net, pos = small(spark, sf_dir)
     pos = cut(pos)
-    return _union([free.step_radius(net, pos, a).agg(F.lit(a).alias("alpha_min"), F.count(F.lit(1)).alias("hotspots"), F.avg("radius").alias("mean_radius")) for a in ALPHAS])
+    return _union([free.step_radius(net, pos, a).agg(F.lit(a).alias("alpha_min"), F.count(F.lit(1)).alias("hotspots"), F.sum("radius").alias("sum_radius")) for a in ALPHAS])
 
 
 @query()
