@@ -14,7 +14,14 @@ def cut(df: DataFrame) -> DataFrame:
     sc, conf = df.sparkSession.sparkContext, df.sparkSession.conf
     if sc.getCheckpointDir() is None:
         sc.setCheckpointDir(conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
-    return df.checkpoint()
+    out = df.checkpoint()
+    out._netspot_cut = True
+    return out
+
+
+def once(df: DataFrame) -> DataFrame:
+    """For what is read several times: writes it to the checkpoint folder unless it comes from there."""
+    return df if getattr(df, "_netspot_cut", False) else cut(df)
 
 
 def numbered(df: DataFrame, *keys: str, name: str) -> DataFrame:

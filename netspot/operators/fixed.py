@@ -7,6 +7,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from netspot.common import once
 from netspot.functions import kernels, stat
 from netspot.model import LOCAL, Network
 from netspot.operators import pairs, reach
@@ -44,7 +45,8 @@ def local_stat(net: Network, pos: DataFrame, t: int, method: str = "edge_sweep",
 
 
 def hotspots(net: Network, pos: DataFrame, t: int, alpha: float, **options) -> DataFrame:
-    """Positions whose statistic exceeds the alpha quantile, with k, var, z and sig."""
+    """Positions whose statistic exceeds the alpha quantile, with k, var, z and sig. The raw events are folded into positions once."""
+    pos = once(pos)
     return stat.hotspots(stat.finalise(local_stat(net, pos, t, **options), stat.network_totals(net, pos)), alpha)
 
 

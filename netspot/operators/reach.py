@@ -20,14 +20,16 @@ from netspot.functions.kernels import Graph
 from netspot.model import Network
 from netspot.shipping import ship
 
-MAX_EDGES, MAX_POSITIONS = 2_000_000, 20_000_000  # broadcast up to this size, about half a GB
+MAX_EDGES, MAX_POSITIONS = 300_000, 5_000_000  # broadcast up to this size: about a quarter of a GB in each worker
 
 
 def fits(net: Network, positions: DataFrame | None = None, max_edges: int = MAX_EDGES, max_positions: int = MAX_POSITIONS) -> bool:
-    """Whether network and positions are small enough to be broadcast. Counting stops beyond the bound."""
-    if net.edges.limit(max_edges + 1).count() > max_edges:
+    """Whether network and positions are small enough to be broadcast. An edge has at most its length plus one positions, so the
+    edges alone often tell; only otherwise positions are counted, up to the bound."""
+    n, places = net.edges.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.col("w") + 1), F.lit(0))).first()
+    if n > max_edges:
         return False
-    return positions is None or positions.limit(max_positions + 1).count() <= max_positions
+    return positions is None or places <= max_positions or positions.limit(max_positions + 1).count() <= max_positions
 
 
 def columns(df: DataFrame, *names: str) -> list[np.ndarray]:
@@ -87,7 +89,7 @@ def cell_of(net: Network, n_cells: int) -> DataFrame:
 
 def by_cells(net: Network, positions: DataFrame, wanted: DataFrame, kernel: Rows, schema: str, names: list[str], types: list, bound: int, n_cells: int | None, cells: DataFrame | None = None) -> DataFrame:
     """Each cell gets the edges within ``bound`` of its own locations, with their positions, and answers for the edges that start at them."""
-    n_cells = n_cells or max(2, net.edges.count() // 200_000)
+    n_cells = n_cells or max(2, net.edges.count() // 20_000)
     cells = cells or cell_of(net, n_cells)
     near = cut(margin(net, cells, bound + int(net.edges.agg(F.max("w")).first()[0] or 0)))
     own = cells.select(F.col("loc_id").alias("_l"), F.col("cell").alias("_own"))
@@ -150,7 +152,7 @@ def bounded(net: Network, t: int, sources: DataFrame | None = None, strategy: st
 def _bounded_by_cells(net: Network, t: int, wanted: DataFrame, n_cells: int | None = None) -> DataFrame:
     """Each cell searches from its own sources in its part of the network, whose margin is as wide as the bound."""
     ship(net.edges.sparkSession)
-    cells = cell_of(net, n_cells or max(2, net.edges.count() // 200_000))
+    cells = cell_of(net, n_cells or max(2, net.edges.count() // 20_000))
     near = cut(margin(net, cells, t))
     inc = net.incidence().select(F.col("loc_id").alias("_l"), "edge_id")
     members = near.join(inc, F.col("loc_id") == F.col("_l")).select("cell", F.col("edge_id").alias("_m")).distinct()

@@ -149,6 +149,21 @@ def test_stream_equals_batch(spark, tmp_path):
     assert windows.session_counts(layouts.clicks(spark, SMALL, net)).count() > 0
 
 
+def test_state_per_edge(spark, tmp_path):
+    table = tables.load(spark, SMALL, "events")
+    table.coalesce(2).write.parquet(str(tmp_path / "in"))
+    stream = layouts.clicks(spark, SMALL, layouts.grid(spark, SMALL), windows.source(spark, str(tmp_path / "in"), table.schema))
+    windows.running_edge_counts(stream).writeStream.outputMode("update").format("memory").queryName("edge_counts").trigger(availableNow=True).start().awaitTermination()
+    assert spark.sql("SELECT sum(n) FROM (SELECT max(n) AS n FROM edge_counts GROUP BY edge_id)").first()[0] == table.count()
+
+
+def test_size_checks(spark):
+    net, pos = example.load(spark)
+    assert reach.fits(net, pos) and reach.fits(net)
+    assert not reach.fits(net, max_edges=11)
+    assert reach.fits(net, pos, max_positions=13) and not reach.fits(net, pos, max_positions=12)
+
+
 def test_plans_have_no_cartesian_product_and_push_down(spark):
     net = layouts.grid(spark, SMALL)
     pos = overlay.positions(layouts.planted_orders(spark, SMALL, net))
