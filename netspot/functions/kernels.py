@@ -165,6 +165,12 @@ def own_edge(x: np.ndarray, mult: np.ndarray, w: int, across: int, t: int) -> tu
     return left + mult + right, length
 
 
+def count_from_ends(offs: np.ndarray, cum: np.ndarray, rp: np.ndarray, rq: np.ndarray, w: int) -> np.ndarray:
+    """Events up to rp from the low end and up to rq from the high end; negative reach counts nothing, also on the end itself."""
+    low = np.where(rp >= 0, cum[np.searchsorted(offs, rp, side="right")], 0)
+    return low + np.where(rq >= 0, cum[-1] - cum[np.searchsorted(offs, w - rq, side="left")], 0)
+
+
 def partial_search(g: Graph, pairs: Pairs, x: np.ndarray, w_e: int, t: int) -> tuple[np.ndarray, np.ndarray]:
     """Partly covered edges one by one: for every position two binary searches in the edge's sorted offsets."""
     n, length = np.zeros(len(x), np.int64), np.zeros(len(x), np.int64)
@@ -173,11 +179,10 @@ def partial_search(g: Graph, pairs: Pairs, x: np.ndarray, w_e: int, t: int) -> t
         a, b = g.pos_start[f], g.pos_start[f + 1]
         offs, cum = g.pos_off[a:b], g.cum[a : b + 1] - g.cum[a]
         rp, rq = t - at_p[j], t - at_q[j]
-        whole = np.maximum(rp, 0) + np.maximum(rq, 0) >= pairs.w[j]
-        from_p = np.where(rp >= 0, cum[np.searchsorted(offs, rp, side="right")], 0)
-        from_q = np.where(rq >= 0, cum[-1] - cum[np.searchsorted(offs, pairs.w[j] - rq, side="left")], 0)
-        n += np.where(whole, pairs.n[j], from_p + from_q)
-        length += np.where(whole, pairs.w[j], np.maximum(rp, 0) + np.maximum(rq, 0))
+        reach = np.maximum(rp, 0) + np.maximum(rq, 0)
+        whole = reach >= pairs.w[j]
+        n += np.where(whole, pairs.n[j], count_from_ends(offs, cum, rp, rq, int(pairs.w[j])))
+        length += np.where(whole, pairs.w[j], reach)
     return n, length
 
 
