@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from netspot.llm import bpe, line_dedup, mixing, quality, simhash
+from netspot.llm import bpe, line_dedup, mixing, quality, similar
 from netspot.llm.common import ready_checkpoints, table
 from netspot.llm.queries import vocabulary_file
 from netspot.shipping import ship
@@ -24,9 +24,9 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near-duplicates: the one with the smallest id."""
+    """One document of each group of near-duplicates (five-word shingles, similarity from 0.8): the one with the smallest id."""
     ship(spark)
-    return simhash.keep_one(docs)
+    return similar.keep_one(docs)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -49,7 +49,7 @@ STAGES = [
     ("byte_bpe", encode_tokens),
 ]
 
-#: SimHash components, their hash and byte-level merges have no form in SQL; the tests compare with brute force.
+#: Components of similar documents, their hash and byte-level merges have no form in SQL; the tests compare with brute force.
 ORACLE_SQL = None
 
 
