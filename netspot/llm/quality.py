@@ -72,12 +72,12 @@ def has_word(line: Column) -> Column:
     return line.rlike(WORD)
 
 
-def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", long_line: int = LONG_LINE) -> DataFrame:
     """Base measures of every document, the hash of its text and, of its short lines, hash and words (once each, with their number)."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     out = docs.select(F.monotonically_increasing_id().alias("_row"), F.col(id_col).alias("doc_id"), F.col(source_col).alias("host"), text.alias("_text"))
     out = out.withColumn("_words", words_of(F.col("_text"))).withColumn("_lines", F.filter(F.split("_text", "\n"), has_word))
-    short = F.filter(F.transform("_lines", lambda x: F.struct(F.xxhash64(normal_line(x)).alias("line"), F.size(words_of(x)).alias("words"))), lambda x: x["words"] < LONG_LINE)
+    short = F.filter(F.transform("_lines", lambda x: F.struct(F.xxhash64(normal_line(x)).alias("line"), F.size(words_of(x)).alias("words"))), lambda x: x["words"] < long_line)
     squeezed = F.regexp_replace("_text", SPACES, "")
     return out.select(
         "_row", "doc_id", "host",
@@ -91,11 +91,13 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sou
     )
 
 
-def frequent_lines(measured: DataFrame, least_docs: int = LEAST_DOCS, share: int = SHARE) -> DataFrame:
-    """(host, line): lines that more of the host's distinct texts have than its limit allows."""
+def frequent_lines(measured: DataFrame, least_docs: int = LEAST_DOCS, share: int | None = SHARE) -> DataFrame:
+    """(host, line): lines that more of the host's distinct texts have than its limit allows; without a share, more than ``least_docs`` of any number."""
     texts = measured.select("host", "_text_hash").distinct().groupBy(F.col("host").alias("_h")).agg(F.count(F.lit(1)).alias("_texts"))
     lines = measured.select("host", "_text_hash", F.explode(F.array_distinct(F.transform("_short", lambda x: x["line"]))).alias("line")).distinct()
     counted = lines.groupBy("host", "line").agg(F.count(F.lit(1)).alias("_docs")).filter(F.col("_docs") > least_docs)
+    if share is None:
+        return counted.select("host", "line")
     return counted.join(texts, F.col("host").eqNullSafe(F.col("_h"))).filter(F.col("_docs") * share > F.col("_texts")).select("host", "line")
 
 
@@ -104,9 +106,9 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sourc
     return _verdicts(measure(docs, id_col, text_col, source_col))[0]
 
 
-def _verdicts(measured: DataFrame) -> tuple[DataFrame, DataFrame]:
+def _verdicts(measured: DataFrame, share: int | None = SHARE) -> tuple[DataFrame, DataFrame]:
     measured = cut(measured)  # the measures are taken once; no texts in it
-    frequent = frequent_lines(measured)
+    frequent = frequent_lines(measured, share=share)
     rows = measured.select("_row", F.col("host").alias("_host"), F.explode("_short").alias("x")).select("_row", "_host", F.col("x.line").alias("_line"), F.col("x.words").alias("_w"))
     lost = rows.join(frequent, F.col("_host").eqNullSafe(F.col("host")) & (F.col("_line") == F.col("line"))).groupBy(F.col("_row").alias("_lost_row")).agg(F.sum("_w").alias("_lost"), F.collect_set("_line").alias("_gone"))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
@@ -120,14 +122,14 @@ def _verdicts(measured: DataFrame) -> tuple[DataFrame, DataFrame]:
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "n_boilerplate_words"), out.select("_row", "kept", "_gone")
 
 
-def apply_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", length_col: str | None = "n_chars") -> DataFrame:
+def apply_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", length_col: str | None = "n_chars", share: int | None = SHARE, long_line: int = LONG_LINE) -> DataFrame:
     """The kept documents without their boilerplate lines, with the columns of ``docs``.
 
     Rows are told apart by their place in the input, so that repeated ids are no matter; ``docs`` must be a table or
     a checkpoint (what is read twice must come in the same order)."""
-    verdict = _verdicts(measure(docs, id_col, text_col, source_col))[1].filter("kept").select("_row", "_gone")
+    verdict = _verdicts(measure(docs, id_col, text_col, source_col, long_line), share)[1].filter("kept").select("_row", "_gone")
     out = packed_rows(docs).join(verdict, F.col("row") == F.col("_row"))
     text = F.col("doc")[text_col]
-    left = F.array_join(F.filter(F.split(text, "\n"), lambda x: ~(has_word(x) & (F.size(words_of(x)) < LONG_LINE) & F.array_contains("_gone", F.xxhash64(normal_line(x))))), "\n")
+    left = F.array_join(F.filter(F.split(text, "\n"), lambda x: ~(has_word(x) & (F.size(words_of(x)) < long_line) & F.array_contains("_gone", F.xxhash64(normal_line(x))))), "\n")
     text = F.when(F.col("_gone").isNull(), text).otherwise(left)
     return unpacked(out, docs.columns, **{text_col: text} | ({length_col: F.length(text).cast("long")} if length_col in docs.columns else {}))
