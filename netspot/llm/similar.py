@@ -37,6 +37,7 @@ COMMON = 3
 MOST_COMMON = 500_000  # shingles with a place of their own in the order
 CENTRES = 8
 CACHED = 2_000
+BROADCAST_IDS = 1_000_000  # of documents to be verified; beyond that they are joined
 
 
 def shingles(text: str, size: int = SHINGLE) -> np.ndarray:
@@ -154,7 +155,8 @@ def _near(x, y, similarity: tuple[int, int]):
 
 def _verified(docs: DataFrame, pairs: DataFrame, text_col: str, size: int, similarity: tuple[int, int]) -> DataFrame:
     """The pairs (a, b) of rows whose sets are similar."""
-    named = pairs.select(F.explode(F.array("a", "b")).alias("_row")).distinct()
+    named = cut(pairs.select(F.explode(F.array("a", "b")).alias("_row")).distinct())
+    named = F.broadcast(named) if named.count() <= BROADCAST_IDS else named
     texts = cut(_rows(docs, text_col).join(named, F.col("row") == F.col("_row"), "left_semi"))
     up, down = similarity
 
