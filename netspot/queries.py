@@ -626,7 +626,7 @@ def free_event_sweep(spark, sf_dir):
     net = layouts.grid(spark, sf_dir)
     events = cut(layouts.planted_orders(spark, sf_dir, net))
     frames = []
-    for s in (10, 40):
+    for s in (10, 40, 100):
         pos = cut(overlay.positions(layouts.sample(events, "event_id", s)))
         frames.append(measure.radius_error(free.step_radius(net, pos, ALPHA), free.exact_radius(net, pos, ALPHA)).withColumn("share", F.lit(s)))
     return _union(frames)
@@ -637,9 +637,9 @@ def free_location_sweep(spark, sf_dir):
     """Free radius on parts of the network of growing size."""
     n = load(spark, sf_dir, "customer").count()
     frames = []
-    for s in (20, 60):
+    for s in (20, 60, 100):
         net = layouts.grid(spark, sf_dir, n * s // 100)
-        pos = cut(overlay.positions(layouts.sample(layouts.planted_orders(spark, sf_dir, net), "event_id", 20)))
+        pos = cut(overlay.positions(layouts.planted_orders(spark, sf_dir, net)))
         frames.append(measure.radius_error(free.step_radius(net, pos, ALPHA), free.exact_radius(net, pos, ALPHA)).withColumn("share", F.lit(s)))
     return _union(frames)
 
@@ -658,7 +658,7 @@ def free_centres_sweep(spark, sf_dir):
     net = layouts.grid(spark, sf_dir)
     frames = []
     for centres, rings in ((5, 1), (20, 1), (20, 2)):
-        pos = cut(overlay.positions(layouts.sample(layouts.planted_orders(spark, sf_dir, net, centres, rings), "event_id", 20)))
+        pos = cut(overlay.positions(layouts.planted_orders(spark, sf_dir, net, centres, rings)))
         frames.append(free.step_radius(net, pos, ALPHA).agg(F.lit(centres).alias("centres"), F.lit(rings).alias("rings"), F.count(F.lit(1)).alias("hotspots"), F.avg("radius").alias("mean_radius")))
     return _union(frames)
 
