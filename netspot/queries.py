@@ -371,12 +371,12 @@ SCAN = [*O.ladders(), *O.climb(O.PROFILE_RUNGS), f"sc AS (SELECT *, {O.LLR} AS s
 
 @query(O.sql(*SMALL, SCAN, select='SELECT edge_id, "offset", radius, n, len, round(score, 6) AS score FROM (SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, score, row_number() OVER (PARTITION BY xe, xo ORDER BY score DESC, t) AS r FROM sc) WHERE r = 1'))
 def likelihood_scan(spark, sf_dir):
-    return rounded(free.likelihood_scan(*small(spark, sf_dir)).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
+    return rounded(free.likelihood_scan(*small(spark, sf_dir), force=True).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
 
 
 @query(O.sql(*SMALL, SCAN, select='SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, round(score, 6) AS score FROM sc WHERE xe < 10'))
 def likelihood_all_radii(spark, sf_dir):
-    return rounded(free.likelihood_scan(*small(spark, sf_dir), all_radii=True).filter("edge_id < 10").select("edge_id", "offset", "radius", "n", "len", "score"), "score")
+    return rounded(free.likelihood_scan(*small(spark, sf_dir), all_radii=True, force=True).filter("edge_id < 10").select("edge_id", "offset", "radius", "n", "len", "score"), "score")
 
 
 TRIAL_KEYS = "(SELECT range || '|{k}' AS id FROM range(0, (SELECT count(*) FROM orders WHERE o_orderkey % 30 = 0)))"
@@ -395,7 +395,7 @@ def likelihood_trials(spark, sf_dir):
 
 @query()
 def likelihood_significant(spark, sf_dir):
-    return free.likelihood_scan(*small(spark, sf_dir), ALPHA, trials=19).select("edge_id", "offset", "radius", "n", "len", "score", "sig")
+    return free.likelihood_scan(*small(spark, sf_dir), ALPHA, trials=19, force=True).select("edge_id", "offset", "radius", "n", "len", "score", "sig")
 
 
 BOTH = [*O.ladders(), *O.climb(O.EXACT_RUNGS), f"tru AS ({O.radius_rows(O.EXACT_RUNGS, 'final', ALPHA)})"]
@@ -422,7 +422,7 @@ def accuracy_step_and_scan(spark, sf_dir):
     """Radius error of the step search and of the exhaustive scan, both against the exact radii."""
     net, pos = small(spark, sf_dir)
     truth = cut(free.exact_radius(net, pos, ALPHA))
-    errors = {"step": measure.radius_error(free.step_radius(net, pos, ALPHA), truth), "scan": measure.radius_error(free.likelihood_scan(net, pos), truth)}
+    errors = {"step": measure.radius_error(free.step_radius(net, pos, ALPHA), truth), "scan": measure.radius_error(free.likelihood_scan(net, pos, force=True), truth)}
     return _union([df.withColumn("method", F.lit(name)) for name, df in errors.items()])
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+
 import pytest
 
 from netspot import queries
@@ -23,3 +25,9 @@ def test_centres_take_all_events(spark):
     net, pos = queries.planted(spark, SF)
     want = free.step_radius(net, pos, queries.ALPHA).count()
     assert {(r["centres"], r["rings"]): r["hotspots"] for r in queries.QUERIES["free_centres_sweep"](spark, SF).collect()}[20, 1] == want
+
+
+@pytest.mark.parametrize("name", ["likelihood_scan", "likelihood_all_radii", "likelihood_significant", "accuracy_step_and_scan"])
+def test_scans_take_any_number_of_events(spark, monkeypatch, name):
+    monkeypatch.setattr(free, "likelihood_scan", functools.partial(free.likelihood_scan, max_events=5))
+    assert queries.QUERIES[name](spark, SF).columns
