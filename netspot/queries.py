@@ -426,6 +426,63 @@ def accuracy_step_and_scan(spark, sf_dir):
     return _union([df.withColumn("method", F.lit(name)) for name, df in errors.items()])
 
 
+# ---- free radius, the whole job: all planted events on the grid. The ring above is a small part for the SQL twins ----------
+
+
+@query()
+def whole_exact_radius(spark, sf_dir):
+    return _radii(free.exact_radius(*planted(spark, sf_dir), ALPHA))
+
+
+@query()
+def whole_exact_radius_nearest_start(spark, sf_dir):
+    return _radii(free.exact_radius(*planted(spark, sf_dir), ALPHA, start="nearest_event"))
+
+
+def _whole_step(name: str, **options):
+    def run(spark, sf_dir):
+        return _radii(free.step_radius(*planted(spark, sf_dir), ALPHA, **options)).drop("steps")
+
+    run.__name__ = name
+    query()(run)
+
+
+_whole_step("whole_step_radius")
+_whole_step("whole_step_radius_batch", engine="edge_batch")
+_whole_step("whole_step_radius_final_gate", gate="final")
+_whole_step("whole_step_radius_nearest_anchor", anchor="nearest")
+
+
+def _whole_both(spark, sf_dir):
+    net, pos = planted(spark, sf_dir)
+    pos = cut(pos)
+    return free.step_radius(net, pos, ALPHA), free.exact_radius(net, pos, ALPHA)
+
+
+@query()
+def whole_radius_error(spark, sf_dir):
+    return rounded(measure.radius_error(*_whole_both(spark, sf_dir)), "error", "same")
+
+
+@query()
+def whole_coverage(spark, sf_dir):
+    return measure.coverage(*_whole_both(spark, sf_dir))
+
+
+@query()
+def whole_free_alpha_sweep(spark, sf_dir):
+    net, pos = planted(spark, sf_dir)
+    pos = cut(pos)
+    return _union([free.step_radius(net, pos, a).agg(F.lit(a).alias("alpha_min"), F.count(F.lit(1)).alias("hotspots"), F.sum("radius").alias("sum_radius")) for a in ALPHAS])
+
+
+@query()
+def whole_event_distances(spark, sf_dir):
+    net, pos = planted(spark, sf_dir)
+    to_location = reach.event_to_location(pos, net, reach.bounded(net, 300), 300)
+    return reach.event_to_event(pos, net, to_location, 300)
+
+
 # ---- measures and reports --------------------------------------------------------------------------------------------
 
 RECOVERY_SQL = f"SELECT (SELECT count(*) FROM pl) AS planted, count(*) AS hotspots, count(pl.edge_id) AS on_planted, count(DISTINCT pl.edge_id) AS found, round(count(DISTINCT pl.edge_id)::DOUBLE / (SELECT count(*) FROM pl), 6) AS recall, round(count(pl.edge_id)::DOUBLE / count(*), 6) AS precision FROM hot LEFT JOIN pl USING (edge_id)"

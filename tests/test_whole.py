@@ -31,3 +31,11 @@ def test_centres_take_all_events(spark):
 def test_scans_take_any_number_of_events(spark, monkeypatch, name):
     monkeypatch.setattr(free, "likelihood_scan", functools.partial(free.likelihood_scan, max_events=5))
     assert queries.QUERIES[name](spark, SF).columns
+
+
+def test_searches_reach_all_events(spark):
+    net, pos = queries.planted(spark, SF)
+    assert pos.agg({"mult": "sum"}).first()[0] == spark.read.parquet(f"{SF}/orders.parquet").count()
+    rows = lambda df: sorted(tuple(r) for r in df.select("edge_id", "offset", "radius", "n", "len").collect())
+    for name, search in (("whole_exact_radius", free.exact_radius), ("whole_step_radius", free.step_radius)):
+        assert rows(queries.QUERIES[name](spark, SF)) == rows(search(net, pos, queries.ALPHA, plan="cells", n_cells=3)) != []
