@@ -379,6 +379,18 @@ def likelihood_all_radii(spark, sf_dir):
     return rounded(free.likelihood_scan(*small(spark, sf_dir), all_radii=True, force=True).filter("edge_id < 10").select("edge_id", "offset", "radius", "n", "len", "score"), "score")
 
 
+@query()
+def likelihood_all_radii_every_edge(spark, sf_dir):
+    """All centres; likelihood_all_radii has those of ten edges, for its SQL twin."""
+    return rounded(free.likelihood_scan(*small(spark, sf_dir), all_radii=True, force=True).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
+
+
+@query()
+def radius_profile_every_edge(spark, sf_dir):
+    """All centres; radius_profile has those of one edge, for its SQL twin."""
+    return rounded(free.radius_profile(*small(spark, sf_dir)).select("edge_id", "offset", "radius", "n", "len", "z"), "z")
+
+
 TRIAL_KEYS = "(SELECT range || '|{k}' AS id FROM range(0, (SELECT count(*) FROM orders WHERE o_orderkey % 30 = 0)))"
 
 

@@ -39,3 +39,12 @@ def test_searches_reach_all_events(spark):
     rows = lambda df: sorted(tuple(r) for r in df.select("edge_id", "offset", "radius", "n", "len").collect())
     for name, search in (("whole_exact_radius", free.exact_radius), ("whole_step_radius", free.step_radius)):
         assert rows(queries.QUERIES[name](spark, SF)) == rows(search(net, pos, queries.ALPHA, plan="cells", n_cells=3)) != []
+
+
+@pytest.mark.parametrize("name", ["likelihood_all_radii_every_edge", "radius_profile_every_edge"])
+def test_profiles_of_every_edge(spark, name):
+    _, pos = queries.small(spark, SF)
+    edges = lambda df: {r["edge_id"] for r in df.select("edge_id").distinct().collect()}
+    assert edges(queries.QUERIES[name](spark, SF)) == edges(pos)
+    some = {tuple(r) for r in queries.QUERIES[name.removesuffix("_every_edge")](spark, SF).collect()}
+    assert some <= {tuple(r) for r in queries.QUERIES[name](spark, SF).collect()}
