@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import copy
 import heapq
 import math
 from collections import OrderedDict
 from dataclasses import dataclass, field
+from typing import NamedTuple
 
 import numpy as np
 
 FAR = np.int64(1) << 60
+CACHED = 1 << 22  # distances that a worker remembers
 
 
 def concat_ranges(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
@@ -18,6 +21,12 @@ def concat_ranges(starts: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return np.repeat(starts - (np.cumsum(counts) - counts), counts) + np.arange(total)
 
 
+class Remembered(OrderedDict):
+    """Searches of a worker by source; ``held``: the distances in them."""
+
+    held = 0
+
+
 @dataclass
 class Graph:
     """A network and its positions as arrays. Locations and edges are numbered 0, 1, ...; edge_ids and loc_ids give their names."""
@@ -30,7 +39,7 @@ class Graph:
     pos_edge: np.ndarray  # sorted by edge, then offset
     pos_off: np.ndarray
     pos_mult: np.ndarray
-    cache: OrderedDict = field(default_factory=OrderedDict)
+    cache: Remembered = field(default_factory=lambda: Remembered())
 
     def __post_init__(self):
         n, m = len(self.loc_ids), len(self.edge_ids)
@@ -41,19 +50,21 @@ class Graph:
         other = np.concatenate([self.q, self.p])[order]
         weight = np.concatenate([self.w, self.w])[order]
         self.neighbours = [list(zip(other[a:b].tolist(), weight[a:b].tolist(), strict=True)) for a, b in zip(self.adj_start[:-1], self.adj_start[1:], strict=True)]
-        self.pos_start = np.searchsorted(self.pos_edge, np.arange(m + 1))
+        self.zone = np.cumsum(self.w + 2) - (self.w + 2) + 1
+        self.total_len = int(self.w.sum())
+        self.count_positions()
+
+    def count_positions(self) -> None:
+        self.pos_start = np.searchsorted(self.pos_edge, np.arange(len(self.edge_ids) + 1))
         self.cum = np.concatenate([[0], np.cumsum(self.pos_mult)])
         self.n = self.cum[self.pos_start[1:]] - self.cum[self.pos_start[:-1]]
-        self.total_len, self.total_n = int(self.w.sum()), int(self.pos_mult.sum())
-        # events up to each offset of each edge, for all offsets: where a pointer stands for any key
-        self.table_start = np.concatenate([[0], np.cumsum(self.w + 1)])
-        self._table: np.ndarray | None = None
+        self.total_n = int(self.pos_mult.sum())
 
     def __getstate__(self) -> dict:
         return {k: getattr(self, k) for k in ("loc_ids", "edge_ids", "p", "q", "w", "pos_edge", "pos_off", "pos_mult")}
 
     def __setstate__(self, state: dict) -> None:
-        self.__dict__.update(state, cache=OrderedDict())
+        self.__dict__.update(state, cache=Remembered())
         self.__post_init__()
 
     @classmethod
@@ -68,14 +79,18 @@ class Graph:
         by = np.lexsort((off, e))
         return cls(locs, ids, np.searchsorted(locs, p[order]), np.searchsorted(locs, q[order]), w[order], e[by], off[by], mult[by])
 
-    @property
-    def table(self) -> np.ndarray:
-        if self._table is None:
-            flat = np.zeros(self.table_start[-1], np.int64)
-            flat[self.table_start[self.pos_edge] + self.pos_off] = self.pos_mult
-            flat = np.cumsum(flat)
-            self._table = flat - np.repeat(self.cum[self.pos_start[:-1]], self.w + 1)
-        return self._table
+    def zones(self, f: np.ndarray | None = None) -> Zones:
+        """The sorted offsets of some edges (or of all) laid end to end; memory goes with the positions, not with lengths."""
+        if f is None:
+            if not hasattr(self, "_zones"):
+                self._zones = Zones(self.zone, self.zone[self.pos_edge] + self.pos_off, self.cum, self.cum[self.pos_start[:-1]])
+            return self._zones
+        counts = self.pos_start[f + 1] - self.pos_start[f]
+        at = concat_ranges(self.pos_start[f], counts)
+        width = self.w[f] + 2
+        start = np.cumsum(width) - width + 1
+        cum = np.concatenate([[0], np.cumsum(self.pos_mult[at])])
+        return Zones(start, np.repeat(start, counts) + self.pos_off[at], cum, cum[np.cumsum(counts) - counts])
 
     def search(self, source: int, limit: int) -> tuple[np.ndarray, np.ndarray]:
         """Locations within ``limit`` of a location and their distances; remembered for neighbouring edges."""
@@ -99,11 +114,24 @@ class Graph:
                     best[v] = nd
                     heapq.heappush(heap, (nd, v))
         locs, dist = np.fromiter(done, np.int64, len(done)), np.fromiter(done.values(), np.int64, len(done))
+        if known is not None:
+            self.cache.held -= len(known[1])
         self.cache[source] = (limit, locs, dist)
-        if len(self.cache) > 4096:
-            self.cache.popitem(last=False)
+        self.cache.held += len(locs)
+        while self.cache.held > CACHED and len(self.cache) > 2:  # by what they hold, not by their number
+            self.cache.held -= len(self.cache.popitem(last=False)[1][1])
         return locs, dist
 
+    def laid(self, edge_id, offset, mult) -> Graph:
+        """The same network with other positions; what was found about the network is kept."""
+        e, off, m = (np.asarray(c, np.int64) for c in (np.searchsorted(self.edge_ids, np.asarray(edge_id, np.int64)), offset, mult))
+        by = np.lexsort((off, e))
+        out = copy.copy(self)
+        out.__dict__.pop("_zones", None)
+        out.pos_edge, out.pos_off, out.pos_mult = e[by], off[by], m[by]
+        out.count_positions()
+        return out
+
     def positions_of(self, e: int) -> tuple[np.ndarray, np.ndarray]:
         a, b = self.pos_start[e], self.pos_start[e + 1]
         return self.pos_off[a:b], self.pos_mult[a:b]
@@ -127,6 +155,19 @@ class Graph:
         return out
 
 
+class Zones(NamedTuple):
+    """Edges laid end to end, each with room for the keys -1 to its length: where each starts, the sorted offsets of all, events
+    up to each of them, and events before each edge."""
+
+    start: np.ndarray
+    keys: np.ndarray
+    cum: np.ndarray
+    before: np.ndarray
+
+    def take(self, f: np.ndarray) -> Zones:
+        return Zones(self.start[f], self.keys, self.cum, self.before[f])
+
+
 @dataclass
 class Pairs:
     f: np.ndarray
@@ -186,35 +227,31 @@ def partial_search(g: Graph, pairs: Pairs, x: np.ndarray, w_e: int, t: int) -> t
     return n, length
 
 
-def partial_sweep(g: Graph, pairs: Pairs, x: np.ndarray, w_e: int, t: int) -> tuple[np.ndarray, np.ndarray]:
-    """Partly covered edges all at once: no search, the count of a key is read where a sweep's pointer would stand."""
+def partial_sweep(g: Graph, pairs: Pairs, x: np.ndarray, w_e: int, t: int, zones: Zones | None = None, counters: dict | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Partly covered edges all at once: for each, one pointer per end moves along its sorted offsets from position to position."""
     at_p, at_q = pairs.end_distances(x, w_e)
     rp, rq = t - at_p, t - at_q
     w = pairs.w[:, None]
     reach = np.maximum(rp, 0) + np.maximum(rq, 0)
     whole = reach >= w
-    start = g.table_start[pairs.f][:, None]
-    table = g.table
-    from_p = np.where(rp >= 0, table[start + np.clip(rp, 0, w)], 0)
-    low = w - rq - 1  # offsets above it are reached from q
-    from_q = np.where(rq >= 0, pairs.n[:, None] - np.where(low >= 0, table[start + np.clip(low, 0, w)], 0), 0)
-    n = np.where(whole, pairs.n[:, None], from_p + from_q)
+    zones = zones or g.zones(pairs.f)
+    # offsets up to the first key are reached from p; those above the second from q
+    keys = np.stack([np.clip(rp, -1, w), np.clip(w - rq - 1, -1, w)])
+    at, moves = sweep_pointers(x, zones.start[:, None] + keys, zones.keys)
+    if counters is not None:
+        counters["moves"] = counters.get("moves", 0) + moves
+    low, high = zones.cum[at] - zones.before[:, None]
+    n = np.where(whole, pairs.n[:, None], low + pairs.n[:, None] - high)
     return n.sum(axis=0), np.where(whole, w, reach).sum(axis=0)
 
 
 def sweep_pointers(x: np.ndarray, keys: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, int]:
-    """Number of offsets up to each key, by one pointer that moves from position to position, and its moves in all.
+    """Where a pointer into ``offs`` stands for each key (offsets up to it), and how far the pointers move in all.
 
-    Keys rise and then fall along an edge, so the pointer turns at most once after the first binary search."""
-    out, moves = np.zeros(len(x), np.int64), 0
-    at = int(np.searchsorted(offs, keys[0], side="right")) if len(x) else 0
-    for i, k in enumerate(keys):
-        while at < len(offs) and offs[at] <= k:
-            at, moves = at + 1, moves + 1
-        while at > 0 and offs[at - 1] > k:
-            at, moves = at - 1, moves + 1
-        out[i] = at
-    return out, moves
+    Each row of ``keys`` has one key for each of the positions x and belongs to one pointer. Along an edge a row falls and then
+    rises, so its pointer turns at most once; a search for sorted keys begins where the last one ended, in either direction."""
+    at = np.searchsorted(offs, keys.ravel(), side="right").reshape(keys.shape)
+    return at, int(np.abs(np.diff(at, axis=-1)).sum()) if len(x) > 1 else 0
 
 
 PARTIAL = {"edge_batch": partial_search, "edge_sweep": partial_sweep}
@@ -231,7 +268,7 @@ def edge_local(g: Graph, e: int, t: int, method: str = "edge_sweep", categories:
     full = within & (d_min + w + near.w <= t) if categories else np.zeros(len(d_min), bool)
     n, length = n + near.n[full].sum(), length + near.w[full].sum()
     part = near.take(within & ~full)
-    dn, dl = PARTIAL[method](g, part, x, w, t)
+    dn, dl = partial_sweep(g, part, x, w, t, counters=counters) if method == "edge_sweep" else partial_search(g, part, x, w, t)
     if counters is not None:
         for k, v in (("full", full.sum()), ("partial", (within & ~full).sum()), ("probes", 2 * len(x) * (within & ~full).sum()), ("settled", len(g.search(int(g.p[e]), t)[0]) + len(g.search(int(g.q[e]), t)[0]))):
             counters[k] = counters.get(k, 0) + int(v)
@@ -299,8 +336,9 @@ def neighbour_share(g: Graph, e: int, t: int) -> tuple[np.ndarray, np.ndarray]:
     others = np.flatnonzero(np.arange(len(g.w)) != e)
     every = Pairs(others, g.w[others], g.n[others], dp[g.p[others]], dp[g.q[others]], dq[g.p[others]], dq[g.q[others]], int(dp[g.q[e]]))
     n, length = own_edge(x, mult, w, every.across, t)
+    zones = g.zones().take(others)
     for i in range(len(x)):
-        dn, dl = partial_sweep(g, every, x[i : i + 1], w, t)
+        dn, dl = partial_sweep(g, every, x[i : i + 1], w, t, zones)
         n[i] += dn[0]
         length[i] += dl[0]
     return n, length
@@ -485,10 +523,10 @@ def likelihood(n: np.ndarray, length: np.ndarray, total_len: int, total_n: int)
     return np.where((n > m) & (m > 0), inner + np.nan_to_num(outer), 0.0)
 
 
-def scan_radii(g: Graph, e: int) -> list[tuple]:
-    """Every position of e with every candidate radius: (offset, mult, radius, n, len, score)."""
+def scan_radii(g: Graph, e: int, bound: int | None = None) -> list[tuple]:
+    """Every position of e with every candidate radius (up to a bound): (offset, mult, radius, n, len, score)."""
     out = []
-    bound = int(g.w.sum())
+    bound = bound or int(g.w.sum())
     near = g.near_edges(e, bound)
     for x, m in zip(*(v.tolist() for v in g.positions_of(e)), strict=True):
         lad = Ladder(g, e, x, near, bound)

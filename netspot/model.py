@@ -42,22 +42,32 @@ class Network:
 
 
 def check_network(net: Network) -> Network:
-    """Raises BadInput for null fields, lengths below one, loops, repeated edge ids or unknown ends."""
-    e = net.edges
-    bad = e.filter("edge_id is null or p is null or q is null or w is null or w <= 0 or p = q").limit(1).count()
+    """Raises BadInput for null fields, lengths below one, loops, repeated edge ids or unknown ends. One aggregation; a network that
+    passed is not looked at again."""
+    if getattr(net, "_passed", False):
+        return net
+    rows = net.edges.select(F.explode(F.array(F.struct(F.col("p").alias("end"), F.lit(1).alias("one")), F.struct(F.col("q").alias("end"), F.lit(0).alias("one")))).alias("x"), "edge_id", (F.coalesce(F.col("w") > 0, F.lit(False)) & F.coalesce(F.col("p") != F.col("q"), F.lit(False)) & F.col("edge_id").isNotNull()).alias("good"))
+    known = net.locations.select(F.col("loc_id").alias("_l"), F.lit(1).alias("_known"))
+    rows = rows.join(known, F.col("x.end") == F.col("_l"), "left")
+    found = rows.groupBy("edge_id").agg(F.sum("x.one").alias("times"), F.min("good").alias("good"), F.count("_known").alias("ends"))
+    bad, again, lost = found.agg(F.max((~F.col("good")).cast("int")), F.max((F.col("times") > 1).cast("int")), F.max((F.col("ends") < 2 * F.col("times")).cast("int"))).first()
     if bad:
         raise BadInput("an edge has a null field, no length, or both ends at one location")
-    if e.groupBy("edge_id").count().filter("count > 1").limit(1).count():
+    if again:
         raise BadInput("an edge id repeats")
-    ends = e.select(F.explode(F.array("p", "q")).alias("loc_id")).distinct()
-    if ends.join(net.locations, "loc_id", "left_anti").limit(1).count():
+    if lost:
         raise BadInput("an edge ends at an unknown location")
+    object.__setattr__(net, "_passed", True)
     return net
 
 
 def check_events(net: Network, events: DataFrame) -> DataFrame:
-    """Raises BadInput for events on unknown edges or off their edge."""
-    on = events.join(net.edges.select("edge_id", "w"), "edge_id", "left")
-    if on.filter("edge_id is null or w is null or offset is null or offset < 0 or offset > w").limit(1).count():
+    """Raises BadInput for events on unknown edges or off their edge. Events that passed with this network are not looked at again."""
+    if getattr(events, "_passed", None) is net:
+        return events
+    e = net.edges.select(F.col("edge_id").alias("_e"), F.col("w").alias("_w"))
+    on = events.select("edge_id", "offset").join(e, F.col("edge_id") == F.col("_e"), "left")
+    if on.filter("edge_id is null or _w is null or offset is null or offset < 0 or offset > _w").limit(1).count():
         raise BadInput("an event is on no known edge, or beyond its ends")
+    events._passed = net
     return events

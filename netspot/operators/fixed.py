@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from netspot.common import once
 from netspot.functions import kernels, stat
-from netspot.model import LOCAL, Network
+from netspot.model import LOCAL, Network, check_events, check_network
 from netspot.operators import pairs, reach
 
 METHODS = ("event_traversal", "edge_batch", "edge_sweep", "relational", "neighbour_share")
@@ -38,6 +38,7 @@ def local_stat(net: Network, pos: DataFrame, t: int, method: str = "edge_sweep",
     if method not in METHODS:
         raise ValueError(f"method is one of {METHODS}")
     if method == "relational":
+        check_events(check_network(net), pos)
         out = relational(net, pos, t, targets)
     else:
         out = reach.over_edges(net, pos, _kernel(method, t, categories), LOCAL, t, plan, targets, n_cells)

@@ -1,26 +1,35 @@
 """Distances along the network up to a bound.
 
-Three ways, equal in result: ``relax`` is a loop of joins and minima and needs no memory beyond a partition;
-``broadcast`` sends the network to every task, behind a check of its size; ``cells`` gives each task a part of the
-network with a margin as wide as the bound, and is what a network too large to broadcast gets.
+Three ways, equal in result: ``relax`` settles distances bucket by bucket with joins and minima and needs no memory
+beyond a partition; ``broadcast`` sends the network to every task, behind a check of its size; ``cells`` gives each
+task a connected part of the network with a margin as wide as the bound, and is what a network too large to broadcast gets.
 """
 
 from __future__ import annotations
 
+from collections import deque
 from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from netspot.common import cut
 from netspot.functions.kernels import Graph
-from netspot.model import Network
+from netspot.model import BadInput, Network, check_events, check_network
 from netspot.shipping import ship
 
-MAX_EDGES, MAX_POSITIONS = 300_000, 5_000_000  # broadcast up to this size: about a quarter of a GB in each worker
+MAX_EDGES, MAX_POSITIONS = 300_000, 5_000_000  # broadcast, and given to one cell, up to this size: about a quarter of a GB in each worker
+MAX_ROUNDS = 2_000
+CELL_EDGES = 20_000
+
+
+class TooFar(RuntimeError):
+    """A search takes more rounds, or a part of the network more room, than is allowed."""
 
 
 def fits(net: Network, positions: DataFrame | None = None, max_edges: int = MAX_EDGES, max_positions: int = MAX_POSITIONS) -> bool:
@@ -34,20 +43,32 @@ def fits(net: Network, positions: DataFrame | None = None, max_edges: int = MAX_
 
 def columns(df: DataFrame, *names: str) -> list[np.ndarray]:
     table = df.select(*names).toArrow()
+    if any(table.column(n).null_count for n in names):
+        raise BadInput(f"a null in one of {', '.join(names)}")
     return [table.column(n).to_numpy() for n in names]
 
 
 def graph_of(net: Network, positions: DataFrame | None = None) -> Graph:
-    """Arrays of a network that :func:`fits`."""
+    """Arrays of a network that :func:`fits`; raises BadInput where it breaks a rule of the model."""
     none = [np.zeros(0, np.int64)] * 3
     pos = none if positions is None else columns(positions, "edge_id", "offset", "mult")
-    return Graph.build(columns(net.edges, "edge_id", "p", "q", "w"), pos, columns(net.locations, "loc_id")[0])
+    edges, locations = columns(net.edges, "edge_id", "p", "q", "w"), columns(net.locations, "loc_id")[0]
+    ids, p, q, w = edges
+    if (w <= 0).any() or (p == q).any() or len(np.unique(ids)) < len(ids):
+        raise BadInput("an edge has no length, both ends at one location, or the id of another")
+    if not np.isin(np.concatenate([p, q]), locations).all():
+        raise BadInput("an edge ends at an unknown location")
+    order = np.argsort(ids)
+    at = np.searchsorted(ids[order], pos[0])
+    if len(pos[0]) and ((at >= len(ids)).any() or (ids[order][at] != pos[0]).any() or (pos[1] < 0).any() or (pos[1] > w[order][at]).any()):
+        raise BadInput("an event is on no known edge, or beyond its ends")
+    return Graph.build(edges, pos, locations)
 
 
 Rows = Callable[[Graph, np.ndarray], dict]
 
 
-def over_edges(net: Network, positions: DataFrame, kernel: Rows, schema: str, bound: int | None, plan: str = "auto", targets: DataFrame | None = None, n_cells: int | None = None) -> DataFrame:
+def over_edges(net: Network, positions: DataFrame, kernel: Rows, schema: str, bound: int | None, plan: str = "auto", targets: DataFrame | None = None, n_cells: int | None = None, cells: DataFrame | None = None) -> DataFrame:
     """Runs ``kernel(graph, edges)``, which returns columns, for all edges (or those of ``targets(edge_id)``).
 
     ``broadcast``: the whole network in every task, edges dealt out. ``cells``: see :func:`by_cells`; needs a bound."""
@@ -57,9 +78,12 @@ def over_edges(net: Network, positions: DataFrame, kernel: Rows, schema: str, bo
     types = [kinds[c.strip().split(" ")[1]] for c in schema.split(",")]
     wanted = (targets or positions).select("edge_id").distinct()
     if plan == "auto":
-        plan = "broadcast" if bound is None or fits(net, positions) else "cells"
+        plan = "broadcast" if fits(net, positions) else "cells"
     if plan == "cells":
-        return by_cells(net, positions, wanted, kernel, schema, names, types, bound, n_cells)
+        if bound is None:
+            raise TooFar("the network is too large to be broadcast, and without a largest radius its parts are no smaller")
+        check_events(check_network(net), positions)
+        return by_cells(net, positions, wanted, kernel, schema, names, bound, n_cells, cells)
     shared = spark.sparkContext.broadcast(graph_of(net, positions))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -75,29 +99,134 @@ def over_edges(net: Network, positions: DataFrame, kernel: Rows, schema: str, bo
     return wanted.repartitionByRange(parts, "edge_id").mapInArrow(run, schema)
 
 
-def margin(net: Network, cells: DataFrame, bound: int) -> DataFrame:
-    """cells(loc_id, cell) -> (cell, loc_id, d): all locations within ``bound`` of a cell's own."""
-    return _relax(net, cells.select(F.col("cell").alias("src"), "loc_id", F.lit(0).cast("long").alias("d")), bound).withColumnRenamed("src", "cell")
-
-
-def cell_of(net: Network, n_cells: int) -> DataFrame:
-    """Locations dealt to cells by stretches of their ids; use own cells where ids do not follow the map."""
-    low, high = net.locations.agg(F.min("loc_id"), F.max("loc_id")).first()
-    width = max(1, -(-(int(high or 0) - int(low or 0) + 1) // n_cells))
-    return net.locations.select("loc_id", F.floor((F.col("loc_id") - int(low or 0)) / width).cast("long").alias("cell"))
-
-
-def by_cells(net: Network, positions: DataFrame, wanted: DataFrame, kernel: Rows, schema: str, names: list[str], types: list, bound: int, n_cells: int | None, cells: DataFrame | None = None) -> DataFrame:
-    """Each cell gets the edges within ``bound`` of its own locations, with their positions, and answers for the edges that start at them."""
-    n_cells = n_cells or max(2, net.edges.count() // 20_000)
-    cells = cells or cell_of(net, n_cells)
-    near = cut(margin(net, cells, bound + int(net.edges.agg(F.max("w")).first()[0] or 0)))
-    own = cells.select(F.col("loc_id").alias("_l"), F.col("cell").alias("_own"))
+# ---- cells -----------------------------------------------------------------------------------------------------------
+
+
+def coarsen(net: Network, most: int, coarse: int) -> tuple[DataFrame, DataFrame, list[DataFrame]]:
+    """Contracts neighbouring locations into clusters of up to ``most`` until no more than ``coarse`` links are left.
+
+    Each round every cluster flips a coin; tails join the nearest head they are linked to, as far as it has room. Returns the
+    links (a, b, w), the clusters (cell, size) and, for each round, where its clusters went (cell, into). Rounds shrink."""
+    links = cut(net.edges.select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b"), "w").groupBy("a", "b").agg(F.min("w").alias("w")))
+    sizes = cut(net.locations.select(F.col("loc_id").alias("cell"), F.lit(1).cast("long").alias("size")))
+    went: list[DataFrame] = []
+    idle = 0
+    while links.count() > coarse and idle < 4 and len(went) < 64:
+        head = lambda c, k=len(went): F.pmod(F.xxhash64(F.col(c), F.lit(k)), F.lit(2)) == 0
+        both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"), "w"))
+        asked = both.filter(~head("a") & head("b")).groupBy(F.col("a").alias("tail")).agg(F.min(F.struct("w", "b")).alias("m")).select("tail", F.col("m.b").alias("to"))
+        size = lambda name: sizes.select(F.col("cell").alias(f"_{name}"), F.col("size").alias(name))
+        asked = asked.join(size("small"), F.col("tail") == F.col("_small")).join(size("large"), F.col("to") == F.col("_large"))
+        room = F.sum("small").over(W.partitionBy("to").orderBy("small", "tail").rowsBetween(W.unboundedPreceding, 0)) + F.col("large")
+        joined = cut(asked.withColumn("_room", room).filter(F.col("_room") <= most).select("tail", "to"))
+        idle = idle + 1 if joined.isEmpty() else 0
+        into = cut(sizes.join(joined, F.col("cell") == F.col("tail"), "left").select("cell", "size", F.coalesce("to", "cell").alias("into")))
+        went.append(into.select("cell", "into"))
+        end = lambda c: into.select(F.col("cell").alias(f"_{c}"), F.col("into").alias(f"_to_{c}"))
+        moved = links.join(end("a"), F.col("a") == F.col("_a")).join(end("b"), F.col("b") == F.col("_b")).filter(F.col("_to_a") != F.col("_to_b"))
+        links = cut(moved.groupBy(F.least("_to_a", "_to_b").alias("a"), F.greatest("_to_a", "_to_b").alias("b")).agg(F.min("w").alias("w")))
+        sizes = cut(into.groupBy(F.col("into").alias("cell")).agg(F.sum("size").alias("size")))
+    return links, sizes, went
+
+
+def grow(a: np.ndarray, b: np.ndarray, cells: np.ndarray, sizes: np.ndarray, target: int) -> np.ndarray:
+    """Deals linked clusters to connected parts of about ``target`` locations; what is left over joins a neighbour or other leftovers."""
+    place = {int(c): i for i, c in enumerate(cells)}
+    near: list[list[int]] = [[] for _ in cells]
+    for x, y in zip(a.tolist(), b.tolist(), strict=True):
+        near[place[x]].append(place[y])
+        near[place[y]].append(place[x])
+    part = np.full(len(cells), -1)
+    total: list[int] = []
+    seeds = deque(range(len(cells)))
+    while seeds:
+        seed = seeds.popleft()
+        if part[seed] >= 0:
+            continue
+        me, size, todo = len(total), 0, deque([seed])
+        while todo and size < target:
+            u = todo.popleft()
+            if part[u] >= 0:
+                continue
+            part[u], size = me, size + int(sizes[u])
+            todo.extend(v for v in near[u] if part[v] < 0)
+        total.append(size)
+        seeds.extendleft(v for v in todo if part[v] < 0)  # the next part begins beside this one
+    # small parts join a neighbour, or one another where they have none
+    order, counts = np.argsort(part, kind="stable"), np.bincount(part, minlength=len(total))
+    first = np.cumsum(counts) - counts
+    into, loose = np.arange(len(total)), -1
+
+    def root(k: int) -> int:
+        while into[k] != k:
+            k = int(into[k])
+        return k
+
+    for me in range(len(total)):
+        if 2 * total[me] >= target or into[me] != me:
+            continue
+        beside = {root(int(part[v])) for u in order[first[me] : first[me] + counts[me]] for v in near[u]} - {me}
+        other = min(beside, key=lambda k: total[k]) if beside else loose
+        if other >= 0 and total[other] + total[me] <= 2 * target:
+            into[me] = other
+            total[other] += total[me]
+        elif not beside:
+            loose = me
+    return np.array([root(int(k)) for k in part], np.int64)
+
+
+def cell_of(net: Network, n_cells: int, coarse: int = MAX_EDGES) -> DataFrame:
+    """Locations dealt to about ``n_cells`` connected parts of the network, whatever their ids: (loc_id, cell).
+
+    The network is coarsened until its links fit on the driver, the rest is dealt there, and clusters take their parts down again."""
+    n = net.locations.count()
+    target = max(1, -(-n // max(1, n_cells)))
+    links, sizes, went = coarsen(net, max(1, target // 4), coarse)
+    if links.count() > 4 * coarse or sizes.count() > 4 * coarse:
+        raise TooFar("the network falls into too many clusters; ask for fewer cells")
+    a, b = columns(links, "a", "b")
+    cells, size = columns(sizes, "cell", "size")
+    order = np.argsort(cells)
+    part = grow(a, b, cells[order], size[order], target)
+    out = net.edges.sparkSession.createDataFrame(pd.DataFrame({"loc_id": cells[order], "cell": part}), "loc_id long, cell long")
+    for into in reversed(went):
+        out = into.join(out.select(F.col("loc_id").alias("_t"), F.col("cell").alias("_part")), F.col("into") == F.col("_t")).select(F.col("cell").alias("loc_id"), F.col("_part").alias("cell"))
+    return cut(out)
+
+
+def parts_of(net: Network, starts: Callable[[DataFrame], DataFrame], bound: int, n_cells: int | None = None, cells: DataFrame | None = None, positions: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """cells(loc_id, cell) and members (cell, edge_id): the edges within ``bound`` of a cell's ``starts(cells)`` -> (cell, loc_id).
+
+    Their numbers, and those of the positions, are measured; cells are made smaller, up to three times, where one has more than a
+    task may hold."""
+    n_cells = n_cells or max(2, net.edges.count() // CELL_EDGES)
     inc = net.incidence().select(F.col("loc_id").alias("_l"), "edge_id")
-    members = near.join(inc, F.col("loc_id") == F.col("_l")).select("cell", "edge_id").distinct()
+    for _ in range(4):
+        dealt = cells if cells is not None else cell_of(net, n_cells)
+        near = _relax(net, starts(dealt).select(F.col("cell").alias("src"), "loc_id", F.lit(0).cast("long").alias("d")), bound)
+        members = cut(near.join(inc, F.col("loc_id") == F.col("_l")).select(F.col("src").alias("cell"), "edge_id").distinct())
+        counts = members.withColumn("_n", F.lit(0).cast("long")) if positions is None else members.join(positions.groupBy(F.col("edge_id").alias("_e")).agg(F.count(F.lit(1)).alias("_n")), F.col("edge_id") == F.col("_e"), "left")
+        edges, places = counts.groupBy("cell").agg(F.count(F.lit(1)).alias("e"), F.coalesce(F.sum("_n"), F.lit(0)).alias("p")).agg(F.max("e"), F.max("p")).first()
+        if (edges or 0) <= MAX_EDGES and (places or 0) <= MAX_POSITIONS:
+            return dealt, members
+        if cells is not None:
+            break
+        n_cells *= 2
+    raise TooFar(f"a part of the network within {bound} has {edges} edges and {places} positions; ask for a smaller radius")
+
+
+def by_cells(net: Network, positions: DataFrame, wanted: DataFrame, kernel: Rows, schema: str, names: list[str], bound: int, n_cells: int | None = None, cells: DataFrame | None = None) -> DataFrame:
+    """Each cell gets the edges within ``bound`` of those that it is asked, with their positions. An edge belongs to the cell it starts in."""
+    asked = net.edges.join(wanted.select(F.col("edge_id").alias("_a")), F.col("edge_id") == F.col("_a"), "left_semi")
+
+    def starts(dealt: DataFrame) -> DataFrame:
+        own = dealt.select(F.col("loc_id").alias("_l"), "cell")
+        return asked.join(own, F.col("p") == F.col("_l")).select("cell", F.explode(F.array("p", "q")).alias("loc_id"))
+
+    cells, members = parts_of(net, starts, bound, n_cells, cells, positions)
+    own = cells.select(F.col("loc_id").alias("_l"), F.col("cell").alias("_own"))
     ends = net.edges.join(own, F.col("p") == F.col("_l")).select(F.col("edge_id").alias("_e"), "p", "q", "w", "_own")
-    asked = wanted.select(F.col("edge_id").alias("_a"))
-    e = members.join(ends, F.col("edge_id") == F.col("_e")).join(asked, F.col("edge_id") == F.col("_a"), "left")
+    e = members.join(ends, F.col("edge_id") == F.col("_e")).join(wanted.select(F.col("edge_id").alias("_a")), F.col("edge_id") == F.col("_a"), "left")
     e = e.select("cell", "edge_id", "p", "q", F.col("w").alias("w"), ((F.col("cell") == F.col("_own")) & F.col("_a").isNotNull()).cast("long").alias("mine"))
     x = positions.select(F.col("edge_id").alias("_e"), "offset", "mult")
     x = members.join(x, F.col("edge_id") == F.col("_e")).select("cell", "edge_id", F.col("offset").alias("p"), F.col("mult").alias("q"), F.lit(-1).cast("long").alias("w"), F.lit(0).cast("long").alias("mine"))
@@ -114,18 +243,48 @@ def by_cells(net: Network, positions: DataFrame, wanted: DataFrame, kernel: Rows
     return e.unionByName(x).groupBy("cell").applyInPandas(run, schema)
 
 
-def _relax(net: Network, start: DataFrame, bound: int) -> DataFrame:
-    """start(src, loc_id, d) -> all (src, loc_id, d) within the bound; one join and one minimum a round."""
+# ---- distances -------------------------------------------------------------------------------------------------------
+
+
+def _relax(net: Network, start: DataFrame, bound: int, max_rounds: int = MAX_ROUNDS, buckets: int = 16) -> DataFrame:
+    """start(src, loc_id, d) -> all (src, loc_id, d) within the bound, settled in buckets of distance.
+
+    A settled bucket is written once and not touched again; only what it reaches is shuffled. New rows can collide with buckets
+    no further back than the longest edge, so they are checked against these alone. A bucket no wider than the shortest edge
+    is settled in one step, a wider one once nothing in it improves."""
     inc = net.incidence().select(F.col("loc_id").alias("_from"), "other", "w")
-    known = cut(start.groupBy("src", "loc_id").agg(F.min("d").alias("d")))
-    fresh = known
-    while not fresh.isEmpty():
-        tried = fresh.join(inc, F.col("loc_id") == F.col("_from")).filter(F.col("d") + F.col("w") <= bound)
-        tried = tried.groupBy("src", F.col("other").alias("loc_id")).agg(F.min(F.col("d") + F.col("w")).alias("d"))
-        merged = cut(known.withColumn("new", F.lit(False)).unionByName(tried.withColumn("new", F.lit(True))).groupBy("src", "loc_id").agg(F.min("d").alias("d"), F.min(F.when(~F.col("new"), F.col("d"))).alias("_old")))
-        known = merged.select("src", "loc_id", "d")
-        fresh = merged.filter(F.col("_old").isNull() | (F.col("d") < F.col("_old"))).select("src", "loc_id", "d")
-    return known
+    least, most = (int(x or 1) for x in net.edges.agg(F.min("w"), F.max("w")).first())
+    width = max(least, -(-bound // buckets))
+    key = ["src", "loc_id"]
+    lowest = lambda df: df.groupBy(*key).agg(F.min("d").alias("d"))
+    union = lambda frames: reduce(DataFrame.unionByName, frames)
+    done: list[tuple[int, DataFrame]] = []
+    pool, rounds = cut(lowest(start)), 0
+    while (low := pool.agg(F.min("d")).first()[0]) is not None:
+        high = low + width
+        recent = [df for top, df in done if top > low - most]
+        fresh = lowest(pool.filter(F.col("d") < high))
+        fresh = cut(fresh.join(union(recent).select(*key), key, "left_anti") if recent else fresh)
+        here, beyond = fresh, [pool.filter(F.col("d") >= high)]
+        while True:
+            if (rounds := rounds + 1) > max_rounds:
+                raise TooFar(f"distances up to {bound} take more than {max_rounds} rounds; lengths from {least} to {most}")
+            tried = fresh.join(inc, F.col("loc_id") == F.col("_from")).select("src", F.col("other").alias("loc_id"), (F.col("d") + F.col("w")).alias("d")).filter(F.col("d") <= bound)
+            tried = cut(lowest(tried))
+            beyond.append(tried.filter(F.col("d") >= high))
+            if width <= least:
+                break
+            better = tried.filter(F.col("d") < high)
+            better = better.join(union(recent).select(*key), key, "left_anti") if recent else better
+            better = better.join(here.select(*key, F.col("d").alias("_old")), key, "left").filter(F.col("_old").isNull() | (F.col("d") < F.col("_old"))).drop("_old")
+            fresh = cut(better)
+            if fresh.isEmpty():
+                break
+            here = cut(lowest(here.unionByName(fresh)))
+        done.append((high, here))
+        settled = union([here, *recent]).select(*key)
+        pool = cut(lowest(union(beyond)).join(settled, key, "left_anti"))
+    return union([df for _, df in done]) if done else pool
 
 
 def bounded(net: Network, t: int, sources: DataFrame | None = None, strategy: str = "auto") -> DataFrame:
@@ -152,13 +311,10 @@ def bounded(net: Network, t: int, sources: DataFrame | None = None, strategy: st
 def _bounded_by_cells(net: Network, t: int, wanted: DataFrame, n_cells: int | None = None) -> DataFrame:
     """Each cell searches from its own sources in its part of the network, whose margin is as wide as the bound."""
     ship(net.edges.sparkSession)
-    cells = cell_of(net, n_cells or max(2, net.edges.count() // 20_000))
-    near = cut(margin(net, cells, t))
-    inc = net.incidence().select(F.col("loc_id").alias("_l"), "edge_id")
-    members = near.join(inc, F.col("loc_id") == F.col("_l")).select("cell", F.col("edge_id").alias("_m")).distinct()
-    e = members.join(net.edges, F.col("_m") == F.col("edge_id")).select("cell", "edge_id", "p", "q", "w")
-    asked = wanted.select(F.col("loc_id").alias("_w"))
-    s = cells.join(asked, F.col("loc_id") == F.col("_w"), "left_semi").select("cell", F.lit(-1).cast("long").alias("edge_id"), F.col("loc_id").alias("p"), F.col("loc_id").alias("q"), F.lit(0).cast("long").alias("w"))
+    sources = wanted.select(F.col("loc_id").alias("_w"))
+    cells, members = parts_of(check_network(net), lambda dealt: dealt.join(sources, F.col("loc_id") == F.col("_w"), "left_semi"), t, n_cells)
+    e = members.select("cell", F.col("edge_id").alias("_m")).join(net.edges, F.col("_m") == F.col("edge_id")).select("cell", "edge_id", "p", "q", "w")
+    s = cells.join(sources, F.col("loc_id") == F.col("_w"), "left_semi").select("cell", F.lit(-1).cast("long").alias("edge_id"), F.col("loc_id").alias("p"), F.col("loc_id").alias("q"), F.lit(0).cast("long").alias("w"))
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         edge, src = pdf[pdf.edge_id >= 0], np.sort(pdf.p[pdf.edge_id < 0].to_numpy())
@@ -187,8 +343,3 @@ def event_to_event(pos: DataFrame, net: Network, to_location: DataFrame, t: int)
     straight = pos.select("edge_id", "offset").join(other, F.col("edge_id") == F.col("_f")).select("edge_id", "offset", F.col("edge_id").alias("edge_id2"), "offset2", "mult2", F.abs(F.col("offset") - F.col("offset2")).alias("d"))
     both = over.select("edge_id", "offset", "edge_id2", "offset2", "mult2", "d").unionByName(straight).filter(F.col("d") <= t)
     return both.groupBy("edge_id", "offset", "edge_id2", "offset2", "mult2").agg(F.min("d").alias("d"))
-
-
-def distances_from(low: Column, back: Column, p: Column, q: Column) -> Column:
-    """Smaller way over either end; nulls are out of reach."""
-    return F.least(low + p, back + q)

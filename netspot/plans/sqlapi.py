@@ -2,10 +2,6 @@
 
 from __future__ import annotations
 
-import math
-from statistics import NormalDist
-
-import pandas as pd
 from pyspark.sql import DataFrame, Row, SparkSession
 from pyspark.sql import functions as F
 
@@ -29,17 +25,9 @@ def register(spark: SparkSession, net: Network, pos: DataFrame, t: int, method:
 
 
 def register_functions(spark: SparkSession) -> None:
-    @F.pandas_udf("double")
-    def normal_cdf(z: pd.Series) -> pd.Series:
-        return z.map(lambda x: 0.5 * math.erfc(-x / math.sqrt(2)))
-
-    @F.pandas_udf("double")
-    def normal_quantile(p: pd.Series) -> pd.Series:
-        law = NormalDist()
-        return p.map(lambda x: law.inv_cdf(x) if 0 < x < 1 else math.copysign(math.inf, x - 0.5))
-
-    spark.udf.register("normal_cdf", normal_cdf)
-    spark.udf.register("normal_quantile", normal_quantile)
+    """normal_cdf and normal_quantile as functions of SQL text, which become plain expressions of the query that uses them."""
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION normal_cdf(z DOUBLE) RETURNS DOUBLE RETURN {stat.normal_cdf_sql('z')}")
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION normal_quantile(p DOUBLE) RETURNS DOUBLE RETURN {stat.normal_quantile_sql('p')}")
 
 
 def register_tables(spark: SparkSession, net: Network, pos: DataFrame) -> None:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from netspot.model import EDGES, Network
+from netspot.model import EDGES, Network, check_network
 
 NAMES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
@@ -25,7 +25,7 @@ def read_network(spark: SparkSession, path: str, fmt: str = "parquet", unit_scal
     reader = spark.read.schema(kind) if fmt in ("csv", "json") else spark.read
     rows = reader.option("header", True).format(fmt).load(path)
     w = F.col("w") if unit_scale == 1.0 else F.greatest(F.round(F.col("w") * unit_scale), F.lit(1)).cast("long")
-    return network_of(rows.select("edge_id", "p", "q", w.cast("long").alias("w")))
+    return check_network(network_of(rows.select("edge_id", "p", "q", w.cast("long").alias("w"))))
 
 
 def write_network(net: Network, path: str, fmt: str = "parquet") -> None:
