@@ -4,17 +4,31 @@ from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
+from pyspark.sql.classic.dataframe import DataFrame
+
+
+def ready_checkpoints(spark: SparkSession) -> None:
+    """Takes the shared folder that the cluster names in spark.checkpoint.dir. Only on one machine a temporary folder will do."""
+    sc = spark.sparkContext
+    if sc.getCheckpointDir() is None:
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if folder is None and not sc.master.startswith("local"):
+            raise RuntimeError("name a folder that all executors share in spark.checkpoint.dir")
+        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoints-"))
 
 
 def cut(df: DataFrame) -> DataFrame:
     """Writes the rows to the shared checkpoint folder and forgets how they came about."""
-    sc, conf = df.sparkSession.sparkContext, df.sparkSession.conf
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+    spark = df.sparkSession
+    ready_checkpoints(spark)
     out = df.checkpoint()
+    done = out._jdf.queryExecution()
+    if done.optimizedPlan().stats().sizeInBytes().bit_length() > 60:
+        # the guessed size of joins of joins grows in digits with every round of a loop, until planning takes all the time; start afresh
+        out = DataFrame(spark._jsparkSession.internalCreateDataFrame(done.toRdd(), out._jdf.schema(), False), spark)
     out._netspot_cut = True
     return out
 
