@@ -37,11 +37,10 @@ SELECT doc_id, n_lines, n_removed, removed, length(kept)::BIGINT AS n_chars_kept
 
 OP8 = rf"""
 WITH d AS (SELECT row_number() OVER () AS r, doc_id, source AS host, coalesce(text, '') AS t, {WORDS} AS ws FROM documents),
-l AS (SELECT r, host, t, unnest(string_split(t, chr(10))) AS x FROM d),
-f AS (SELECT r, host, t, x, len(regexp_extract_all(x, '[^\x20\x09-\x0D]+')) AS n, trim(regexp_replace(regexp_replace(lower(x), '[0-9]+', '0', 'g'), '[\x20\x09-\x0D]+', ' ', 'g')) AS line FROM l WHERE regexp_matches(x, '[^\x20\x09-\x0D]')),
-h AS (SELECT host, count(DISTINCT t) AS texts FROM d GROUP BY host),
-q AS (SELECT f.host, f.line FROM f JOIN h ON h.host IS NOT DISTINCT FROM f.host WHERE n < 30 GROUP BY f.host, f.line, texts HAVING count(DISTINCT t) > 10 AND count(DISTINCT t) * 10 > texts),
-b AS (SELECT r, sum(n)::BIGINT AS n FROM f JOIN q ON q.host IS NOT DISTINCT FROM f.host AND q.line = f.line WHERE n < 30 GROUP BY r),
+l AS (SELECT r, doc_id, host, unnest(string_split(t, chr(10))) AS x FROM d),
+f AS (SELECT r, doc_id, host, x, len(regexp_extract_all(x, '[^\x20\x09-\x0D]+')) AS n, trim(regexp_replace(regexp_replace(lower(x), '[0-9]+', '0', 'g'), '[\x20\x09-\x0D]+', ' ', 'g')) AS line FROM l WHERE regexp_matches(x, '[^\x20\x09-\x0D]')),
+q AS (SELECT host, line FROM f GROUP BY host, line HAVING count(DISTINCT coalesce(doc_id::VARCHAR, 'row ' || r)) > 10),
+b AS (SELECT r, sum(n)::BIGINT AS n FROM f JOIN q ON q.host IS NOT DISTINCT FROM f.host AND q.line = f.line GROUP BY r),
 u AS (SELECT r, count(*) - count(DISTINCT x) AS n FROM f GROUP BY r),
 g AS (SELECT r, unnest(range(1, len(ws) - 1)) AS i, ws FROM d WHERE len(ws) > 3),
 e AS (SELECT r, i, count(*) OVER (PARTITION BY r, ws[i], ws[i + 1], ws[i + 2]) AS n FROM g),

@@ -1,17 +1,20 @@
 """Quality rules with cross-document line frequency; DataFrame functions only.
 
 A document fails the base rules if it is short or if most of its words stand in repeated three-word windows.
-Across documents, each normalised line is hashed and the distinct texts of a host that have it are counted; a
-line above the host's limit is boilerplate and is removed. A document of which more than half the words go
-that way is depleted and rejected. Exact copies count as one text, and long lines are never boilerplate: a
-passage that repeats is a matter for deduplication, not evidence against the documents that hold it.
+Across documents, each normalised line is hashed and the distinct documents of a host that have it are counted; a
+line on more than ``LIMIT`` of them is boilerplate and is removed, whatever its length and however large the host.
+A document of which more than half the words go that way is depleted and rejected.
+
+``count="texts"`` counts documents of one text once, and ``long_line`` leaves lines from so many words alone: for a
+corpus that is deduplicated afterwards, where a text with many copies, or a passage, is to stay once.
 
 The counts are by row, so a host with a third of all rows only has more keys; the line table carries hashes,
 never texts, and is reduced per task before it is shuffled. A 64-bit hash suffices: a wrong removal needs a
 collision with one of the few lines above a limit.
 
-Null, empty and blank texts have no words and fail. A null host is a host of its own. Repeated rows count once
-per distinct text. ``judge`` keeps nothing but its own columns; ``apply_rules`` returns those of the input.
+Null, empty and blank texts have no words and fail. A null host is a host of its own. Repeated rows (one id) count
+once per line; a row without id is a document of its own. Very long texts are handled whole. Extra columns of any name
+are kept by ``apply_rules``; ``judge`` keeps nothing but its own columns. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -19,16 +22,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from netspot.llm.common import SPACES, WORD, cut, packed_rows, unpacked, words_of
+from netspot.llm.common import SPACES, WORD, cut, packed_rows, row_key, settled, unpacked, words_of
 
 MIN_WORDS = 50
 WINDOW_BITS = 20  # of a packed number: which window; the others are its hash
 LOW = (1 << WINDOW_BITS) - 1
 
-#: Production parameters of the line rule.
-LEAST_DOCS = 10  # a line in so few texts of a host is never above the limit
-SHARE = 10  # above the limit: in more than a tenth of the host's distinct texts
-LONG_LINE = 30  # words of a line from which it is a passage
+LIMIT = 10  # production parameter of the line rule: documents of a host that may have a line
 
 
 def repeated_words(words: Column) -> Column:
@@ -72,12 +72,15 @@ def has_word(line: Column) -> Column:
     return line.rlike(WORD)
 
 
-def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", long_line: int = LONG_LINE) -> DataFrame:
-    """Base measures of every document, the hash of its text and, of its short lines, hash and words (once each, with their number)."""
+def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", long_line: int | None = None) -> DataFrame:
+    """Base measures of every document, the hash of its text and, of its lines, hash and words."""
     text = F.coalesce(F.col(text_col), F.lit(""))
-    out = docs.select(F.monotonically_increasing_id().alias("_row"), F.col(id_col).alias("doc_id"), F.col(source_col).alias("host"), text.alias("_text"))
+    docs = settled(docs)
+    out = docs.select(row_key(docs).alias("_row"), F.col(id_col).alias("doc_id"), F.col(source_col).alias("host"), text.alias("_text"))
     out = out.withColumn("_words", words_of(F.col("_text"))).withColumn("_lines", F.filter(F.split("_text", "\n"), has_word))
-    short = F.filter(F.transform("_lines", lambda x: F.struct(F.xxhash64(normal_line(x)).alias("line"), F.size(words_of(x)).alias("words"))), lambda x: x["words"] < long_line)
+    lines = F.transform("_lines", lambda x: F.struct(F.xxhash64(normal_line(x)).alias("line"), F.size(words_of(x)).alias("words")))
+    if long_line is not None:
+        lines = F.filter(lines, lambda x: x["words"] < long_line)
     squeezed = F.regexp_replace("_text", SPACES, "")
     return out.select(
         "_row", "doc_id", "host",
@@ -87,33 +90,30 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sou
         (F.size("_lines") - F.size(F.array_distinct("_lines"))).cast("long").alias("n_dup_lines"),
         repeated_words(F.col("_words")).alias("n_repeat_words"),
         F.xxhash64("_text").alias("_text_hash"),
-        short.alias("_short"),
+        lines.alias("_hashed"),
     )
 
 
-def frequent_lines(measured: DataFrame, least_docs: int = LEAST_DOCS, share: int | None = SHARE) -> DataFrame:
-    """(host, line): lines that more of the host's distinct texts have than its limit allows; without a share, more than ``least_docs`` of any number."""
-    texts = measured.select("host", "_text_hash").distinct().groupBy(F.col("host").alias("_h")).agg(F.count(F.lit(1)).alias("_texts"))
-    lines = measured.select("host", "_text_hash", F.explode(F.array_distinct(F.transform("_short", lambda x: x["line"]))).alias("line")).distinct()
-    counted = lines.groupBy("host", "line").agg(F.count(F.lit(1)).alias("_docs")).filter(F.col("_docs") > least_docs)
-    if share is None:
-        return counted.select("host", "line")
-    return counted.join(texts, F.col("host").eqNullSafe(F.col("_h"))).filter(F.col("_docs") * share > F.col("_texts")).select("host", "line")
+def frequent_lines(measured: DataFrame, limit: int = LIMIT, count: str = "documents") -> DataFrame:
+    """(host, line): lines that more than ``limit`` distinct documents (or texts) of the host have."""
+    one = {"documents": F.struct("doc_id", F.when(F.col("doc_id").isNull(), F.col("_row"))), "texts": F.col("_text_hash")}[count]
+    lines = measured.select("host", one.alias("one"), F.explode(F.array_distinct(F.transform("_hashed", lambda x: x["line"]))).alias("line")).distinct()
+    return lines.groupBy("host", "line").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > limit).select("host", "line")
 
 
-def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", limit: int = LIMIT, count: str = "documents", long_line: int | None = None) -> DataFrame:
     """One row per document: doc_id, the base measures, base_failed, n_boilerplate_words and kept."""
-    return _verdicts(measure(docs, id_col, text_col, source_col))[0]
+    return _verdicts(measure(docs, id_col, text_col, source_col, long_line), limit, count)[0]
 
 
-def _verdicts(measured: DataFrame, share: int | None = SHARE) -> tuple[DataFrame, DataFrame]:
+def _verdicts(measured: DataFrame, limit: int = LIMIT, count: str = "documents") -> tuple[DataFrame, DataFrame]:
     measured = cut(measured)  # the measures are taken once; no texts in it
-    frequent = frequent_lines(measured, share=share)
-    rows = measured.select("_row", F.col("host").alias("_host"), F.explode("_short").alias("x")).select("_row", "_host", F.col("x.line").alias("_line"), F.col("x.words").alias("_w"))
+    frequent = frequent_lines(measured, limit, count)
+    rows = measured.select("_row", F.col("host").alias("_host"), F.explode("_hashed").alias("x")).select("_row", "_host", F.col("x.line").alias("_line"), F.col("x.words").alias("_w"))
     lost = rows.join(frequent, F.col("_host").eqNullSafe(F.col("host")) & (F.col("_line") == F.col("line"))).groupBy(F.col("_row").alias("_lost_row")).agg(F.sum("_w").alias("_lost"), F.collect_set("_line").alias("_gone"))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     out = (
-        measured.drop("_short", "host", "_text_hash")
+        measured.drop("_hashed", "host", "_text_hash")
         .join(lost, F.col("_row") == F.col("_lost_row"), "left")
         .withColumn("base_failed", failed)
         .withColumn("n_boilerplate_words", F.coalesce("_lost", F.lit(0)).cast("long"))
@@ -122,14 +122,16 @@ def _verdicts(measured: DataFrame, share: int | None = SHARE) -> tuple[DataFrame
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "n_boilerplate_words"), out.select("_row", "kept", "_gone")
 
 
-def apply_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", length_col: str | None = "n_chars", share: int | None = SHARE, long_line: int = LONG_LINE) -> DataFrame:
-    """The kept documents without their boilerplate lines, with the columns of ``docs``.
-
-    Rows are told apart by their place in the input, so that repeated ids are no matter; ``docs`` must be a table or
-    a checkpoint (what is read twice must come in the same order)."""
-    verdict = _verdicts(measure(docs, id_col, text_col, source_col, long_line), share)[1].filter("kept").select("_row", "_gone")
+def apply_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", length_col: str | None = "n_chars", limit: int = LIMIT, count: str = "documents", long_line: int | None = None) -> DataFrame:
+    """The kept documents without their boilerplate lines, with the columns of ``docs``. Rows are told apart by file and place,
+    so that repeated ids are no matter."""
+    docs = settled(docs)
+    verdict = _verdicts(measure(docs, id_col, text_col, source_col, long_line), limit, count)[1].filter("kept").select("_row", "_gone")
     out = packed_rows(docs).join(verdict, F.col("row") == F.col("_row"))
     text = F.col("doc")[text_col]
-    left = F.array_join(F.filter(F.split(text, "\n"), lambda x: ~(has_word(x) & (F.size(words_of(x)) < long_line) & F.array_contains("_gone", F.xxhash64(normal_line(x))))), "\n")
+    goes = lambda x: has_word(x) & F.array_contains("_gone", F.xxhash64(normal_line(x)))
+    if long_line is not None:
+        goes = lambda x: has_word(x) & (F.size(words_of(x)) < long_line) & F.array_contains("_gone", F.xxhash64(normal_line(x)))
+    left = F.array_join(F.filter(F.split(text, "\n"), lambda x: ~goes(x)), "\n")
     text = F.when(F.col("_gone").isNull(), text).otherwise(left)
     return unpacked(out, docs.columns, **{text_col: text} | ({length_col: F.length(text).cast("long")} if length_col in docs.columns else {}))
