@@ -33,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from netspot.llm.common import cut, packed_rows, texts_of, unpacked
+from netspot.llm.common import ROW, cut, packed_rows, row_key, settled, texts_of, unpacked
 
 BITS = 64
 SHINGLE = 4
@@ -52,7 +52,11 @@ def fingerprint(text: str, shingle: int = SHINGLE) -> int:
     ends = [e + i for i, e in enumerate(accumulate(map(len, words)))]
     starts = [0, *(e + 1 for e in ends[:-1])]
     digest = xxhash.xxh64_intdigest
-    hashes = np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts, ends[shingle - 1 :] or ends[-1:], strict=False)), np.uint64)
+    return majority(np.fromiter((digest(joined[a:b], SEED) for a, b in zip(starts, ends[shingle - 1 :] or ends[-1:], strict=False)), np.uint64))
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that more than half of the hashes have set."""
     ones = np.zeros(BITS, np.int64)
     for at in range(0, len(hashes), 1 << 16):
         part = hashes[at : at + (1 << 16)]
@@ -68,8 +72,9 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             fps = np.array([fingerprint(t) for t in texts_of(b, "text")], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column("row"), b.column("doc_id"), pa.array(fps)], ["row", "doc_id", "fp"])
 
-    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, "row long, doc_id long, fp long")
+    docs = settled(docs)
+    rows = docs.select(row_key(docs).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    return rows.mapInArrow(run, f"{ROW}, doc_id long, fp long")
 
 
 #: Fixed value: generator polynomial of the perfect Golay code of length 23.
@@ -365,8 +370,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with one row of each component: that of the smallest id, the first one if ids repeat.
-
-    ``docs`` must be a table or a checkpoint: rows are told apart by their place and it is read twice."""
+    """``docs`` with one row of each component: that of the smallest id, the first one if ids repeat."""
+    docs = settled(docs)
     kept = near_duplicates(docs, id_col, text_col).filter("row = keeper").select(F.col("row").alias("_row"))
     return unpacked(packed_rows(docs).join(kept, F.col("row") == F.col("_row"), "left_semi"), docs.columns)

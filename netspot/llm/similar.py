@@ -1,17 +1,21 @@
-"""Near-duplicates by the Jaccard similarity of word shingles, exact.
+"""Near-duplicates by the Jaccard similarity of word shingles, exact, on top of SimHash links.
 
 No number of SimHash bits stands for a similarity: pairs at 0.8 lie anywhere from no bit to more than twenty, so a
-threshold of bits loses some of them. Here the shared shingles themselves give the candidates. All shingles have one
-order, the same for every document. Of n shingles the first n - ceil(0.8 n) + 1 are a document's prefix; two documents
-with a similarity of at least 0.8 have a shingle in common that is in both prefixes, whatever the order is. So the
-order only decides what that costs: shingles that a part of the documents shows to be common come last, by how common.
-
-Documents with equal sets are one node from the start. Candidates are verified on the whole sets. First every node is
-compared with a few centres at its shared shingles, which joins a large group of copies without all its pairs; then
-all pairs at a shared shingle that are not in one component yet.
-
-Null and blank texts have no shingle and are alike. Texts shorter than a shingle are one shingle. ``docs`` must be a
-table or a checkpoint: rows are told apart by their place and it is read more than once.
+threshold of bits loses some of them. SimHash by anchors (:mod:`netspot.llm.simhash`) joins what is close in bits, each
+link verified on the whole sets. The rest comes from shared shingles. All shingles have one order, the same for every
+document. Of n shingles the first n - ceil(0.8 n) + 1 are a document's prefix; two documents with a similarity of at
+least 0.8 have a shingle in common that is in both prefixes, and the first such shingle stands early enough in both to
+leave room for the overlap they need. So the order only decides what that costs: shingles that a part of the documents
+shows to be common come last, by how common.
+
+Documents with equal sets are one node from the start. Then come rounds in which each node that shares shingles with
+another component is compared with one other node: of each of its shingles the node of the widest sharing, and of these
+the one met most often. That joins a large group of copies through its original, without its pairs. In the end all
+pairs of different components that may be similar are verified, so that none is lost.
+
+Null and blank texts have no shingle and are alike. Texts shorter than a shingle are one shingle. Very long texts have long
+prefixes. Repeated rows are one node. Ties go to the smallest id, then file and place. An empty table stays empty, and extra
+columns of any name are kept.
 """
 
 from __future__ import annotations
@@ -22,11 +26,13 @@ from itertools import accumulate
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from netspot.llm.common import cut, packed_rows, texts_of, unpacked
+from netspot.llm import simhash
+from netspot.llm.common import ROW, cut, packed_rows, row_key, settled, texts_of, unpacked
 from netspot.llm.simhash import components
+from netspot.shipping import ship
 
 #: Production parameters of the stage; the similarity is a fraction.
 SHINGLE = 5
@@ -35,25 +41,28 @@ SIMILARITY = (4, 5)
 ONE_IN = 8  # documents that show which shingles are common; bears on the order only, never on the result
 COMMON = 3
 MOST_COMMON = 500_000  # shingles with a place of their own in the order
-CENTRES = 8
+ROUNDS = 4
 CACHED = 2_000
-BROADCAST_IDS = 1_000_000  # of documents to be verified; beyond that they are joined
+BROADCAST_NODES = 500_000  # to be verified; beyond that they are joined
+CROWDED = 20_000  # nodes at one shingle from which they are dealt to a grid of tasks
+PLACE_BITS = 31  # of a packed number: the place in the prefix; above it the number of shingles
 
 
-def shingles(text: str, size: int = SHINGLE) -> np.ndarray:
-    """Hashes of the distinct shingles, sorted."""
+def hashes_of(text: str, size: int = SHINGLE) -> np.ndarray:
+    """Hashes of all shingles, in order, repeats included."""
     words = text.encode().lower().split()  # of bytes: only A-Z change, and only the six ASCII separators split
     if not words:
-        return np.zeros(0, np.int64)
+        return np.zeros(0, np.uint64)
     joined = b" ".join(words)
     ends = [e + i for i, e in enumerate(accumulate(map(len, words)))]
     starts = [0, *(e + 1 for e in ends[:-1])]
     digest = xxhash.xxh64_intdigest
-    return np.unique(np.fromiter((digest(joined[a:b]) for a, b in zip(starts, ends[size - 1 :] or ends[-1:], strict=False)), np.uint64).view(np.int64))
+    return np.fromiter((digest(joined[a:b], simhash.SEED) for a, b in zip(starts, ends[size - 1 :] or ends[-1:], strict=False)), np.uint64)
 
 
-def _rows(docs: DataFrame, text_col: str) -> DataFrame:
-    return docs.select(F.monotonically_increasing_id().alias("row"), F.col(text_col).alias("text"))
+def shingles(text: str, size: int = SHINGLE) -> np.ndarray:
+    """Hashes of the distinct shingles, sorted."""
+    return np.unique(hashes_of(text, size).view(np.int64))
 
 
 def common_shingles(docs: DataFrame, text_col: str, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -61,10 +70,10 @@ def common_shingles(docs: DataFrame, text_col: str, size: int) -> tuple[np.ndarr
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for t in texts_of(b, "text"):
-                yield pa.RecordBatch.from_arrays([pa.array(shingles(t, size))], ["h"])
+            sets = [shingles(t, size) for t in texts_of(b, "text")]
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.int64), *sets]))], ["h"])
 
-    part = _rows(docs, text_col).filter(F.pmod(F.xxhash64("row"), F.lit(ONE_IN)) == 0).select("text")
+    part = docs.select(row_key(docs).alias("row"), F.col(text_col).alias("text")).filter(F.pmod(F.xxhash64("row"), F.lit(ONE_IN)) == 0).select("text")
     counted = part.mapInArrow(run, "h long").groupBy("h").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= COMMON)
     found = counted.orderBy(F.col("n").desc(), "h").limit(MOST_COMMON).toPandas().sort_values("h")
     return found["h"].to_numpy(np.int64), found["n"].to_numpy(np.int64)
@@ -83,24 +92,47 @@ def prefix(hashes: np.ndarray, common: tuple[np.ndarray, np.ndarray], similarity
 
 
 def _marked(docs: DataFrame, id_col: str, text_col: str, size: int, similarity: tuple[int, int]) -> DataFrame:
-    """row, doc_id, key (of the set), n (shingles) and prefix."""
+    """row, doc_id, key (of the set), fp (SimHash), n (shingles) and prefix."""
     shared = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, text_col, size))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            sets = [shingles(t, size) for t in texts_of(b, "text")]
+            every = [hashes_of(t, size) for t in texts_of(b, "text")]
+            sets = [np.unique(h.view(np.int64)) for h in every]
             keys = [xxhash.xxh3_128_digest(s.tobytes()) for s in sets]
+            fps = np.array([simhash.majority(h) for h in every], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays(
-                [b.column("row"), b.column("doc_id"), pa.array(keys, pa.binary()), pa.array([len(s) for s in sets], pa.int64()), pa.array([prefix(s, shared.value, similarity) for s in sets], pa.list_(pa.int64()))],
-                ["row", "doc_id", "key", "n", "prefix"],
+                [b.column("row"), b.column("doc_id"), pa.array(keys, pa.binary()), pa.array(fps), pa.array([len(s) for s in sets], pa.int64()), pa.array([prefix(s, shared.value, similarity) for s in sets], pa.list_(pa.int64()))],
+                ["row", "doc_id", "key", "fp", "n", "prefix"],
             )
 
-    rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(run, "row long, doc_id long, key binary, n long, prefix array<long>")
+    rows = docs.select(row_key(docs).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+    return rows.mapInArrow(run, f"{ROW}, doc_id long, key binary, fp long, n long, prefix array<long>")
+
+
+def needed(x, y, similarity: tuple[int, int]):
+    """Shared shingles that sets of these sizes need: least whole number from s (x + y) / (1 + s); for columns and arrays."""
+    up, down = similarity
+    return F.floor((F.lit(up) * (x + y) + F.lit(up + down - 1)) / F.lit(up + down)) if isinstance(x, Column) else -(-up * (x + y) // (up + down))
+
+
+def _n(packed):
+    return F.shiftright(packed, PLACE_BITS) if isinstance(packed, Column) else packed >> PLACE_BITS
+
+
+def _place(packed):
+    return packed.bitwiseAND(F.lit((1 << PLACE_BITS) - 1)) if isinstance(packed, Column) else packed & ((1 << PLACE_BITS) - 1)
+
+
+def may_be_similar(x, y, similarity: tuple[int, int]):
+    """Whether sets that share this shingle, packed as size and place in the prefix, have room for the overlap they need, taking the
+    shingle as their first common one; it then holds for the sizes too."""
+    room = needed(_n(x), _n(y), similarity)
+    return (_n(x) - _place(x) >= room) & (_n(y) - _place(y) >= room)
 
 
 def _runs(batches: Iterator[pa.RecordBatch], columns: tuple[str, ...]) -> Iterator[tuple[list[np.ndarray], np.ndarray]]:
-    """Sorted rows as arrays of whole runs of one ``h``, with where each run begins, and the end."""
+    """Rows sorted by the first column as arrays of whole runs of it, with where each run begins, and the end."""
     rest: list[list[np.ndarray]] = []
     for b in batches:
         now = [b.column(c).to_numpy(zero_copy_only=False) for c in columns]
@@ -120,90 +152,121 @@ def _runs(batches: Iterator[pa.RecordBatch], columns: tuple[str, ...]) -> Iterat
         yield whole, np.concatenate([[0], np.flatnonzero(np.diff(whole[0])) + 1, [len(whole[0])]])
 
 
-def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(h, node, n) of shingles that more than one prefix holds."""
-    for (h, node, n), start in _runs(batches, ("h", "node", "n")):
-        size = np.diff(start)
-        kept = np.repeat(size > 1, size)
-        if kept.any():
-            yield pa.RecordBatch.from_arrays([pa.array(h[kept]), pa.array(node[kept]), pa.array(n[kept])], ["h", "node", "n"])
-
-
 def _across(similarity: tuple[int, int], budget: int = 1 << 22):
-    """Pairs of one shingle that are in different components and near enough in size."""
+    """Pairs at one shingle (or cell of its grid) that are in different components and may be similar."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for (_, node, n, root), start in _runs(batches, ("h", "node", "n", "root")):
+        for (_, left, node, packed, root), start in _runs(batches, ("cell", "left", "node", "packed", "root")):
             for a, b in zip(start[:-1], start[1:], strict=True):
-                mine, size, top = node[a:b], n[a:b], root[a:b]
-                if (top == top[0]).all():
-                    continue
-                step = max(1, budget // len(mine))
-                for at in range(0, len(mine), step):
-                    some = slice(at, at + step)
-                    x, y = np.nonzero((top[some, None] != top[None, :]) & (mine[some, None] < mine[None, :]) & _near(size[some, None], size[None, :], similarity))
+                one, side, what, top = node[a:b], left[a:b].astype(bool), packed[a:b], root[a:b]
+                rows, others = np.flatnonzero(side), slice(None)
+                step = max(1, budget // len(one))
+                for at in range(0, len(rows), step):
+                    some = rows[at : at + step]
+                    x, y = np.nonzero((top[some, None] != top[None, others]) & may_be_similar(what[some, None], what[None, others], similarity))
                     if len(x):
-                        yield pa.RecordBatch.from_arrays([pa.array(mine[x + at]), pa.array(mine[y])], ["a", "b"])
+                        p, q = one[some[x]], one[y]
+                        yield pa.RecordBatch.from_arrays([pa.array(np.minimum(p, q)), pa.array(np.maximum(p, q))], ["a", "b"])
 
     return run
 
 
-def _near(x, y, similarity: tuple[int, int]):
-    up, down = similarity
-    return (up * x <= down * y) & (up * y <= down * x)
-
-
-def _verified(docs: DataFrame, pairs: DataFrame, text_col: str, size: int, similarity: tuple[int, int]) -> DataFrame:
-    """The pairs (a, b) of rows whose sets are similar."""
-    named = cut(pairs.select(F.explode(F.array("a", "b")).alias("_row")).distinct())
-    named = F.broadcast(named) if named.count() <= BROADCAST_IDS else named
-    texts = cut(_rows(docs, text_col).join(named, F.col("row") == F.col("_row"), "left_semi"))
+def _verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, text_col: str, size: int, similarity: tuple[int, int]) -> DataFrame:
+    """The pairs (a, b) of nodes whose sets are similar; nodes(node, row) says where their texts are."""
+    named = pairs.select(F.col("a").alias("_k")).union(pairs.select(F.col("b").alias("_k"))).distinct()
+    asked = cut(nodes.select("node", "row").join(named, F.col("node") == F.col("_k"), "left_semi").select("node", F.col("row").alias("_row")))
+    asked = F.broadcast(asked) if asked.count() <= BROADCAST_NODES else asked
+    texts = docs.select(row_key(docs).alias("row"), F.col(text_col).alias("text")).join(asked, F.col("row") == F.col("_row"))
+    texts = cut(texts.select("node", F.encode(F.coalesce("text", F.lit("")), "utf-8").alias("text")))
     up, down = similarity
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[int, np.ndarray] = {}
 
-        def set_of(row: int, text: str) -> np.ndarray:
-            if row not in known:
+        def set_of(node: int, text: bytes) -> np.ndarray:
+            if node not in known:
                 if len(known) >= CACHED:
                     known.clear()
-                known[row] = shingles(text, size)
-            return known[row]
+                known[node] = shingles(text.decode(), size)
+            return known[node]
 
         for batch in batches:
             out = []
-            for a, b, x, y in zip(batch.column("a").to_pylist(), batch.column("b").to_pylist(), texts_of(batch, "text_a"), texts_of(batch, "text_b"), strict=True):
+            for a, b, x, y in zip(*(batch.column(c).to_pylist() for c in ("a", "b", "text_a", "text_b")), strict=True):
                 x, y = set_of(a, x), set_of(b, y)
                 both = len(np.intersect1d(x, y, assume_unique=True))
                 if down * both >= up * (len(x) + len(y) - both):
                     out.append((a, b))
             yield pa.RecordBatch.from_arrays([pa.array([p[0] for p in out], pa.int64()), pa.array([p[1] for p in out], pa.int64())], ["a", "b"])
 
-    one = pairs.join(texts.select(F.col("row").alias("_a"), F.col("text").alias("text_a")), F.col("a") == F.col("_a"))
-    both = one.join(texts.select(F.col("row").alias("_b"), F.col("text").alias("text_b")), F.col("b") == F.col("_b"))
+    one = pairs.join(texts.select(F.col("node").alias("_a"), F.col("text").alias("text_a")), F.col("a") == F.col("_a"))
+    both = one.join(texts.select(F.col("node").alias("_b"), F.col("text").alias("text_b")), F.col("b") == F.col("_b"))
     return cut(both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long"))
 
 
-def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: tuple[int, int] = SIMILARITY) -> DataFrame:
+def _without(pairs: DataFrame, seen: DataFrame | None) -> DataFrame:
+    if seen is None:
+        return pairs
+    seen = seen.select(F.col("a").alias("_a"), F.col("b").alias("_b"))
+    return pairs.join(seen, (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti")
+
+
+def _best_partner(open_: DataFrame, salt: int, similarity: tuple[int, int]) -> DataFrame:
+    """(a, b): for each node the one of another component that is met most often as the most widely sharing node of a shingle."""
+    first = F.struct((-F.col("share")).alias("s"), F.xxhash64("node", F.lit(salt)).alias("o"), "node", "packed", "root")
+    centre = cut(open_.groupBy("h").agg(F.min(first).alias("c")).select(F.col("h").alias("_h"), "c"))  # written: a shingle of very many is then split
+    met = open_.join(centre, F.col("h") == F.col("_h")).filter((F.col("root") != F.col("c.root")) & may_be_similar(F.col("packed"), F.col("c.packed"), similarity))
+    counted = met.groupBy("node", F.col("c.node").alias("to")).agg(F.count(F.lit(1)).alias("n"))
+    best = counted.groupBy("node").agg(F.max(F.struct("n", F.xxhash64("to").alias("o"), "to")).alias("m"))
+    return best.select(F.least("node", "m.to").alias("a"), F.greatest("node", "m.to").alias("b")).distinct()
+
+
+def _open_rows(placed: DataFrame) -> DataFrame:
+    """The rows of shingles that more than one component shares."""
+    mixed = placed.groupBy(F.col("h").alias("_h")).agg(F.min("root").alias("_low"), F.max("root").alias("_high"), F.count(F.lit(1)).alias("size")).filter("_low <> _high").select("_h", "size")
+    return placed.join(cut(mixed), F.col("h") == F.col("_h")).drop("_h")
+
+
+def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: tuple[int, int] = SIMILARITY, rounds: int = ROUNDS) -> DataFrame:
     """One row per document: row, doc_id, component_id (the smallest id reachable) and keeper (that document's row)."""
+    ship(docs.sparkSession)
+    docs = settled(docs)
     marked = cut(_marked(docs, id_col, text_col, size, similarity))
     rep = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row")
-    nodes = cut(marked.groupBy("key").agg(F.min(rep).alias("rep")).select("key", "rep", F.col("rep.row").alias("node")))
-    own = marked.join(nodes.select(F.col("node").alias("_node")), F.col("row") == F.col("_node"), "left_semi")
-    at = own.select(F.explode("prefix").alias("h"), F.col("row").alias("node"), "n")
-    shared = cut(at.repartition("h").sortWithinPartitions("h").mapInArrow(_shared, "h long, node long, n long"))
-
-    centre = shared.groupBy("h").agg(F.min(F.struct(F.xxhash64("node", F.pmod("h", F.lit(CENTRES))).alias("o"), "node", "n")).alias("c")).select(F.col("h").alias("_h"), "c")
-    stars = shared.join(centre, F.col("h") == F.col("_h")).filter((F.col("node") != F.col("c.node")) & _near(F.col("n"), F.col("c.n"), similarity))
-    tried = cut(stars.select(F.least("node", "c.node").alias("a"), F.greatest("node", "c.node").alias("b")).distinct())
-    links = _verified(docs, tried, text_col, size, similarity)
-    roots = cut(components(links))
-
-    placed = shared.join(roots.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("h", "node", "n", F.coalesce("root", "node").alias("root"))
-    rest = placed.repartition("h").sortWithinPartitions("h").mapInArrow(_across(similarity), "a long, b long").distinct()
-    seen = tried.select(F.col("a").alias("_a"), F.col("b").alias("_b"))
-    rest = cut(rest.join(seen, (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti"))
-    roots = components(links.unionByName(_verified(docs, rest, text_col, size, similarity)))
+    nodes = cut(marked.groupBy("key", "fp").agg(F.min(rep).alias("rep")).groupBy("key").agg(F.min("rep").alias("rep"), F.min_by("fp", "rep").alias("fp")))
+    nodes = cut(nodes.select(F.monotonically_increasing_id().alias("node"), "key", "fp", "rep", F.col("rep.row").alias("row")))
+    own = marked.select("row", "n", "prefix").join(nodes.select("node", F.col("row").alias("_row")), F.col("row") == F.col("_row"))
+    at = own.select(F.posexplode("prefix").alias("place", "h"), "node", "n").select("h", "node", F.shiftleft("n", PLACE_BITS).bitwiseOR(F.col("place").cast("long")).alias("packed"))
+    shared = cut(_repeated(at))
+    share = shared.groupBy("node").agg(F.count(F.lit(1)).alias("k"), F.max(_n(F.col("packed"))).alias("n")).select(F.col("node").alias("_n"), (F.col("k") / F.col("n")).alias("share"))
+    shared = cut(shared.join(share, F.col("node") == F.col("_n")).drop("_n"))
+
+    def rooted(links: DataFrame) -> tuple[DataFrame, DataFrame]:
+        roots = cut(components(links))
+        return roots, shared.join(roots.select(F.col("node").alias("_n"), "root"), F.col("node") == F.col("_n"), "left").select("h", "node", "packed", "share", F.coalesce("root", "node").alias("root"))
+
+    tried = cut(_by_fingerprint(nodes))
+    links = _verified(docs, nodes, tried, text_col, size, similarity)
+    roots, placed = rooted(links)
+    for k in range(rounds):
+        pairs = cut(_without(_best_partner(_open_rows(placed), k, similarity), tried))
+        if pairs.isEmpty():
+            break
+        links, tried = cut(links.unionByName(_verified(docs, nodes, pairs, text_col, size, similarity))), cut(tried.unionByName(pairs))
+        roots, placed = rooted(links)
+
+    # whatever is left: all pairs at a shingle, one that very many share dealt to a grid of cells in which every pair meets
+    rest = _open_rows(placed)
+    side = F.ceil(F.col("size") / CROWDED).cast("int")
+    mine = F.pmod(F.xxhash64("node"), side).cast("int")
+    others = F.sequence(F.lit(0), side - 1)
+    as_left = F.transform(others, lambda k: F.struct(F.xxhash64("h", mine, k).alias("cell"), F.lit(1).alias("left")))
+    as_right = F.transform(F.filter(others, lambda k: k != mine), lambda k: F.struct(F.xxhash64("h", k, mine).alias("cell"), F.lit(0).alias("left")))
+    dealt = rest.select(F.explode(F.concat(as_left, as_right)).alias("c"), "node", "packed", "root").select("c.cell", "c.left", "node", "packed", "root")
+    pairs = dealt.repartition("cell").sortWithinPartitions("cell").mapInArrow(_across(similarity), "a long, b long").distinct()
+    pairs = cut(_without(pairs, tried))
+    if not pairs.isEmpty():
+        roots = cut(components(links.unionByName(_verified(docs, nodes, pairs, text_col, size, similarity))))
 
     joined = nodes.join(roots.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("key", "rep", F.coalesce("root", "node").alias("root"))
     low = joined.groupBy(F.col("root").alias("_root")).agg(F.min("rep").alias("low"))
@@ -211,7 +274,44 @@ def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     return marked.select("row", "doc_id", "key").join(final, F.col("key") == F.col("_key")).select("row", "doc_id", "component_id", "keeper")
 
 
-def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def _repeated(at: DataFrame) -> DataFrame:
+    """The rows of shingles that more than one node has in its prefix. Rows of one shingle stand together; a row is kept by what stands
+    beside it, so a shingle of very many nodes needs no room."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.RecordBatch | None = None
+        before = None  # the shingle of the last row but one
+
+        def kept(batch: pa.RecordBatch, after) -> pa.RecordBatch:
+            h = batch.column("h").to_numpy()
+            same = h[1:] == h[:-1]
+            return batch.filter(pa.array(np.concatenate([[before is not None and h[0] == before], same]) | np.concatenate([same, [after is not None and h[-1] == after]])))
+
+        for b in batches:
+            if not b.num_rows:
+                continue
+            if held is not None:
+                yield kept(held, b.column("h")[0].as_py())
+                before = held.column("h")[-1].as_py()
+            held = b
+        if held is not None:
+            yield kept(held, None)
+
+    return at.repartition("h").sortWithinPartitions("h").mapInArrow(run, "h long, node long, packed long")
+
+
+def _by_fingerprint(nodes: DataFrame) -> DataFrame:
+    """(a, b): links between nodes of one fingerprint, or of fingerprints that SimHash's anchors join."""
+    first = cut(nodes.groupBy("fp").agg(F.min("node").alias("first")))
+    equal = nodes.join(first.withColumnRenamed("fp", "_fp"), F.col("fp") == F.col("_fp")).filter("node <> first").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    near = simhash.near_links(first.select("fp"), simhash.choose_plan(first.count()))
+    end = lambda c: first.select(F.col("fp").alias(f"_{c}"), F.col("first").alias(f"to_{c}"))
+    near = near.join(end("a"), F.col("a") == F.col("_a")).join(end("b"), F.col("b") == F.col("_b")).select(F.least("to_a", "to_b").alias("a"), F.greatest("to_a", "to_b").alias("b"))
+    return equal.unionByName(near).distinct()
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: tuple[int, int] = SIMILARITY) -> DataFrame:
     """``docs`` with one row of each group: that of the smallest id, the first one if ids repeat."""
-    kept = similar_groups(docs, id_col, text_col).filter("row = keeper").select(F.col("row").alias("_row"))
+    docs = settled(docs)
+    kept = similar_groups(docs, id_col, text_col, size, similarity).filter("row = keeper").select(F.col("row").alias("_row"))
     return unpacked(packed_rows(docs).join(kept, F.col("row") == F.col("_row"), "left_semi"), docs.columns)
