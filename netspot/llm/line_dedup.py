@@ -17,8 +17,9 @@ length l lies in the interval given by the rank k at its start, the rank k at 2^
 with k = floor(log2 l). Its first member is the first copy, the others are later copies. Documents without
 longer windows leave the table after each round; each round is written to the checkpoint folder.
 
-Null texts stay null and empty ones empty. Rows are told apart by their place in the input, so repeated rows
-are copies of the first of them. ``docs`` must be a table or a checkpoint, as it is read twice.
+Null texts stay null and empty ones empty, and an empty table stays empty. Rows are told apart by file and place, so
+repeated rows are copies of the first of them. Very long texts are more positions, spread by the sort like all others.
+Extra columns of any name are kept.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from netspot.llm.common import WORD, cut, packed_rows, unpacked, words_of
+from netspot.llm.common import WORD, cut, packed_rows, row_key, settled, unpacked, words_of
 
 MIN_WORDS = 50
 
@@ -40,7 +41,8 @@ def line_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
     lines = F.transform(F.split(F.coalesce(F.col(text_col), F.lit("")), "\n"), lambda x, i: F.struct(i.alias("line"), trimmed(x).alias("text")))
     full = F.filter(lines, lambda x: x["text"] != "")
     # the number is taken before the rows multiply
-    out = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), full.alias("full")).select("row", "id", F.posexplode("full").alias("at", "x"))
+    docs = settled(docs)
+    out = docs.select(row_key(docs).alias("row"), F.col(id_col).alias("id"), full.alias("full")).select("row", "id", F.posexplode("full").alias("at", "x"))
     text = F.col("x.text")
     return out.select("row", "id", F.col("x.line").alias("line"), "at", F.size(words_of(text)).alias("words"), F.xxhash64(text).alias("h1"), F.xxhash64(F.lit("second"), text).alias("h2"))
 
@@ -58,7 +60,7 @@ def repeated_lines(lines: DataFrame) -> DataFrame:
 
 
 FEW = 3  # further lines that are tried first
-PACK = 4096  # a window is kept as first * PACK + length: arrays of numbers are made distinct by hashing
+PACK = 1 << 24  # a window is kept as first * PACK + length: arrays of numbers are made distinct by hashing
 
 
 def packed(first: Column, length: Column) -> Column:
@@ -109,7 +111,7 @@ def intervals(docs: DataFrame) -> DataFrame:
         width = 1 << k
         mine = F.filter("windows", lambda x: (x % PACK >= width) & (x % PACK < 2 * width))
         here = docs.select("row", "id", "at", "line", "rank", F.explode(mine).alias("w"))
-        first, length = F.floor(F.col("w") / PACK).cast("int"), (F.col("w") % PACK).cast("int")
+        first, length = F.shiftright("w", 24).cast("int"), (F.col("w") % PACK).cast("int")
         here = here.select("row", "id", F.get("at", first).alias("at"), F.slice("line", first + 1, length).alias("lines"), F.lit(k).alias("k"), length.alias("length"), F.get("rank", first).alias("r1"), F.get("rank", first + length - width).alias("r2"))
         found = here if found is None else found.union(here)
         docs = docs.filter(F.col("deepest") >= 2 * width)
@@ -131,6 +133,8 @@ def intervals(docs: DataFrame) -> DataFrame:
 
 def later_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(row, n_windows, gone): for each row of ``docs`` with later copies, the numbers of the lines to delete."""
+    if not 0 < min_words < PACK:
+        raise ValueError(f"min_words lies between 1 and {PACK - 1}")
     found = cut(intervals(stretches(repeated_lines(cut(line_rows(docs, id_col, text_col))), min_words)))
     key = ["k", "length", "r1", "r2"]
     first = found.groupBy(*[F.col(c).alias(f"_{c}") for c in key]).agg(F.min(F.struct(F.col("id").isNull().alias("n"), "id", "row", "at")).alias("_first"), F.count(F.lit(1)).alias("_n")).filter("_n > 1")
@@ -145,7 +149,7 @@ def later_copies(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc
 def drop_lines(docs: DataFrame, gone: DataFrame, text_col: str = "text") -> DataFrame:
     """(doc, gone, kept): each row of ``docs`` as a struct, the numbers of its deleted lines (or null), and its text without them."""
     gone = gone.select(F.col("row").alias("_row"), "gone")
-    out = packed_rows(docs).join(gone, F.col("row") == F.col("_row"), "left")
+    out = packed_rows(settled(docs)).join(gone, F.col("row") == F.col("_row"), "left")
     text = F.col("doc")[text_col]
     lines = F.split(text, "\n")
     kept = F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), "gone")
@@ -155,6 +159,7 @@ def drop_lines(docs: DataFrame, gone: DataFrame, text_col: str = "text") -> Data
 
 def dedup_lines(docs: DataFrame, min_words: int = MIN_WORDS, id_col: str = "doc_id", text_col: str = "text", length_col: str | None = "n_chars") -> DataFrame:
     """``docs`` without later copies; documents that lose all their words go. Columns as in ``docs``."""
+    docs = settled(docs)
     out = drop_lines(docs, later_copies(docs, min_words, id_col, text_col), text_col).filter(F.col("gone").isNull() | F.col("kept").rlike(WORD))
     changed = {text_col: F.col("kept")} | ({length_col: F.length("kept").cast("long")} if length_col in docs.columns else {})
     return unpacked(out, docs.columns, **changed)

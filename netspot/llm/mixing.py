@@ -10,7 +10,8 @@ hash lies under a threshold once more. The threshold is found in two passes (sum
 exact order inside the one bucket it falls into), so a source with a third of all rows is never in one task.
 
 Nulls: a null text has size 0, a null source is a source of its own. An empty table gives an empty result.
-Repeated rows share id and hash, so they are taken alike. Extra columns are kept by :func:`sample_mix`.
+Repeated rows share id and hash, so they are taken alike. Very long texts are one document. Extra columns of any name are kept by
+:func:`sample_mix`.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from netspot.llm.common import count_words, cut, packed_rows, unpacked
+from netspot.llm.common import count_words, cut, packed_rows, row_key, settled, unpacked
 
 BUCKET_DIGITS = 3  # hexadecimal digits of the hash that name a bucket
 HASH_DIGITS = 15
@@ -56,11 +57,13 @@ def water_fill(sources: DataFrame, max_epochs: float = 3.0) -> DataFrame:
 def mix(docs: DataFrame, weights: DataFrame | None = None, max_epochs: float = 3.0, seed: int = 17, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
     """One row per document: row (its place in the input), doc_id, source, size, source_size, target, copies, taken.
 
-    ``weights(source, weight)`` sets the weights; without it the cycle 1, 2, 3 is dealt.
+    ``weights(source, weight)`` sets the weights (a source without one weighs nothing, repeated ones add up); without it the cycle
+    1, 2, 3 is dealt.
     Each source's taken words differ from its target by at most the size of a document at the threshold.
     """
+    docs = settled(docs)
     rows = docs.select(
-        F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), count_words(F.col(text_col)).alias("size"), F.length(text_col).alias("n")
+        row_key(docs).alias("row"), F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), count_words(F.col(text_col)).alias("size"), F.length(text_col).alias("n")
     ).withColumn("_hash", draw(seed, F.col("doc_id"), F.coalesce(F.col("n"), F.lit(-1)))).drop("n")
     rows = cut(rows.withColumn("_bucket", F.substring("_hash", 1, BUCKET_DIGITS)))  # the texts are read once
     buckets = rows.groupBy("source", "_bucket").agg(F.sum("size").alias("_words"))
@@ -68,8 +71,8 @@ def mix(docs: DataFrame, weights: DataFrame | None = None, max_epochs: float = 3
     if weights is None:
         weighed = cycle_weights(sizes)
     else:
-        w = weights.select(F.col("source").alias("_s"), F.col("weight").cast("double").alias("weight"))
-        weighed = sizes.join(w, F.col("source").eqNullSafe(F.col("_s"))).drop("_s")
+        w = weights.groupBy(F.col("source").alias("_s")).agg(F.sum(F.col("weight").cast("double")).alias("_w"))  # repeated sources: their sum
+        weighed = sizes.join(w, F.col("source").eqNullSafe(F.col("_s")), "left").select("source", "source_size", F.greatest(F.coalesce("_w", F.lit(0.0)), F.lit(0.0)).alias("weight"))
     plan = (
         water_fill(weighed, max_epochs)
         .withColumn("_epochs", F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0)))
@@ -105,6 +108,7 @@ def mix(docs: DataFrame, weights: DataFrame | None = None, max_epochs: float = 3
 
 def sample_mix(docs: DataFrame, **options) -> DataFrame:
     """The mixed corpus: each row of ``docs``, all columns kept, as often as the mix takes it."""
+    docs = settled(docs)
     plan = mix(docs, **options).filter(F.col("copies") > 0).select(F.col("row").alias("_row"), "copies")
     rows = packed_rows(docs)
     out = rows.join(plan, F.col("row") == F.col("_row")).select("doc", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))).alias("copy"))
