@@ -14,8 +14,9 @@ from netspot.shipping import ship
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that pass the rules, without lines that more than ten texts of their source have; from 50 words a line is for line_dedup."""
-    return quality.apply_rules(docs, share=None, long_line=line_dedup.MIN_WORDS)
+    """Documents that pass the rules, without lines that more than ten texts of their source have. Copies of a text count as one, and from
+    50 words a line is left alone: later stages keep one of each, while by documents a text with eleven copies would be lost."""
+    return quality.apply_rules(docs, count="texts", long_line=line_dedup.MIN_WORDS)
 
 
 def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
