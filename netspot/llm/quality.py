@@ -5,8 +5,9 @@ Across documents, each normalised line is hashed and the distinct documents of a
 line on more than ``LIMIT`` of them is boilerplate and is removed, whatever its length and however large the host.
 A document of which more than half the words go that way is depleted and rejected.
 
-``count="texts"`` counts documents of one text once, and ``long_line`` leaves lines from so many words alone: for a
-corpus that is deduplicated afterwards, where a text with many copies, or a passage, is to stay once.
+``count="documents"`` tells documents apart by id. ``count="texts"`` counts documents of one text once, and ``long_line``
+leaves lines from so many words alone: for a corpus that is deduplicated afterwards, where a text with many copies,
+or a passage, is to stay once.
 
 The counts are by row, so a host with a third of all rows only has more keys; the line table carries hashes,
 never texts, and is reduced per task before it is shuffled. A 64-bit hash suffices: a wrong removal needs a
@@ -94,19 +95,19 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sou
     )
 
 
-def frequent_lines(measured: DataFrame, limit: int = LIMIT, count: str = "documents") -> DataFrame:
+def frequent_lines(measured: DataFrame, limit: int = LIMIT, count: str = "texts") -> DataFrame:
     """(host, line): lines that more than ``limit`` distinct documents (or texts) of the host have."""
     one = {"documents": F.struct("doc_id", F.when(F.col("doc_id").isNull(), F.col("_row"))), "texts": F.col("_text_hash")}[count]
     lines = measured.select("host", one.alias("one"), F.explode(F.array_distinct(F.transform("_hashed", lambda x: x["line"]))).alias("line")).distinct()
     return lines.groupBy("host", "line").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > limit).select("host", "line")
 
 
-def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", limit: int = LIMIT, count: str = "documents", long_line: int | None = None) -> DataFrame:
+def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", limit: int = LIMIT, count: str = "texts", long_line: int | None = None) -> DataFrame:
     """One row per document: doc_id, the base measures, base_failed, n_boilerplate_words and kept."""
     return _verdicts(measure(docs, id_col, text_col, source_col, long_line), limit, count)[0]
 
 
-def _verdicts(measured: DataFrame, limit: int = LIMIT, count: str = "documents") -> tuple[DataFrame, DataFrame]:
+def _verdicts(measured: DataFrame, limit: int = LIMIT, count: str = "texts") -> tuple[DataFrame, DataFrame]:
     measured = cut(measured)  # the measures are taken once; no texts in it
     frequent = frequent_lines(measured, limit, count)
     rows = measured.select("_row", F.col("host").alias("_host"), F.explode("_hashed").alias("x")).select("_row", "_host", F.col("x.line").alias("_line"), F.col("x.words").alias("_w"))
@@ -122,7 +123,7 @@ def _verdicts(measured: DataFrame, limit: int = LIMIT, count: str = "documents")
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "n_boilerplate_words"), out.select("_row", "kept", "_gone")
 
 
-def apply_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", length_col: str | None = "n_chars", limit: int = LIMIT, count: str = "documents", long_line: int | None = None) -> DataFrame:
+def apply_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", length_col: str | None = "n_chars", limit: int = LIMIT, count: str = "texts", long_line: int | None = None) -> DataFrame:
     """The kept documents without their boilerplate lines, with the columns of ``docs``. Rows are told apart by file and place,
     so that repeated ids are no matter."""
     docs = settled(docs)

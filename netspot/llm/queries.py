@@ -53,7 +53,7 @@ def op7_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality.judge(table(spark, sf_dir, "documents"))
+    return quality.judge(table(spark, sf_dir, "documents"), count="documents")
 
 
 def op9_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -478,8 +478,8 @@ def test_boilerplate(spark, tmp_path):
 
 
 PAGE = """<!DOCTYPE html><html><head><title>T</title><style>p{{}}</style><script>var t="</p>";</script></head><body><header><a href=/>Home</a></header><nav><ul><li><a>One<li><a>Two</ul></nav>
-<div class="cookie-notice">We use cookies</div><!-- <p>no</p> --><div class="promo-x box">Same {host} box on every page</div><article><h1>{title}</h1><p><b>First &amp; bold<br>line<p>Second   &eacute;&#233; {body}</p>
-<div class="ad">Buy</div><div class="weird">Follow {host} here</div><form><p>Name <input></form><ul><li>x<li>y</ul></article><section id="comments"><article class="comment"><p>{long}</p></article></section><aside>Side</aside><footer>&copy; all</footer></body>"""
+<div class="cookie-notice">We use cookies</div><!-- <p>no</p> --><div class="promo-x box">Same {host} box on every page</div><article><h1>{title}</h1><p><b>First &amp; {title}<br>line<p>Second   &eacute;&#233; {body}</p>
+<div class="ad">Buy</div><div class="weird">Follow {host} here</div><form><p>Name <input></form><ul><li>x {body}<li>y</ul></article><section id="comments"><article class="comment"><p>{long}</p></article></section><aside>Side</aside><footer>&copy; all</footer></body>"""
 
 
 def page_rows():
@@ -495,7 +495,7 @@ def test_main_text(spark, tmp_path):
     pages = spark.read.parquet(path)
     out = {r["page_id"]: r for r in html_text.extract(pages).collect()}
     for i in range(40):
-        assert out[i]["text"] == f"Title {i}\nFirst & bold line\nSecond éé body {i}\nx\ny", i
+        assert out[i]["text"] == f"Title {i}\nFirst & Title {i} line\nSecond éé body {i}\nx body {i}", i  # the item y is on every page, like the box
     assert [out[k]["text"] for k in range(90, 97)] == ["", "", "plain text <b>", "only this", "cut off &am", "A\n1\n2", "one"]
     assert all(r["n_chars"] == len(r["text"]) for r in out.values())
     wrappers = html_text.induce(pages).collect()
@@ -504,11 +504,11 @@ def test_main_text(spark, tmp_path):
 
 
 def test_tree_matching():
-    a = ["x", [["p", []], ["q", [["r", []], ["s", []]]], ["p", []]]]
-    b = ["x", [["q", [["s", []]]], ["p", []], ["z", []]]]
-    assert sorted(html_text.tree_match(a, b)) == [(0, 0), (2, 1), (4, 2), (5, 3)]
-    assert html_text.tree_match(a, ["y", []]) == []
-    assert len(html_text.tree_match(a, a)) == html_text.tree_size(a) == 6
+    a = [(0, "x"), (1, "p"), (1, "q"), (2, "r"), (2, "s"), (1, "p")]
+    b = [(0, "x"), (1, "q"), (2, "s"), (1, "p"), (1, "z")]
+    assert html_text.tree_match(a, b) == [(0, 0), (2, 1), (4, 2), (5, 3)]
+    assert html_text.tree_match(a, [(0, "y")]) == []
+    assert len(html_text.tree_match(a, a)) == len(a) and html_text.read(html_text.written(a)) == a
 
 
 # 10 token counts
