@@ -7,7 +7,9 @@ form a linked list, a heap holds the ranks of neighbouring pairs, the lowest ran
 merged and stale entries are skipped; n bytes cost n log n. Results of pre-tokens are remembered in each worker
 up to a bound. What is broadcast is the vocabulary, whose size does not depend on the data.
 
-Nulls and empty texts have no tokens. Special tokens are never produced.
+Nulls and empty texts have no tokens. Special tokens are never produced. Very long texts and pre-tokens are encoded whole; equal
+ranks do not occur, and of equal pairs the leftmost is merged first. Repeated rows are encoded each, an empty table gives an empty
+result. ``encode_rows`` keeps all columns: one of an added name gets "_" before it.
 """
 
 from __future__ import annotations
@@ -187,8 +189,16 @@ def digest_tokens(encoded: DataFrame, vocabulary: Broadcast) -> DataFrame:
 def encode_rows(docs: DataFrame, vocabulary: Broadcast, text_col: str = "text") -> DataFrame:
     """All columns of ``docs``, then token_ids (array), n_tokens and round_trip (decoding gives the text's bytes back).
 
-    Columns of these names are replaced. Null texts give an empty array."""
-    kept = docs.drop("token_ids", "n_tokens", "round_trip")
+    A column that has one of these names is kept under another, with "_" before it. Null texts give an empty array."""
+    added = ("token_ids", "n_tokens", "round_trip")
+    names = list(docs.columns)
+    for i, c in enumerate(names):
+        if c in added:
+            while c in added or c in names:
+                c = "_" + c
+            names[i] = c
+    kept = docs.toDF(*names)
+    text_col = names[docs.columns.index(text_col)]
     schema = StructType([*kept.schema.fields, StructField("token_ids", ArrayType(IntegerType())), StructField("n_tokens", LongType()), StructField("round_trip", BooleanType())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -6,9 +6,13 @@ detection that lies inside another one is dropped if the other's rule has a high
 longer match, or comes first: "gnu lesser general public license version 3" is not also a general public
 license. What is left gives the labels; the base phrases' labels always stay.
 
-Everything happens within a row: no shuffle, no explode, no join, whatever the source.
+Everything happens within a row: no shuffle, no explode, no join, whatever the source. Work in a row grows with its length and
+its matches: places are running sums over blocks, containment is one pass over the sorted matches with those still open, and no
+pattern looks ahead past its own next beginning.
 
-Null, empty and word-less texts have no words, labels or detections and the score 0.
+Null, empty and word-less texts have no words, labels or detections and the score 0. Very long texts are scanned whole. Of equal
+intervals the first rule in the list stays. Repeated rows are scanned each; an empty table gives an empty result; extra columns
+of any name are not looked at.
 """
 
 from __future__ import annotations
@@ -61,7 +65,7 @@ def signatures() -> list[Signature]:
     rules += _named(90, 1.0, """
         mit | granted | permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files
         isc | granted | permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted
-        bsd-3-clause | endorse | neither the name of .{1,80}? nor the names of its contributors may be used to endorse or promote products
+        bsd-3-clause | endorse | neither the name of(?:(?! nor the names of | neither the name of ).)++ nor the names of its contributors may be used to endorse or promote products
         bsd-2-clause | redistributions | redistributions of source code must retain the above copyright notice this list of conditions and the following disclaimer
         apache-2 | compliance | licensed under the apache license version 2 0 the license you may not use this file except in compliance with the license
         gpl-3 | redistribute | you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3
@@ -73,7 +77,7 @@ def signatures() -> list[Signature]:
         unlicense | unencumbered | this is free and unencumbered software released into the public domain
         zlib | altered | altered source versions must be plainly marked as such and must not be misrepresented as being the original software
         boost-1 | boost | distributed under the boost software license version 1 0
-        cc0-1 | waived | (?:to the extent possible under law )?.{0,80}?has waived all copyright and related or neighboring rights
+        cc0-1 | waived | (?:to the extent possible under law(?:(?! has waived | to the extent possible under law ).)*+ )?has waived all copyright and related or neighboring rights
         json | evil | the software shall be used for good not evil
         beerware | beer | you can buy me a beer in return
     """)
@@ -247,15 +251,66 @@ def _rule_table() -> Column:
     return F.array(*[F.struct(F.lit(i).alias("rule"), F.lit(r.keyword).alias("keyword"), F.lit(r.priority).alias("priority"), F.lit(r.score).alias("score"), F.lit(r.label).alias("label"), F.lit(f"(?<= ){r.pattern}(?= )").alias("pattern")) for i, r in enumerate(RULES)])
 
 
+BLOCK = 128  # matches in a row whose places are summed up together
+DETECTION = "struct<priority:int,length:int,order:int,start:int,end:int,label:string,score:double>"
+
+
+def _bound(x: Column, then) -> Column:
+    """``then(x)`` with x computed once."""
+    return F.element_at(F.transform(F.array(x), then), 1)
+
+
+def _running(numbers: Column) -> Column:
+    """0 and the running sums; for short arrays, as each step copies what is there."""
+    return F.aggregate(numbers, F.array(F.lit(0)), lambda acc, x: F.concat(acc, F.array(F.element_at(acc, -1) + x)))
+
+
+def _blocks(x: Column) -> Column:
+    return F.transform(F.sequence(F.lit(0), F.greatest(F.floor((F.size(x) - 1) / BLOCK).cast("int"), F.lit(0))), lambda k: F.slice(x, k * BLOCK + 1, BLOCK))
+
+
+def _running_ends(numbers: Column) -> Column:
+    """Running sums of a long array: sums of blocks first, then within each block."""
+
+    def within(blocks: Column) -> Column:
+        before = _running(F.transform(blocks, lambda b: F.aggregate(b, F.lit(0), lambda a, x: a + x)))
+        joined = F.zip_with(blocks, F.slice(before, 1, F.size(blocks)), lambda b, s: F.transform(F.slice(_running(b), 2, F.size(b)), lambda v: v + s))
+        return F.flatten(joined)
+
+    return _bound(_blocks(numbers), within)
+
+
 def _intervals(line: Column, rule: Column) -> Column:
     """All matches of a rule as detections with first and last place in the line."""
-    def placed(found: Column, between: Column) -> Column:
-        until = lambda k: F.aggregate(F.slice(between, 1, k + 1), F.lit(0), lambda a, x: a + F.length(x)) + F.aggregate(F.slice(found, 1, k), F.lit(0), lambda a, x: a + F.length(x))
-        one = lambda m, k: F.struct(rule["priority"].alias("priority"), F.length(m).alias("length"), (-rule["rule"]).alias("order"), until(k).alias("start"), (until(k) + F.length(m)).alias("end"), rule["label"].alias("label"), rule["score"].alias("score"))
-        return F.transform(found, one)
+
+    def placed(found: Column) -> Column:
+        steps = F.zip_with(F.slice(F.split(line, rule["pattern"], -1), 1, F.size(found)), found, lambda b, m: F.length(b) + F.length(m))
+        one = lambda m, end: F.struct(rule["priority"].alias("priority"), F.length(m).alias("length"), (-rule["rule"]).alias("order"), (end - F.length(m)).alias("start"), end.alias("end"), rule["label"].alias("label"), rule["score"].alias("score"))
+        return F.zip_with(found, _running_ends(steps), one)
 
     found = F.regexp_extract_all(line, rule["pattern"], F.lit(0))
-    return F.flatten(F.transform(F.array(found), lambda m: F.when(F.size(m) > 0, placed(m, F.split(line, rule["pattern"], -1))).otherwise(F.array().cast("array<struct<priority:int,length:int,order:int,start:int,end:int,label:string,score:double>>"))))
+    return _bound(found, lambda m: F.when(F.size(m) > 0, placed(m)).otherwise(F.array().cast(f"array<{DETECTION}>")))
+
+
+def _not_contained(every: Column) -> Column:
+    """The detections that no better one contains. Sorted by start, the longer and better first, whatever contains one comes before
+    it and is still open where it starts; so only the open ones are kept in hand, block by block."""
+    rank = lambda d: F.struct(d["priority"].alias("p"), d["length"].alias("l"), d["order"].alias("o"))
+    key = lambda d: F.struct(d["start"].alias("a"), (-d["end"]).alias("b"), (-d["priority"]).alias("c"), (-d["order"]).alias("d"), d.alias("it"))
+    ordered = F.transform(F.array_sort(F.transform(every, key)), lambda k: k["it"])
+    none = F.array().cast(f"array<{DETECTION}>")
+
+    def step(acc: Column, d: Column) -> Column:
+        open_ = F.filter(acc["open"], lambda e: e["end"] > d["start"])
+        lost = F.exists(open_, lambda e: (e["end"] >= d["end"]) & (rank(e) > rank(d)))
+        return F.struct(F.concat(open_, F.array(d)).alias("open"), F.when(lost, acc["kept"]).otherwise(F.concat(acc["kept"], F.array(d))).alias("kept"))
+
+    def block(acc: Column, some: Column) -> Column:
+        done = F.aggregate(some, F.struct(acc["open"].alias("open"), none.alias("kept")), step)
+        return _bound(done, lambda x: F.struct(x["open"].alias("open"), F.concat(acc["kept"], F.array(x["kept"])).alias("kept")))
+
+    empty = F.struct(none.alias("open"), F.array().cast(f"array<array<{DETECTION}>>").alias("kept"))
+    return _bound(ordered, lambda x: F.flatten(F.aggregate(_blocks(x), empty, block, lambda acc: acc["kept"])))
 
 
 def detect(line: Column, words: Column) -> Column:
@@ -263,9 +318,7 @@ def detect(line: Column, words: Column) -> Column:
     keywords = F.array(*[F.lit(k) for k in sorted({r.keyword for r in RULES})])
     hits = F.array_intersect(keywords, words)
     every = F.flatten(F.transform(F.array(hits), lambda h: F.flatten(F.transform(F.filter(_rule_table(), lambda r: F.array_contains(h, r["keyword"])), lambda r: _intervals(line, r)))))
-    rank = lambda d: F.struct(d["priority"].alias("p"), d["length"].alias("l"), d["order"].alias("o"))
-    inside = lambda d, e: (e["start"] <= d["start"]) & (d["end"] <= e["end"]) & (rank(e) > rank(d))
-    return F.flatten(F.transform(F.array(every), lambda all_: F.filter(all_, lambda d: ~F.exists(all_, lambda e: inside(d, e)))))
+    return _bound(every, lambda x: F.when(F.size(x) < 2, x).otherwise(_not_contained(x)))
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

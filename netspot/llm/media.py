@@ -5,7 +5,9 @@ and for each row the cheapest of the filters none, left and above. The decoder t
 undoes all five standard filters with numpy: whole rows for none, left and above, and whole
 anti-diagonals for the two that depend on three neighbours.
 
-Nulls: a null payload counts as empty and is stored as padding. Texts of any length are whole images.
+Nulls: a null payload counts as empty and is stored as padding. Texts of any length are whole images. Of filters of one cost the
+first is written. Equal texts give equal files and features, so repeated rows do; an empty table gives an empty result, and extra
+columns of any name are not looked at.
 """
 
 from __future__ import annotations

@@ -6,7 +6,12 @@ leftmost and do not overlap. Rules may carry a check: a checksum inside the secr
 mod 97) or structure. Runs of hexadecimal digits have no keyword; every eighth byte is looked at and the
 pattern runs only if four in a row of these are such digits, which no run of 32 can avoid.
 
-Nulls and empty texts have no spans. Texts are scanned whole; places are code points, ends exclusive.
+A run that a check rejects may only have swallowed the word behind it, so shorter beginnings are tried, longest first, wherever
+what follows could not be part of the run.
+
+Nulls and empty texts have no spans. Very long texts are scanned whole; places are code points, ends exclusive. Spans of one start
+are listed in the order of the kinds. Repeated rows are scanned each, an empty table gives an empty result, and extra columns of
+any name are not looked at.
 """
 
 from __future__ import annotations
@@ -68,11 +73,24 @@ class Rule:
     kind: str
     keywords: tuple[str, ...]  # in lower case; the pattern is tried where one of them starts
     pattern: re.Pattern
-    check: Callable[[re.Match], bool] | None = None
+    check: Callable[[re.Match], int | bool] | None = None  # the end of the span that passes, or whether the whole does
+
+
+def _whole(check: Callable[[str], bool]) -> Callable[[re.Match], int]:
+    return lambda m: m.end() if check(m[0]) else 0
+
+
+def _longest(check: Callable[[str], bool], least: int) -> Callable[[re.Match], int]:
+    """End of the longest beginning of group 1 that passes and ends where no letter or digit follows; 0 for none."""
 
+    def end_of(m: re.Match) -> int:
+        run = m[1]
+        for n in range(len(run), least - 1, -1):
+            if run[n - 1].isalnum() and (n == len(run) or not run[n].isalnum()) and check(run[:n]):
+                return m.start(1) + n
+        return 0
 
-def _whole(check: Callable[[str], bool]) -> Callable[[re.Match], bool]:
-    return lambda m: check(m[0])
+    return end_of
 
 
 #: The three base kinds, then the method's own, in the order in which spans at one place are listed.
@@ -91,9 +109,9 @@ RULES = (
     Rule("payment", ("sk_live_", "rk_live_"), re.compile(r"[sr]k_live_[A-Za-z0-9]{16,}")),
     Rule("webtoken", ("eyj",), re.compile(r"eyJ[A-Za-z0-9_-]+\.eyJ[A-Za-z0-9_-]+\.[A-Za-z0-9_-]+"), _whole(jwt_ok)),
     Rule("privatekey", ("-----begin",), re.compile(r"-----BEGIN (?:[A-Z]+ )?PRIVATE KEY(?: BLOCK)?-----")),
-    Rule("card", ("card",), re.compile(r"card(?: number| no\.?)?[:= ]{1,3}(\d(?:[ -]?\d){12,18})(?!\d)", re.IGNORECASE | re.ASCII), lambda m: luhn_ok(m[1])),
-    Rule("account", ("iban",), re.compile(r"IBAN[:= ]{0,3}([A-Z]{2}\d{2}(?: ?[A-Z0-9]){11,30})(?![A-Za-z0-9])", re.ASCII), lambda m: mod97_ok(m[1])),
-    Rule("url", ("://",), re.compile(r"://[A-Za-z0-9._-]{1,64}:[^\s:@/]{3,64}@[A-Za-z0-9.-]+")),
+    Rule("card", ("card",), re.compile(r"card(?: number| no\.?)?[:= ]{1,3}(\d(?:[ -]?\d){12,18})(?!\d)", re.IGNORECASE | re.ASCII), _longest(luhn_ok, 13)),
+    Rule("account", ("iban",), re.compile(r"IBAN[:= ]{0,3}([A-Z]{2}\d{2}(?: ?[A-Z0-9]){11,30})(?![A-Za-z0-9])", re.ASCII), _longest(mod97_ok, 15)),
+    Rule("url", ("://",), re.compile(r"://[A-Za-z0-9._-]+:[^\s:@/]{3,}@[A-Za-z0-9.-]+")),
 )
 ORDER = {k: i for i, k in enumerate((*BASE, *(r.kind for r in RULES if r.kind not in BASE)))}
 IS_HEX = np.zeros(256, bool)
@@ -131,8 +149,10 @@ def scan(text: str) -> list[tuple[int, int, str]]:
         for at in sorted(starts):
             if at >= free and (m := rule.pattern.match(text, at)):
                 free = m.end()  # also a match that fails its check uses up its place
-                if rule.check is None or rule.check(m):
-                    found.append((at, m.end(), rule.kind))
+                passed = True if rule.check is None else rule.check(m)
+                if passed:
+                    free = m.end() if passed is True else passed
+                    found.append((at, free, rule.kind))
     seen = IS_HEX[np.frombuffer(raw, np.uint8)[::8]]
     if len(seen) > 3 and (seen[:-3] & seen[1:-2] & seen[2:-1] & seen[3:]).any():
         found += [(m.start(), m.end(), "hex") for m in HEX_LONG.finditer(text)]

@@ -17,7 +17,9 @@ a grid of cells, so no task holds it whole. Components follow by alternating sta
 written to the checkpoint folder.
 
 A null or empty text, or one of separators only, has fingerprint zero and is linked like any other. A null id
-never becomes a component's id unless all its ids are null. Repeated rows get equal results.
+never becomes a component's id unless all its ids are null. Repeated rows get equal results. Very long texts are
+hashed whole, an empty table gives an empty result, and extra columns of any name are not looked at or, by
+``keep_one``, kept.
 """
 
 from __future__ import annotations
@@ -39,8 +41,8 @@ BITS = 64
 SHINGLE = 4
 THRESHOLD = 4
 SEED = 42
-CROWDED = 20_000  # fingerprints at home at one anchor from which it is cut into cells
 ALL = (1 << BITS) - 1
+CROWDED = 20_000  # fingerprints at home at one anchor from which it is cut into cells
 
 
 def fingerprint(text: str, shingle: int = SHINGLE) -> int:
@@ -184,6 +186,9 @@ PLANS = (
     _plan("pairs of fifths", (13, 13, 13, 13, 12), 2, (("hamming15",),)),
     _plan("pairs of thirds", (22, 21, 21), 2, (("golay23", "hamming15"),)),
     _plan("threes of sixths", (11, 11, 11, 11, 10, 10), 3, (("hamming15", "hamming15"),)),
+    # enough blocks that some hold no difference: every word of theirs is an anchor, of radius 0; up to 1e10 and 1e11 fingerprints
+    _plan("threes of sevenths", (10, 9, 9, 9, 9, 9, 9), 3, ((),)),
+    _plan("fours of eighths", (8,) * 8, 4, ((),)),
 )
 
 
@@ -364,7 +369,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     plan = plan or choose_plan(nodes.count())
     roots = components(near_links(nodes, plan))
     joined = nodes.join(roots, F.col("fp") == F.col("node"), "left").select("fp", "rep", F.coalesce("root", "fp").alias("root"))
-    low = joined.groupBy(F.col("root").alias("_root")).agg(F.min("rep").alias("low"))
+    low = cut(joined.groupBy(F.col("root").alias("_root")).agg(F.min("rep").alias("low")))  # written: a root of very many is then split in the join
     final = joined.join(low, F.col("root") == F.col("_root")).select(F.col("fp").alias("_fp"), F.col("low.doc_id").alias("component_id"), F.col("low.row").alias("keeper"))
     return marked.join(final, F.col("fp") == F.col("_fp")).select("row", "doc_id", "fp", "component_id", "keeper")
 

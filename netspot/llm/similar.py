@@ -269,7 +269,7 @@ def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
         roots = cut(components(links.unionByName(_verified(docs, nodes, pairs, text_col, size, similarity))))
 
     joined = nodes.join(roots.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("key", "rep", F.coalesce("root", "node").alias("root"))
-    low = joined.groupBy(F.col("root").alias("_root")).agg(F.min("rep").alias("low"))
+    low = cut(joined.groupBy(F.col("root").alias("_root")).agg(F.min("rep").alias("low")))
     final = joined.join(low, F.col("root") == F.col("_root")).select(F.col("key").alias("_key"), F.col("low.doc_id").alias("component_id"), F.col("low.row").alias("keeper"))
     return marked.select("row", "doc_id", "key").join(final, F.col("key") == F.col("_key")).select("row", "doc_id", "component_id", "keeper")
 

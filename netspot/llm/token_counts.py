@@ -10,7 +10,10 @@ Each worker keeps its trie between batches and starts a new one at ``MAX_NODES``
 and nothing is shuffled. The vocabulary comes from a public file of ranks; an entry's log probability is that
 of a Zipf law over its rank. Ties go to fewer pieces. Single bytes are all in the vocabulary.
 
-Null and empty texts have no tokens.
+The scores are not fitted to the corpus: that would be to train a tokenizer.
+
+Null and empty texts have no tokens. Very long texts and pre-tokens are counted whole. Repeated rows count each, an empty table
+gives an empty result, and extra columns of any name are not looked at.
 """
 
 from __future__ import annotations
