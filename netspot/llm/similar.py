@@ -9,8 +9,8 @@ leave room for the overlap they need. So the order only decides what that costs:
 shows to be common come last, by how common.
 
 Documents with equal sets are one node from the start. Then come rounds in which each node that shares shingles with
-another component is compared with one other node: of each of its shingles the node of the widest sharing, and of these
-the one met most often. That joins a large group of copies through its original, without its pairs. In the end all
+another component is compared with one other node: of each of its shingles the node that has it first, and of these the
+one met most often. That joins a large group of copies through its original, without its pairs. In the end all
 pairs of different components that may be similar are verified, so that none is lost.
 
 Null and blank texts have no shingle and are alike. Texts shorter than a shingle are one shingle. Very long texts have long
@@ -41,7 +41,7 @@ SIMILARITY = (4, 5)
 ONE_IN = 8  # documents that show which shingles are common; bears on the order only, never on the result
 COMMON = 3
 MOST_COMMON = 500_000  # shingles with a place of their own in the order
-ROUNDS = 4
+ROUNDS = 2
 CACHED = 2_000
 BROADCAST_NODES = 500_000  # to be verified; beyond that they are joined
 CROWDED = 20_000  # nodes at one shingle from which they are dealt to a grid of tasks
@@ -211,22 +211,25 @@ def _without(pairs: DataFrame, seen: DataFrame | None) -> DataFrame:
     return pairs.join(seen, (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti")
 
 
-def _best_partner(open_: DataFrame, salt: int, similarity: tuple[int, int]) -> DataFrame:
-    """(a, b): for each node the one of another component that is met most often as the most widely sharing node of a shingle."""
-    first = F.struct((-F.col("share")).alias("s"), F.xxhash64("node", F.lit(salt)).alias("o"), "node", "packed", "root")
-    centre = cut(open_.groupBy("h").agg(F.min(first).alias("c")).select(F.col("h").alias("_h"), "c"))  # written: a shingle of very many is then split
-    met = open_.join(centre, F.col("h") == F.col("_h")).filter((F.col("root") != F.col("c.root")) & may_be_similar(F.col("packed"), F.col("c.packed"), similarity))
+def _open_rows(rows: DataFrame, roots: DataFrame, salt: int) -> DataFrame:
+    """rows(h, node, packed) of the shingles that more than one component shares, with ``root``, their number ``size`` and, as ``c``, the
+    shingle's centre: the node in whose prefix it stands first. Rare shingles come first, so that is one with little of its own."""
+    found = roots.select(F.col("node").alias("_n"), F.col("root").alias("_root"))
+    placed = cut(rows.join(found, F.col("node") == F.col("_n"), "left").select("h", "node", "packed", F.coalesce("_root", "node").alias("root")))
+    first = F.struct(_place(F.col("packed")).alias("s"), F.xxhash64("node", F.lit(salt)).alias("o"), "node", "packed", "root")
+    mixed = placed.groupBy(F.col("h").alias("_h")).agg(F.min("root").alias("_low"), F.max("root").alias("_high"), F.count(F.lit(1)).alias("size"), F.min(first).alias("c")).filter("_low <> _high")
+    mixed = cut(mixed.select("_h", "size", "c"))  # written: a shingle of very many is then split in the join
+    return cut(placed.join(mixed, F.col("h") == F.col("_h")).drop("_h"))
+
+
+def _best_partner(open_: DataFrame, similarity: tuple[int, int]) -> DataFrame:
+    """(a, b): for each node the centre of another component that is met at most of its shingles."""
+    met = open_.filter((F.col("root") != F.col("c.root")) & may_be_similar(F.col("packed"), F.col("c.packed"), similarity))
     counted = met.groupBy("node", F.col("c.node").alias("to")).agg(F.count(F.lit(1)).alias("n"))
     best = counted.groupBy("node").agg(F.max(F.struct("n", F.xxhash64("to").alias("o"), "to")).alias("m"))
     return best.select(F.least("node", "m.to").alias("a"), F.greatest("node", "m.to").alias("b")).distinct()
 
 
-def _open_rows(placed: DataFrame) -> DataFrame:
-    """The rows of shingles that more than one component shares."""
-    mixed = placed.groupBy(F.col("h").alias("_h")).agg(F.min("root").alias("_low"), F.max("root").alias("_high"), F.count(F.lit(1)).alias("size")).filter("_low <> _high").select("_h", "size")
-    return placed.join(cut(mixed), F.col("h") == F.col("_h")).drop("_h")
-
-
 def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: tuple[int, int] = SIMILARITY, rounds: int = ROUNDS) -> DataFrame:
     """One row per document: row, doc_id, component_id (the smallest id reachable) and keeper (that document's row)."""
     ship(docs.sparkSession)
@@ -237,26 +240,22 @@ def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     nodes = cut(nodes.select(F.monotonically_increasing_id().alias("node"), "key", "fp", "rep", F.col("rep.row").alias("row")))
     own = marked.select("row", "n", "prefix").join(nodes.select("node", F.col("row").alias("_row")), F.col("row") == F.col("_row"))
     at = own.select(F.posexplode("prefix").alias("place", "h"), "node", "n").select("h", "node", F.shiftleft("n", PLACE_BITS).bitwiseOR(F.col("place").cast("long")).alias("packed"))
-    shared = cut(_repeated(at))
-    share = shared.groupBy("node").agg(F.count(F.lit(1)).alias("k"), F.max(_n(F.col("packed"))).alias("n")).select(F.col("node").alias("_n"), (F.col("k") / F.col("n")).alias("share"))
-    shared = cut(shared.join(share, F.col("node") == F.col("_n")).drop("_n"))
-
-    def rooted(links: DataFrame) -> tuple[DataFrame, DataFrame]:
-        roots = cut(components(links))
-        return roots, shared.join(roots.select(F.col("node").alias("_n"), "root"), F.col("node") == F.col("_n"), "left").select("h", "node", "packed", "share", F.coalesce("root", "node").alias("root"))
+    rows = cut(_repeated(at))
 
     tried = cut(_by_fingerprint(nodes))
     links = _verified(docs, nodes, tried, text_col, size, similarity)
-    roots, placed = rooted(links)
+    roots = cut(components(links))
+    rows = _open_rows(rows, roots, 0)
     for k in range(rounds):
-        pairs = cut(_without(_best_partner(_open_rows(placed), k, similarity), tried))
+        pairs = cut(_without(_best_partner(rows, similarity), tried))
         if pairs.isEmpty():
             break
         links, tried = cut(links.unionByName(_verified(docs, nodes, pairs, text_col, size, similarity))), cut(tried.unionByName(pairs))
-        roots, placed = rooted(links)
+        roots = cut(components(links))
+        rows = _open_rows(rows.select("h", "node", "packed"), roots, k + 1)
 
     # whatever is left: all pairs at a shingle, one that very many share dealt to a grid of cells in which every pair meets
-    rest = _open_rows(placed)
+    rest = rows
     side = F.ceil(F.col("size") / CROWDED).cast("int")
     mine = F.pmod(F.xxhash64("node"), side).cast("int")
     others = F.sequence(F.lit(0), side - 1)
