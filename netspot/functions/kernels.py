@@ -523,8 +523,9 @@ def likelihood(n: np.ndarray, length: np.ndarray, total_len: int, total_n: int)
     return np.where((n > m) & (m > 0), inner + np.nan_to_num(outer), 0.0)
 
 
-def scan_radii(g: Graph, e: int, bound: int | None = None) -> list[tuple]:
-    """Every position of e with every candidate radius (up to a bound): (offset, mult, radius, n, len, score)."""
+def scan_radii(g: Graph, e: int, bound: int | None = None, best: bool = False) -> list[tuple]:
+    """Every position of e with every candidate radius up to a bound (``best``: that of the highest score, the smallest on ties):
+    (offset, mult, radius, n, len, score)."""
     out = []
     bound = bound or int(g.w.sum())
     near = g.near_edges(e, bound)
@@ -533,5 +534,8 @@ def scan_radii(g: Graph, e: int, bound: int | None = None) -> list[tuple]:
         radii = np.unique(lad.dist[lad.dist > 0])
         n, length = lad.count(radii), lad.length(radii)
         score = likelihood(n, length, g.total_len, g.total_n)
+        if best and len(radii):
+            k = int(np.argmax(score))
+            radii, n, length, score = radii[k : k + 1], n[k : k + 1], length[k : k + 1], score[k : k + 1]
         out += [(x, m, *row) for row in zip(radii.tolist(), n.tolist(), length.tolist(), score.tolist(), strict=True)]
     return out

@@ -48,11 +48,12 @@ def uniform_orders() -> list[str]:
     return [INC, LINED, TOT, f"ev AS ({_along('')})", POS]
 
 
-def planted_orders(centres: int = 20) -> list[str]:
+def planted_orders(centres: int = 20, percent: int = 100) -> list[str]:
     k = "o_orderkey"
+    some = f"AND {h(k, 3)} % 100 < {percent}" if percent < 100 else ""
     hub = f"({h(k, 1)} % {centres}) * ((SELECT count(*) FROM loc) // {centres}) + (SELECT count(*) FROM loc) // {2 * centres}"
-    near = f"SELECT o.id, i.edge_id, h2 % (i.w + 1) AS offs FROM (SELECT {k} AS id, {hub} AS l, {h(k, 2)} AS h2, {h(k, 3)} AS h3 FROM orders WHERE {k} % 10 = 0) o JOIN inc i ON i.loc = l AND i.place = h3 % i.degree"
-    return [INC, LINED, TOT, f"ev AS ({_along(f'WHERE {k} % 10 <> 0')} UNION ALL {near})", POS]
+    near = f"SELECT o.id, i.edge_id, h2 % (i.w + 1) AS offs FROM (SELECT {k} AS id, {hub} AS l, {h(k, 2)} AS h2, {h(k, 3)} AS h3 FROM orders WHERE {k} % 10 = 0 {some}) o JOIN inc i ON i.loc = l AND i.place = h3 % i.degree"
+    return [INC, LINED, TOT, f"ev AS ({_along(f'WHERE {k} % 10 <> 0 {some}')} UNION ALL {near})", POS]
 
 
 def lines_of_orders(limit: str | None = None, where: str = "") -> list[str]:
@@ -64,10 +65,11 @@ def clicks(where: str = "") -> list[str]:
     return [INC, LINED, TOT, f"ev AS (SELECT i.edge_id, {h('event_id', 1)} % (i.w + 1) AS offs, event_type, ts, event_id FROM events JOIN inc i ON i.loc = user_id * 10 AND i.place = event_id % i.degree {where})", POS]
 
 
-def small_orders() -> list[str]:
-    k = "o_orderkey"
-    hot = f"SELECT o.id, e.edge_id, h2 % (e.w + 1) AS offs FROM (SELECT {k} AS id, ({h(k, 1)} % 4) * ((SELECT m FROM tot) // 4) AS f, {h(k, 2)} AS h2 FROM orders WHERE {k} % 150 = 0) o JOIN e ON e.edge_id = f"
-    return [INC, LINED, TOT, f"ev AS ({_along(f'WHERE {k} % 30 = 0 AND {k} % 150 <> 0')} UNION ALL {hot})", POS]
+def small_customers(percent: int = 100) -> list[str]:
+    k = "c_custkey"
+    some = f"AND {h(k, 3)} % 100 < {percent}" if percent < 100 else ""
+    hot = f"SELECT o.id, e.edge_id, h2 % (e.w + 1) AS offs FROM (SELECT {k} AS id, ({h(k, 1)} % 4) * ((SELECT m FROM tot) // 4) AS f, {h(k, 2)} AS h2 FROM customer WHERE {k} % 5 = 0 {some}) o JOIN e ON e.edge_id = f"
+    return [INC, LINED, TOT, f"ev AS ({_along(f'WHERE {k} % 5 <> 0 {some}', 'customer', k)} UNION ALL {hot})", POS]
 
 
 def reach(bound: int | None = None) -> str:
@@ -117,16 +119,18 @@ def ladders() -> list[str]:
     ]
 
 
-def climb(rungs: str) -> list[str]:
-    """rungs: SELECT DISTINCT xe, xo, t. up(xe, xo, t, n, len, z, i, last, k): every rung with its score and, as k, where the rise first ends."""
+def climb(rungs: str, x: str = "") -> list[str]:
+    """rungs: SELECT DISTINCT xe, xo, t. up(xe, xo, t, n, len, z, i, last, k): every rung with its score and, as k, where the rise first
+    ends. ``x`` marks the names of a second climb in one statement."""
     return [
-        f"rung AS ({rungs})",
-        "rn AS (SELECT r.xe, r.xo, r.t, sum(m)::BIGINT AS n FROM rung r JOIN dist d ON d.xe = r.xe AND d.xo = r.xo AND d.d <= r.t GROUP BY ALL)",
-        "rl AS (SELECT r.xe, r.xo, r.t, sum(least(wf, greatest(r.t - dp, 0) + greatest(r.t - dq, 0)))::BIGINT AS len FROM rung r JOIN pieces p ON p.xe = r.xe AND p.xo = r.xo GROUP BY ALL)",
-        VN,
-        f"rz AS (SELECT rn.*, len, {z_sql()} AS z, row_number() OVER (PARTITION BY rn.xe, rn.xo ORDER BY rn.t) - 1 AS i, count(*) OVER (PARTITION BY rn.xe, rn.xo) AS last FROM rn JOIN rl USING (xe, xo, t), tot, vn)",
-        "rf AS (SELECT *, NOT coalesce(lead(z) OVER (PARTITION BY xe, xo ORDER BY t) > z, false) AS falls FROM rz)",
-        "up AS (SELECT *, min(CASE WHEN falls THEN i END) OVER (PARTITION BY xe, xo) AS k, first_value(z) OVER (PARTITION BY xe, xo ORDER BY t) AS z0 FROM rf)",
+        f"rung{x} AS ({rungs})",
+        f"cd{x} AS (SELECT xe, xo, d, sum(sum(m)) OVER (PARTITION BY xe, xo ORDER BY d) AS n FROM dist GROUP BY xe, xo, d)",
+        f"rn{x} AS (SELECT r.xe, r.xo, r.t, c.n::BIGINT AS n FROM rung{x} r ASOF JOIN cd{x} c ON c.xe = r.xe AND c.xo = r.xo AND r.t >= c.d)",
+        f"rl{x} AS (SELECT r.xe, r.xo, r.t, sum(least(wf, greatest(r.t - dp, 0) + greatest(r.t - dq, 0)))::BIGINT AS len FROM rung{x} r JOIN pieces p ON p.xe = r.xe AND p.xo = r.xo GROUP BY ALL)",
+        *([] if x else [VN]),
+        f"rz{x} AS (SELECT r.*, len, {z_sql()} AS z, row_number() OVER (PARTITION BY r.xe, r.xo ORDER BY r.t) - 1 AS i, count(*) OVER (PARTITION BY r.xe, r.xo) AS last FROM rn{x} r JOIN rl{x} USING (xe, xo, t), tot, vn)",
+        f"rf{x} AS (SELECT *, NOT coalesce(lead(z) OVER (PARTITION BY xe, xo ORDER BY t) > z, false) AS falls FROM rz{x})",
+        f"up{x} AS (SELECT *, min(CASE WHEN falls THEN i END) OVER (PARTITION BY xe, xo) AS k, first_value(z) OVER (PARTITION BY xe, xo ORDER BY t) AS z0 FROM rf{x})",
     ]
 
 
@@ -136,10 +140,10 @@ PROFILE_RUNGS = "SELECT DISTINCT xe, xo, d AS t FROM dist WHERE d > 0"
 LLR = "CASE WHEN n > V * len::DOUBLE / L AND len > 0 THEN n * ln(n / (V * len::DOUBLE / L)) + CASE WHEN V > n THEN (V - n) * ln((V - n) / (V - V * len::DOUBLE / L)) ELSE 0.0 END ELSE 0.0 END"
 
 
-def radius_rows(rungs: str, gate: str, alpha: float) -> str:
+def radius_rows(rungs: str, gate: str, alpha: float, x: str = "") -> str:
     """found(edge_id, offset, radius, n, len, z): the rung before the first fall."""
     first = f"AND z0 > {z_of(alpha)!r}" if gate == "initial" else ""
-    return f"SELECT xe AS edge_id, xo AS offs, t AS radius, n, len, z, i + CASE WHEN i + 1 < last THEN 2 ELSE 1 END AS steps FROM up WHERE i = k AND z > {z_of(alpha)!r} {first}"
+    return f"SELECT xe AS edge_id, xo AS offs, t AS radius, n, len, z, i + CASE WHEN i + 1 < last THEN 2 ELSE 1 END AS steps FROM up{x} WHERE i = k AND z > {z_of(alpha)!r} {first}"
 
 
 def cdf(z: str) -> str:

@@ -52,20 +52,20 @@ def coverage(calc: DataFrame, truth: DataFrame) -> DataFrame:
 
 
 def counters(net: Network, pos: DataFrame, t: int) -> DataFrame:
-    """One row of what the edge-batched methods do: pairs covered whole, pairs looked at, pairs never made, probes, locations settled."""
-    schema = "edge_id long, full long, partial long, probes long, settled long"
+    """One row of what the edge-batched methods do: pairs covered whole, pairs looked at, pairs never made, probes, moves of the pointers, locations settled."""
+    schema = "edge_id long, full long, partial long, probes long, moves long, settled long"
 
     def run(g: kernels.Graph, edges: np.ndarray) -> dict:
         rows = []
         for e in edges:
             c: dict[str, int] = {}
             kernels.edge_local(g, e, t, "edge_sweep", True, c)
-            rows.append((int(g.edge_ids[e]), c["full"], c["partial"], c["probes"], c["settled"]))
-        return dict(zip(("edge_id", "full", "partial", "probes", "settled"), (list(x) for x in zip(*rows, strict=True)), strict=True))
+            rows.append((int(g.edge_ids[e]), c["full"], c["partial"], c["probes"], c["moves"], c["settled"]))
+        return dict(zip(("edge_id", "full", "partial", "probes", "moves", "settled"), (list(x) for x in zip(*rows, strict=True)), strict=True))
 
     rows = reach.over_edges(net, pos, run, schema, t)
     n = net.edges.count()
-    sums = rows.agg(F.count(F.lit(1)).alias("edges"), *[F.sum(c).alias(c) for c in ("full", "partial", "probes", "settled")])
+    sums = rows.agg(F.count(F.lit(1)).alias("edges"), *[F.sum(c).alias(c) for c in ("full", "partial", "probes", "moves", "settled")])
     return sums.withColumn("pruned", F.col("edges") * (n - 1) - F.col("full") - F.col("partial"))
 
 

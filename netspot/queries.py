@@ -49,14 +49,14 @@ def crowded(spark: SparkSession, sf_dir: str):
 
 def small(spark: SparkSession, sf_dir: str):
     net = layouts.ring(spark, sf_dir)
-    return net, overlay.positions(layouts.small_orders(spark, sf_dir, net))
+    return net, overlay.positions(layouts.small_customers(spark, sf_dir, net))
 
 
 def rounded(df: DataFrame, *columns: str) -> DataFrame:
     return df.withColumns({c: F.round(c, 6) for c in columns})
 
 
-PLANTED, UNIFORM, CROWDED, SMALL = (O.grid(), O.planted_orders()), (O.grid(), O.uniform_orders()), (O.grid(), O.lines_of_orders()), (O.ring(), O.small_orders())
+PLANTED, UNIFORM, CROWDED, SMALL = (O.grid(), O.planted_orders()), (O.grid(), O.uniform_orders()), (O.grid(), O.lines_of_orders()), (O.ring(), O.small_customers())
 Z = repr(stat.z_of(ALPHA))
 
 
@@ -152,14 +152,19 @@ def cost_counters(spark, sf_dir):
     return measure.pair_counters(*planted(spark, sf_dir), T)
 
 
+MOVES = f"""keyed AS (SELECT e1, f, offs, w_f, greatest(-1, least(w_f, {T} - least(offs + coalesce(dpp, 1000000000), a.w - offs + coalesce(dqp, 1000000000)))) AS up,
+  greatest(-1, least(w_f, w_f - 1 - {T} + least(offs + coalesce(dpq, 1000000000), a.w - offs + coalesce(dqq, 1000000000)))) AS down FROM cats JOIN cand USING (e1, f) JOIN e a ON a.edge_id = e1 JOIN pos ON pos.edge_id = e1 WHERE cat = 3),
+  profile AS (SELECT edge_id, offs, row_number() OVER (PARTITION BY edge_id ORDER BY offs) AS place FROM pos),
+  stood AS (SELECT e1, f, x.offs, side, coalesce(p.place, 0) AS place FROM (SELECT e1, f, offs, unnest([1, 2]) AS side, unnest([up, down]) AS key FROM keyed) x ASOF LEFT JOIN profile p ON p.edge_id = x.f AND x.key >= p.offs),
+  moved AS (SELECT coalesce(sum(abs(place - was)), 0)::BIGINT AS moves FROM (SELECT place, lag(place) OVER (PARTITION BY e1, f, side ORDER BY offs) AS was FROM stood))"""
 COUNTERS_SQL = f"""SELECT (SELECT count(DISTINCT edge_id) FROM pos) AS edges, count(*) FILTER (cat = 1) AS full, count(*) FILTER (cat = 3) AS partial,
-  (2 * coalesce(sum(CASE WHEN cat = 3 THEN k END), 0))::BIGINT AS probes,
+  (2 * coalesce(sum(CASE WHEN cat = 3 THEN k END), 0))::BIGINT AS probes, (SELECT moves FROM moved) AS moves,
   (SELECT count(*) FROM rm JOIN (SELECT p AS s FROM e WHERE edge_id IN (SELECT edge_id FROM pos) UNION ALL SELECT q FROM e WHERE edge_id IN (SELECT edge_id FROM pos)) ON src = s) AS settled,
   (SELECT count(DISTINCT edge_id) FROM pos) * ((SELECT m FROM tot) - 1) - count(*) AS pruned
   FROM cats JOIN (SELECT edge_id, count(*) AS k FROM pos GROUP BY ALL) c ON c.edge_id = e1"""
 
 
-@query(O.sql(*PLANTED, PAIRS, select=COUNTERS_SQL))
+@query(O.sql(*PLANTED, PAIRS, MOVES, select=COUNTERS_SQL))
 def cost_counters_kernel(spark, sf_dir):
     return measure.counters(*planted(spark, sf_dir), T)
 
@@ -212,11 +217,15 @@ def significance_table(spark, sf_dir):
     return rounded(out.select("edge_id", "offset", "n", "len", "k", "var", "z", "sig", "k_alpha"), "k", "var", "z", "sig", "k_alpha")
 
 
-@query()
+BINOMIAL_SQL = """SELECT edge_id::BIGINT AS edge_id, offs::BIGINT AS "offset", round(CASE WHEN n < 2 THEN 0.0 WHEN len <= 0 OR n - 2 >= V - 1 THEN 1.0 WHEN len >= L THEN 0.0 ELSE least(1.0, list_sum(list_transform(range(0, n - 1),
+  lambda i: exp(lgamma(V::DOUBLE) - lgamma(i + 1.0) - lgamma(V - i::DOUBLE) + i * ln(len::DOUBLE / L) + (V - 1 - i) * ln(1 - len::DOUBLE / L))))) END, 6) AS sig_binomial FROM loc_stat, tot, vn"""
+
+
+@query(O.sql(*PLANTED, O.local(T), O.VN, select=BINOMIAL_SQL))
 def significance_binomial(spark, sf_dir):
     net, pos = planted(spark, sf_dir)
     totals = stat.network_totals(net, pos)
-    return stat.binomial_significance(stat.finalise(fixed.local_stat(net, pos, T), totals), totals).select("edge_id", "offset", "sig", "sig_binomial")
+    return rounded(stat.binomial_significance(stat.finalise(fixed.local_stat(net, pos, T), totals), totals).select("edge_id", "offset", "sig_binomial"), "sig_binomial")
 
 
 HOT = f"hot AS (SELECT edge_id::BIGINT AS edge_id, offs::BIGINT AS offs, mult, n, len, z FROM st WHERE z > {Z})"
@@ -247,34 +256,50 @@ def _count_at(ts: tuple[int, ...], *layout) -> str:
     return " UNION ALL ".join(f"SELECT * FROM ({O.sql(*layout, O.local(t), O.scored(), select=f'SELECT {t}::BIGINT AS t, count(*) AS positions, sum(mult)::BIGINT AS hotspots, sum(n)::BIGINT AS n_sum, sum(len)::BIGINT AS len_sum FROM st WHERE z > {Z}')})" for t in ts)
 
 
-def _sweep_radius(spark, sf_dir, ts, layout):
+METHODS = ("edge_sweep", "edge_batch", "neighbour_share")
+RADII = (200, 400, 600, 800, 1000)
+
+
+def by_method(sql: str) -> str:
+    """The same rows for every method: what differs is the time they take."""
+    return f"SELECT * FROM ({sql}), (SELECT unnest({list(METHODS)!r}) AS method)"
+
+
+def _sweep_radius(spark, sf_dir, ts, layout, methods=METHODS):
     net, pos = layout(spark, sf_dir)
     pos, totals = cut(pos), stat.network_totals(net, pos)
     rows = []
     for t in ts:
-        hot = stat.hotspots(stat.finalise(fixed.local_stat(net, pos, t), totals), ALPHA)
-        rows.append(hot.agg(F.count(F.lit(1)).alias("positions"), F.sum("mult").alias("hotspots"), F.sum("n").alias("n_sum"), F.sum("len").alias("len_sum")).withColumn("t", F.lit(t).cast("long")))
+        for m in methods:
+            hot = stat.hotspots(stat.finalise(fixed.local_stat(net, pos, t, method=m), totals), ALPHA)
+            rows.append(hot.agg(F.count(F.lit(1)).alias("positions"), F.sum("mult").alias("hotspots"), F.sum("n").alias("n_sum"), F.sum("len").alias("len_sum")).withColumn("t", F.lit(t).cast("long")).withColumn("method", F.lit(m)))
     return _union(rows)
 
 
-@query(_count_at((100, 200, 400), *PLANTED))
+@query(by_method(_count_at(RADII, *PLANTED)))
 def hotspots_radius_sweep(spark, sf_dir):
-    return _sweep_radius(spark, sf_dir, (100, 200, 400), planted)
+    return _sweep_radius(spark, sf_dir, RADII, planted)
+
+
+@query(by_method(_count_at(RADII, *UNIFORM)))
+def hotspots_radius_sweep_uniform(spark, sf_dir):
+    return _sweep_radius(spark, sf_dir, RADII, uniform)
 
 
-@query(_count_at((100, 200), *CROWDED))
+@query(_count_at((200, 400), *CROWDED))
 def hotspots_radius_sweep_crowded(spark, sf_dir):
-    return _sweep_radius(spark, sf_dir, (100, 200), crowded)
+    return _sweep_radius(spark, sf_dir, (200, 400), crowded, ("edge_sweep",)).drop("method")
 
 
-@query(_count_at((100, 200, 400), *UNIFORM))
-def hotspots_radius_sweep_uniform(spark, sf_dir):
-    return _sweep_radius(spark, sf_dir, (100, 200, 400), uniform)
+@query()
+def hotspots_radius_sweep_crowded_wide(spark, sf_dir):
+    """The wider radii, for which the twin's pairs of places take too much memory."""
+    return _sweep_radius(spark, sf_dir, (600, 800, 1000), crowded, ("edge_sweep", "edge_batch"))
 
 
-@query(" UNION ALL ".join(f"SELECT * FROM ({O.sql(*PLANTED, O.local(t), O.scored(), select=f'SELECT {t}::BIGINT AS t, * FROM ({by_alpha_sql()})')})" for t in (100, 200)))
+@query(" UNION ALL ".join(f"SELECT * FROM ({O.sql(*PLANTED, O.local(t), O.scored(), select=f'SELECT {t}::BIGINT AS t, * FROM ({by_alpha_sql()})')})" for t in RADII))
 def hotspots_alpha_by_radius(spark, sf_dir):
-    return _union([measure.by_alpha(_finalised(spark, sf_dir, t), list(ALPHAS)).select(F.lit(t).cast("long").alias("t"), "alpha", "events", "hotspots") for t in (100, 200)])
+    return _union([measure.by_alpha(_finalised(spark, sf_dir, t), list(ALPHAS)).select(F.lit(t).cast("long").alias("t"), "alpha", "events", "hotspots") for t in RADII])
 
 
 @query(O.sql(*UNIFORM, O.local(T), select="SELECT sum(n * mult)::BIGINT AS n_sum, sum(mult)::BIGINT AS n_events, round(sum(n * mult)::DOUBLE / sum(mult), 6) AS n_mean FROM loc_stat"))
@@ -326,17 +351,17 @@ def exact_radius_nearest_start(spark, sf_dir):
     return _radii(free.exact_radius(*small(spark, sf_dir), ALPHA, start="nearest_event"))
 
 
-GLOBAL_SQL = O.sql(*SMALL, O.ladders(), O.climb(O.EXACT_RUNGS), select=f'SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", round(max(z), 6) AS z FROM up GROUP BY ALL HAVING max(z) > {Z}')
+GLOBAL_SQL = O.sql(*SMALL, O.ladders(), O.climb(O.EXACT_RUNGS), select=f'SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, round(z, 6) AS z FROM (SELECT *, row_number() OVER (PARTITION BY xe, xo ORDER BY z DESC NULLS LAST, t) AS r FROM up) WHERE r = 1 AND z > {Z}')
 
 
 @query(GLOBAL_SQL)
 def radius_global_peak(spark, sf_dir):
-    return rounded(free.exact_radius(*small(spark, sf_dir), ALPHA, peak="global").select("edge_id", "offset", "z"), "z")
+    return rounded(free.exact_radius(*small(spark, sf_dir), ALPHA, peak="global").select("edge_id", "offset", "radius", "n", "len", "z"), "z")
 
 
-@query(O.sql(*SMALL, O.ladders(), O.climb(O.PROFILE_RUNGS), select='SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, round(z, 6) AS z FROM up WHERE xe = 0'))
+@query(O.sql(*SMALL, O.ladders(), O.climb(O.PROFILE_RUNGS), select='SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, round(z, 6) AS z FROM up'))
 def radius_profile(spark, sf_dir):
-    return rounded(free.radius_profile(*small(spark, sf_dir), 0).select("edge_id", "offset", "radius", "n", "len", "z"), "z")
+    return rounded(free.radius_profile(*small(spark, sf_dir)).select("edge_id", "offset", "radius", "n", "len", "z"), "z")
 
 
 @query("SELECT * FROM (" + O.sql(O.ring(), select="SELECT edge_id::BIGINT AS edge_id, w AS start_t FROM e") + ")")
@@ -350,48 +375,34 @@ STEP_SQL = _radius_sql(O.STEP_RUNGS, GATE)
 
 def _step(name: str, oracle: str | None, **options):
     def run(spark, sf_dir):
-        out = _radii(free.step_radius(*small(spark, sf_dir), ALPHA, **options))
-        return out.drop("steps")
+        return _radii(free.step_radius(*small(spark, sf_dir), ALPHA, **options))
 
     run.__name__ = name
     query(oracle)(run)
 
 
-STEP_SQL = f"SELECT * EXCLUDE (steps) FROM ({STEP_SQL})"
 _step("step_radius", STEP_SQL)
 _step("step_radius_batch", STEP_SQL, engine="edge_batch")
 _step("step_radius_share", STEP_SQL, engine="neighbour_share")
 _step("step_radius_cells", STEP_SQL, plan="cells", n_cells=3)
-_step("step_radius_final_gate", f"SELECT * EXCLUDE (steps) FROM ({_radius_sql(O.STEP_RUNGS, 'final')})", gate="final")
+_step("step_radius_final_gate", _radius_sql(O.STEP_RUNGS, "final"), gate="final")
 NEAREST_RUNGS = "SELECT DISTINCT xe, xo, w + d AS t FROM (SELECT pos.edge_id AS xe, pos.offs AS xo, e.w, rm.loc, min(rm.d) AS d FROM pos JOIN e USING (edge_id) JOIN rm ON rm.src = e.p OR rm.src = e.q GROUP BY ALL)"
-_step("step_radius_nearest_anchor", f"SELECT * EXCLUDE (steps) FROM ({_radius_sql(NEAREST_RUNGS, 'initial')})", anchor="nearest")
+_step("step_radius_nearest_anchor", _radius_sql(NEAREST_RUNGS, "initial"), anchor="nearest")
 
 SCAN = [*O.ladders(), *O.climb(O.PROFILE_RUNGS), f"sc AS (SELECT *, {O.LLR} AS score FROM (SELECT xe, xo, t, n, len FROM up), tot, vn)"]
 
 
 @query(O.sql(*SMALL, SCAN, select='SELECT edge_id, "offset", radius, n, len, round(score, 6) AS score FROM (SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, score, row_number() OVER (PARTITION BY xe, xo ORDER BY score DESC, t) AS r FROM sc) WHERE r = 1'))
 def likelihood_scan(spark, sf_dir):
-    return rounded(free.likelihood_scan(*small(spark, sf_dir), force=True).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
+    return rounded(free.likelihood_scan(*small(spark, sf_dir)).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
 
 
-@query(O.sql(*SMALL, SCAN, select='SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, round(score, 6) AS score FROM sc WHERE xe < 10'))
+@query(O.sql(*SMALL, SCAN, select='SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, round(score, 6) AS score FROM sc'))
 def likelihood_all_radii(spark, sf_dir):
-    return rounded(free.likelihood_scan(*small(spark, sf_dir), all_radii=True, force=True).filter("edge_id < 10").select("edge_id", "offset", "radius", "n", "len", "score"), "score")
+    return rounded(free.likelihood_scan(*small(spark, sf_dir), all_radii=True).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
 
 
-@query()
-def likelihood_all_radii_every_edge(spark, sf_dir):
-    """All centres; likelihood_all_radii has those of ten edges, for its SQL twin."""
-    return rounded(free.likelihood_scan(*small(spark, sf_dir), all_radii=True, force=True).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
-
-
-@query()
-def radius_profile_every_edge(spark, sf_dir):
-    """All centres; radius_profile has those of one edge, for its SQL twin."""
-    return rounded(free.radius_profile(*small(spark, sf_dir)).select("edge_id", "offset", "radius", "n", "len", "z"), "z")
-
-
-TRIAL_KEYS = "(SELECT range || '|{k}' AS id FROM range(0, (SELECT count(*) FROM orders WHERE o_orderkey % 30 = 0)))"
+TRIAL_KEYS = "(SELECT range || '|{k}' AS id FROM range(0, (SELECT count(*) FROM customer)))"
 
 
 def _trial_sql(k: int) -> str:
@@ -405,14 +416,18 @@ def likelihood_trials(spark, sf_dir):
     return rounded(free.trial_scores(net, int(pos.agg(F.sum("mult")).first()[0]), 2), "score")
 
 
-@query()
+TRIALS = 19
+HIGHS = f"CREATE_HIGHS AS (SELECT * FROM ({' UNION ALL '.join(f'SELECT * FROM ({_trial_sql(k)})' for k in range(TRIALS))}))".replace("CREATE_HIGHS", "highs").replace("round(max(score), 6)", "max(score)")
+BEST = "best AS (SELECT * FROM (SELECT xe::BIGINT AS edge_id, xo::BIGINT AS offs, t AS radius, n, len, score, row_number() OVER (PARTITION BY xe, xo ORDER BY score DESC, t) AS r FROM sc) WHERE r = 1)"
+
+
+@query(O.sql(*SMALL, SCAN, [BEST, HIGHS], select=f'SELECT edge_id, offs AS "offset", radius, n, len, round(score, 6) AS score, round(sig, 6) AS sig FROM (SELECT *, 1 - (1 + (SELECT count(*) FROM highs h WHERE h.score >= best.score)) / {TRIALS + 1}::DOUBLE AS sig FROM best) WHERE sig > {ALPHA}'))
 def likelihood_significant(spark, sf_dir):
-    return free.likelihood_scan(*small(spark, sf_dir), ALPHA, trials=19, force=True).select("edge_id", "offset", "radius", "n", "len", "score", "sig")
+    return rounded(free.likelihood_scan(*small(spark, sf_dir), ALPHA, trials=TRIALS).select("edge_id", "offset", "radius", "n", "len", "score", "sig"), "score", "sig")
 
 
 BOTH = [*O.ladders(), *O.climb(O.EXACT_RUNGS), f"tru AS ({O.radius_rows(O.EXACT_RUNGS, 'final', ALPHA)})"]
-STEP2 = [c.replace("rung AS", "rung2 AS").replace("rn AS", "rn2 AS").replace("rl AS", "rl2 AS").replace("rz AS", "rz2 AS").replace("rf AS", "rf2 AS").replace("up AS", "up2 AS").replace("FROM rung r", "FROM rung2 r").replace("rn.", "rn2.").replace("FROM rn2 JOIN rl", "FROM rn2 JOIN rl2").replace("FROM rn JOIN rl", "FROM rn2 JOIN rl2").replace("FROM rz)", "FROM rz2)").replace("FROM rf)", "FROM rf2)") for c in O.climb(O.STEP_RUNGS) if not c.startswith("vn ")]
-BOTH2 = [*BOTH, *STEP2, f"cal AS ({O.radius_rows(O.STEP_RUNGS, 'initial', ALPHA).replace('FROM up', 'FROM up2')})"]
+BOTH2 = [*BOTH, *O.climb(O.STEP_RUNGS, "2"), f"cal AS ({O.radius_rows(O.STEP_RUNGS, 'initial', ALPHA, '2')})"]
 ERROR_SQL = 'SELECT sum(mult)::BIGINT AS n, round(sum(mult * abs(c.radius - g.radius)::DOUBLE / greatest(c.radius, g.radius)) / sum(mult), 6) AS error, round(sum(CASE WHEN c.radius = g.radius THEN mult ELSE 0 END)::DOUBLE / sum(mult), 6) AS same FROM cal c JOIN tru g USING (edge_id, offs) JOIN pos USING (edge_id, offs)'
 COVER_SQL = "SELECT count(*) FILTER (g.edge_id IS NULL) AS only_calc, count(*) FILTER (c.edge_id IS NULL) AS only_truth, count(*) FILTER (c.edge_id IS NOT NULL AND g.edge_id IS NOT NULL) AS both FROM cal c FULL JOIN tru g ON c.edge_id = g.edge_id AND c.offs = g.offs"
 
@@ -429,16 +444,57 @@ def coverage(spark, sf_dir):
     return measure.coverage(free.step_radius(net, pos, ALPHA), free.exact_radius(net, pos, ALPHA))
 
 
-@query()
+BOTH3 = [*BOTH2, *O.climb(O.PROFILE_RUNGS, "3"), f"sc AS (SELECT *, {O.LLR} AS score FROM (SELECT xe, xo, t, n, len FROM up3), tot, vn)", BEST]
+
+
+def _errors_sql(columns: str = "") -> str:
+    by = ERROR_SQL.removeprefix("SELECT ")
+    return " UNION ALL ".join(f"SELECT {columns}'{name}' AS method, {by.replace('FROM cal c', f'FROM {table} c')}" for name, table in (("step", "cal"), ("scan", "best")))
+
+
+@query(O.sql(*SMALL, BOTH3, select=_errors_sql()))
 def accuracy_step_and_scan(spark, sf_dir):
     """Radius error of the step search and of the exhaustive scan, both against the exact radii."""
-    net, pos = small(spark, sf_dir)
+    return _accuracy(*small(spark, sf_dir))
+
+
+def _accuracy(net, pos, baseline: bool = False):
+    pos = cut(pos)
     truth = cut(free.exact_radius(net, pos, ALPHA))
-    errors = {"step": measure.radius_error(free.step_radius(net, pos, ALPHA), truth), "scan": measure.radius_error(free.likelihood_scan(net, pos, force=True), truth)}
-    return _union([df.withColumn("method", F.lit(name)) for name, df in errors.items()])
+    found = {"step": free.step_radius(net, pos, ALPHA), "scan": free.likelihood_scan(net, pos)}
+    if baseline:
+        found["step_on_share"] = free.step_radius(net, pos, ALPHA, engine="neighbour_share")
+    return rounded(_union([measure.radius_error(df, truth).withColumn("method", F.lit(name)) for name, df in found.items()]), "error", "same")
+
+
+def _sampled(percent: int) -> str:
+    return O.sql(O.ring(), O.small_customers(percent), BOTH3, select=_errors_sql(f"{percent}::INTEGER AS share, "))
+
+
+SHARES = (20, 40, 60, 80, 100)
+
+
+@query(" UNION ALL ".join(f"SELECT * FROM ({_sampled(s)})" for s in SHARES))
+def free_event_sweep_ring(spark, sf_dir):
+    """Radius errors of the step search and of the exhaustive scan as events grow, on the ring."""
+    net = layouts.ring(spark, sf_dir)
+    events = cut(layouts.small_customers(spark, sf_dir, net))
+    return _union([_accuracy(net, overlay.positions(layouts.sample(events, "event_id", s))).withColumn("share", F.lit(s)) for s in SHARES])
 
 
-# ---- free radius, the whole job: all planted events on the grid. The ring above is a small part for the SQL twins ----------
+STEPS_SQL = " UNION ALL ".join(f"SELECT '{name}' AS method, count(*) AS positions, sum(steps)::BIGINT AS steps, max(steps)::BIGINT AS most FROM {table}" for name, table in (("exact", "tru"), ("step", "cal")))
+
+
+@query(O.sql(*SMALL, BOTH2, select=STEPS_SQL))
+def search_steps(spark, sf_dir):
+    """Radii that the searches look at for each hotspot."""
+    net, pos = small(spark, sf_dir)
+    pos = cut(pos)
+    rows = {"exact": free.exact_radius(net, pos, ALPHA), "step": free.step_radius(net, pos, ALPHA)}
+    return _union([df.agg(F.count(F.lit(1)).alias("positions"), F.sum("steps").alias("steps"), F.max("steps").alias("most")).withColumn("method", F.lit(m)) for m, df in rows.items()])
+
+
+# ---- free radius on all planted events of the grid, too many for SQL twins: those are above, for all customers on the ring --
 
 
 @query()
@@ -453,7 +509,7 @@ def whole_exact_radius_nearest_start(spark, sf_dir):
 
 def _whole_step(name: str, **options):
     def run(spark, sf_dir):
-        return _radii(free.step_radius(*planted(spark, sf_dir), ALPHA, **options)).drop("steps")
+        return _radii(free.step_radius(*planted(spark, sf_dir), ALPHA, **options))
 
     run.__name__ = name
     query()(run)
@@ -662,30 +718,64 @@ def stream_window_counts(spark, sf_dir):
 # ---- workloads -------------------------------------------------------------------------------------------------------
 
 
-@query(" UNION ALL ".join(f"SELECT * FROM ({O.sql(O.grid(share=s), O.lines_of_orders('(SELECT count(*) FROM loc)'), O.local(100), O.scored(), HOT, select=f'''SELECT {s}::INTEGER AS share, (SELECT count(*) FROM loc) AS locations, count(*) AS positions, sum(mult)::BIGINT AS hotspots FROM hot''')})" for s in (20, 60, 100)))
+@query(by_method(" UNION ALL ".join(f"SELECT * FROM ({O.sql(O.grid(share=s), O.lines_of_orders('(SELECT count(*) FROM loc)'), O.local(T), O.scored(), HOT, select=f'''SELECT {s}::INTEGER AS share, (SELECT count(*) FROM loc) AS locations, count(*) AS positions, sum(mult)::BIGINT AS hotspots FROM hot''')})" for s in SHARES)))
 def location_sweep(spark, sf_dir):
-    """Fixed radius on parts of the network of growing size."""
+    """Fixed radius on parts of the network of growing size, by three methods; all line items are laid on each part. At the default
+    radius the twin has room for the planted layout only: location_sweep_wide."""
+    return _location_sweep(spark, sf_dir, T, lambda net, k: layouts.lines_of_orders(spark, sf_dir, net, k))
+
+
+def _location_sweep(spark, sf_dir, t, events):
     n = load(spark, sf_dir, "customer").count()
     frames = []
-    for s in (20, 60, 100):
+    for s in SHARES:
         k = n * s // 100
         net = layouts.grid(spark, sf_dir, k)
-        hot = fixed.hotspots(net, overlay.positions(layouts.lines_of_orders(spark, sf_dir, net, k)), 100, ALPHA)
-        frames.append(hot.agg(F.lit(s).alias("share"), F.lit(k).cast("long").alias("locations"), F.count(F.lit(1)).alias("positions"), F.sum("mult").alias("hotspots")))
+        pos = cut(overlay.positions(events(net, k)))
+        for m in METHODS:
+            hot = fixed.hotspots(net, pos, t, ALPHA, method=m)
+            frames.append(hot.agg(F.lit(s).alias("share"), F.lit(k).cast("long").alias("locations"), F.count(F.lit(1)).alias("positions"), F.sum("mult").alias("hotspots")).withColumn("method", F.lit(m)))
     return _union(frames)
 
 
-@query(" UNION ALL ".join(f"SELECT * FROM ({O.sql(O.grid(), [O.INC, O.LINED, O.TOT, f'ev AS ({O._along(f'WHERE {O.h('o_orderkey', 3)} % 100 < {s}')})', O.POS], O.local(T), O.scored(), HOT, select=f'''SELECT {s}::INTEGER AS share, (SELECT V FROM vn) AS events, count(*) AS positions, sum(mult)::BIGINT AS hotspots FROM hot''')})" for s in (20, 60, 100)))
+@query(by_method(" UNION ALL ".join(f"SELECT * FROM ({O.sql(O.grid(share=s), O.planted_orders(), O.local(T_WIDE), O.scored(), HOT, select=f'''SELECT {s}::INTEGER AS share, (SELECT count(*) FROM loc) AS locations, count(*) AS positions, sum(mult)::BIGINT AS hotspots FROM hot''')})" for s in SHARES)))
+def location_sweep_wide(spark, sf_dir):
+    """The same at the default radius, with all planted events on each part."""
+    return _location_sweep(spark, sf_dir, T_WIDE, lambda net, k: layouts.planted_orders(spark, sf_dir, net))
+
+
+@query(by_method(" UNION ALL ".join(f"SELECT * FROM ({O.sql(O.grid(), O.planted_orders(percent=s), O.local(T_WIDE), O.scored(), HOT, select=f'''SELECT {s}::INTEGER AS share, (SELECT V FROM vn) AS events, count(*) AS positions, sum(mult)::BIGINT AS hotspots FROM hot''')})" for s in SHARES)))
 def event_sweep(spark, sf_dir):
-    """Fixed radius with samples of the events."""
+    """Fixed radius with growing samples of the planted events, the last of them all, by three methods."""
     net = layouts.grid(spark, sf_dir)
-    events = layouts.uniform_orders(spark, sf_dir, net)
+    events = cut(layouts.planted_orders(spark, sf_dir, net))
     frames = []
-    for s in (20, 60, 100):
-        some = overlay.positions(layouts.sample(events, "event_id", s))
-        hot = fixed.hotspots(net, some, T, ALPHA)
+    for s in SHARES:
+        some = cut(overlay.positions(layouts.sample(events, "event_id", s)))
         n = some.agg(F.sum("mult").alias("events"))
-        frames.append(hot.agg(F.lit(s).alias("share"), F.count(F.lit(1)).alias("positions"), F.sum("mult").alias("hotspots")).crossJoin(n))
+        for m in METHODS:
+            hot = fixed.hotspots(net, some, T_WIDE, ALPHA, method=m)
+            frames.append(hot.agg(F.lit(s).alias("share"), F.count(F.lit(1)).alias("positions"), F.sum("mult").alias("hotspots")).crossJoin(n).withColumn("method", F.lit(m)))
+    return _union(frames)
+
+
+@query()
+def free_event_sweep_baselines(spark, sf_dir):
+    """Free radius with growing samples of the planted events, the last of them all: radius errors of the step search, of the same on
+    the sharing baseline, and of the exhaustive scan."""
+    net = layouts.grid(spark, sf_dir)
+    events = cut(layouts.planted_orders(spark, sf_dir, net))
+    return _union([_accuracy(net, overlay.positions(layouts.sample(events, "event_id", s)), True).withColumn("share", F.lit(s)) for s in SHARES])
+
+
+@query()
+def free_location_sweep_baselines(spark, sf_dir):
+    """The same on parts of the network of growing size, with all planted events on each."""
+    n = load(spark, sf_dir, "customer").count()
+    frames = []
+    for s in SHARES:
+        net = layouts.grid(spark, sf_dir, n * s // 100)
+        frames.append(_accuracy(net, overlay.positions(layouts.planted_orders(spark, sf_dir, net)), True).withColumn("share", F.lit(s)))
     return _union(frames)
 
 
@@ -695,7 +785,7 @@ def free_event_sweep(spark, sf_dir):
     net = layouts.grid(spark, sf_dir)
     events = cut(layouts.planted_orders(spark, sf_dir, net))
     frames = []
-    for s in (10, 40, 100):
+    for s in SHARES:
         pos = cut(overlay.positions(layouts.sample(events, "event_id", s)))
         frames.append(measure.radius_error(free.step_radius(net, pos, ALPHA), free.exact_radius(net, pos, ALPHA)).withColumn("share", F.lit(s)))
     return _union(frames)
@@ -706,7 +796,7 @@ def free_location_sweep(spark, sf_dir):
     """Free radius on parts of the network of growing size."""
     n = load(spark, sf_dir, "customer").count()
     frames = []
-    for s in (20, 60, 100):
+    for s in SHARES:
         net = layouts.grid(spark, sf_dir, n * s // 100)
         pos = cut(overlay.positions(layouts.planted_orders(spark, sf_dir, net)))
         frames.append(measure.radius_error(free.step_radius(net, pos, ALPHA), free.exact_radius(net, pos, ALPHA)).withColumn("share", F.lit(s)))

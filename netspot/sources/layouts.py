@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -58,12 +60,32 @@ def chains(spark: SparkSession, sf_dir: str) -> Network:
     return Network(s.select(F.col("id").alias("loc_id")), numbered(_edges_between(ends, s), "p", "q", name="edge_id").select("edge_id", "p", "q", "w"))
 
 
-def neighbours(spark: SparkSession, sf_dir: str, k: int = 3) -> Network:
-    """Each embedding with its k nearest; an irregular network. Every vector is a query against all rows, which are dealt in blocks."""
+def neighbours(spark: SparkSession, sf_dir: str, k: int = 3, block: int = 4_096) -> Network:
+    """Each embedding with its k nearest; an irregular network. Every vector is a query against all rows: both are dealt to blocks, a task
+    compares two blocks, and only the k nearest of each vector leave it."""
     v = load(spark, sf_dir, "embeddings").select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").alias("x"))
-    one = v.select(F.col("id").alias("a"), F.col("x").alias("xa"))
-    dist = F.sqrt(F.aggregate(F.zip_with("xa", "x", lambda a, b: (a.cast("double") - b.cast("double")) * (a.cast("double") - b.cast("double"))), F.lit(0.0), lambda s, y: s + y))
-    near = one.join(v, F.col("a") != F.col("id")).select("a", "id", dist.alias("d"))
+    sides = max(1, -(-v.count() // block))
+    mine = F.pmod(F.xxhash64("id"), F.lit(sides)).cast("int")
+    others = F.explode(F.sequence(F.lit(0), F.lit(sides - 1)))
+    asked = v.select(mine.alias("qb"), others.alias("rb"), F.lit(True).alias("query"), "id", "x")
+    given = v.select(others.alias("qb"), mine.alias("rb"), F.lit(False).alias("query"), "id", "x")
+
+    def nearest(pdf: pd.DataFrame) -> pd.DataFrame:
+        q, r = (pdf[pdf["query"] == side].sort_values("id") for side in (True, False))
+        if not len(q) or not len(r):
+            return pd.DataFrame({"a": [], "d": [], "id": []})
+        out = []
+        data, ids = np.stack(r.x.to_numpy()).astype(float), r.id.to_numpy()
+        for at in range(0, len(q), 256):
+            some = np.stack(q.x.iloc[at : at + 256].to_numpy()).astype(float)
+            d = np.sqrt(((some[:, None, :] - data[None, :, :]) ** 2).sum(axis=2))
+            d[q.id.to_numpy()[at : at + 256, None] == ids[None, :]] = np.inf
+            top = np.argsort(d, axis=1, kind="stable")[:, :k]
+            out.append(pd.DataFrame({"a": np.repeat(q.id.to_numpy()[at : at + 256], top.shape[1]), "d": np.take_along_axis(d, top, axis=1).ravel(), "id": ids[top].ravel()}))
+        found = pd.concat(out)
+        return found[np.isfinite(found.d)]
+
+    near = asked.unionByName(given).groupBy("qb", "rb").applyInPandas(nearest, "a long, d double, id long")
     best = near.groupBy("a").agg(F.slice(F.sort_array(F.collect_list(F.struct("d", "id"))), 1, k).alias("n")).select("a", F.explode("n").alias("n"))
     ends = best.groupBy(F.least("a", "n.id").alias("p"), F.greatest("a", "n.id").alias("q")).agg((F.floor(F.min("n.d") * 1000).cast("long") + 1).alias("w"))
     return Network(v.select(F.col("id").alias("loc_id")), numbered(ends, "p", "q", name="edge_id").select("edge_id", "p", "q", "w"))
@@ -132,14 +154,14 @@ def clicks(spark: SparkSession, sf_dir: str, net: Network, events: DataFrame | N
     return attach(at, net)
 
 
-def small_orders(spark: SparkSession, sf_dir: str, net: Network) -> DataFrame:
-    """Every thirtieth order, some of them crowded on four edges; small enough for exhaustive methods."""
-    o = load(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("event_id")).filter("event_id % 30 = 0")
+def small_customers(spark: SparkSession, sf_dir: str, net: Network) -> DataFrame:
+    """All customers, a fifth of them crowded on four edges; on the suppliers' ring few enough for exhaustive methods."""
+    c = load(spark, sf_dir, "customer").select(F.col("c_custkey").cast("long").alias("event_id"))
     h = lambda k: hash_part(F.col("event_id"), k)
     n = net.edges.count()
-    rest = place_along(net, o.filter("event_id % 150 <> 0").withColumn("_h", h(1)), "_h").select("event_id", "edge_id", "offset")
+    rest = place_along(net, c.filter("event_id % 5 <> 0").withColumn("_h", h(1)), "_h").select("event_id", "edge_id", "offset")
     e = net.edges.select(F.col("edge_id").alias("_e"), "w")
-    hot = o.filter("event_id % 150 = 0").withColumn("edge_id", (h(1) % 4) * (n // 4)).join(e, F.col("edge_id") == F.col("_e"))
+    hot = c.filter("event_id % 5 = 0").withColumn("edge_id", (h(1) % 4) * (n // 4)).join(e, F.col("edge_id") == F.col("_e"))
     return rest.unionByName(hot.select("event_id", "edge_id", (h(2) % (F.col("w") + 1)).alias("offset")))
 
 
