@@ -8,10 +8,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from netspot import oracles as O
-from netspot.common import cut
+from netspot.common import cut, ready_checkpoints
 from netspot.functions import stat
+from netspot.model import Network
 from netspot.operators import fixed, free, overlay, reach
-from netspot.plans import measure, report
+from netspot.plans import measure, report, sqlapi
 from netspot.sources import layouts
 from netspot.sources.tables import load
 from netspot.streaming import windows
@@ -702,17 +703,132 @@ def window_counts(spark, sf_dir):
     return counts.select(F.date_format(F.col("start") + F.expr("INTERVAL 4 DAYS"), "yyyy-MM-dd").alias("week"), "edge_id", "offset", "mult")
 
 
-@query(O.sql(*CLICKS, select='SELECT edge_id::BIGINT AS edge_id, offs::BIGINT AS "offset", count(*) AS mult FROM ev GROUP BY ALL'))
-def stream_window_counts(spark, sf_dir):
-    """The event table as a file stream into counts per position, read back from a memory table."""
+# ---- streams: the event table as a file stream, results through Parquet; a window counts once the watermark has closed it -----
+
+
+def _click_stream(spark, sf_dir):
     table = load(spark, sf_dir, "events")
     net = layouts.grid(spark, sf_dir)
     stream = spark.readStream.schema(table.schema).option("pathGlobFilter", "events.parquet").parquet(sf_dir)
-    events = layouts.clicks(spark, sf_dir, net, stream)
-    name = "stream_" + uuid.uuid4().hex
-    counts = events.groupBy("edge_id", "offset").agg(F.count(F.lit(1)).alias("mult"))
-    counts.writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start().awaitTermination()
-    return spark.table(name)
+    return net, layouts.clicks(spark, sf_dir, net, stream)
+
+
+def _folder(spark) -> str:
+    ready_checkpoints(spark)
+    return f"{spark.sparkContext.getCheckpointDir()}/stream-{uuid.uuid4().hex}"
+
+
+def _time(name: str):
+    return F.date_format(name, "yyyy-MM-dd HH:mm:ss").alias(name)
+
+
+def _days_on(df: DataFrame, days: int) -> DataFrame:
+    """Windows of weeks begin on a Thursday (the epoch); events four days earlier make them calendar weeks."""
+    return df.withColumn("ts", F.col("ts").cast("timestamp") - F.expr(f"INTERVAL {days} DAYS"))
+
+
+LAST = "late AS (SELECT max(ts::TIMESTAMP) - INTERVAL 1 DAY AS closed FROM ev)"
+
+
+@query(O.sql(*CLICKS, LAST, select="""SELECT strftime(w, '%Y-%m-%d %H:%M:%S') AS start, edge_id::BIGINT AS edge_id, offs::BIGINT AS "offset", count(*) AS mult FROM (SELECT date_trunc('week', ts::TIMESTAMP)::TIMESTAMP AS w, edge_id, offs FROM ev), late WHERE w + INTERVAL 7 DAY <= closed GROUP BY ALL"""))
+def stream_window_counts(spark, sf_dir):
+    """Counts per position and calendar week."""
+    _, events = _click_stream(spark, sf_dir)
+    counts = windows.into_table(windows.window_counts(_days_on(events, 4), "ts", "7 days"), _folder(spark))
+    return counts.withColumn("start", F.col("start") + F.expr("INTERVAL 4 DAYS")).select(_time("start"), "edge_id", "offset", "mult")
+
+
+@query(O.sql(*CLICKS, LAST, select="""SELECT strftime(s, '%Y-%m-%d %H:%M:%S') AS start, edge_id::BIGINT AS edge_id, offs::BIGINT AS "offset", count(*) AS mult FROM (SELECT date_trunc('day', ts::TIMESTAMP)::TIMESTAMP - to_days(unnest([0, 1])) AS s, edge_id, offs FROM ev), late WHERE s + INTERVAL 2 DAY <= closed GROUP BY ALL"""))
+def stream_sliding_counts(spark, sf_dir):
+    """Counts per position in windows of two days that begin every day."""
+    _, events = _click_stream(spark, sf_dir)
+    return windows.into_table(windows.window_counts(events, "ts", "2 days", "1 day"), _folder(spark)).select(_time("start"), "edge_id", "offset", "mult")
+
+
+SESSIONS = "ses AS (SELECT edge_id, ts::TIMESTAMP AS ts, sum(fresh) OVER (PARTITION BY edge_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM (SELECT edge_id, ts, CASE WHEN ts::TIMESTAMP < lag(ts::TIMESTAMP) OVER (PARTITION BY edge_id ORDER BY ts) + INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM ev))"
+
+
+@query(O.sql(*CLICKS, LAST, SESSIONS, select="""SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, strftime(max(ts) + INTERVAL 6 HOUR, '%Y-%m-%d %H:%M:%S') AS "end", edge_id::BIGINT AS edge_id, count(*) AS mult FROM ses, late GROUP BY edge_id, k, closed HAVING max(ts) + INTERVAL 6 HOUR <= closed"""))
+def stream_session_counts(spark, sf_dir):
+    """Sessions of an edge: events with less than six hours between them."""
+    _, events = _click_stream(spark, sf_dir)
+    return windows.into_table(windows.session_counts(events, "ts", "6 hours"), _folder(spark)).select(_time("start"), _time("end"), "edge_id", "mult")
+
+
+@query(O.sql(*CLICKS, select="SELECT event_type, count(*) AS events, sum(edge_id)::BIGINT AS edges FROM ev GROUP BY ALL"))
+def stream_without_repeats(spark, sf_dir):
+    """The stream with every event sent three times, repeats dropped again within the watermark."""
+    _, events = _click_stream(spark, sf_dir)
+    sent = events.withColumn("again", F.explode(F.array(*map(F.lit, range(3))))).drop("again")
+    once = windows.deduplicated(sent, "event_id", "ts", "1 day").select("event_type", "edge_id")
+    return windows.into_table(once, _folder(spark)).groupBy("event_type").agg(F.count(F.lit(1)).alias("events"), F.sum("edge_id").alias("edges"))
+
+
+@query(" UNION ALL ".join(f"SELECT * FROM ({O.sql(O.grid(), O.clicks(f'''WHERE date_trunc('week', ts) = DATE '{w}' AND DATE '{w}' + INTERVAL 7 DAY <= (SELECT max(ts::TIMESTAMP) - INTERVAL 1 DAY FROM events) '''), O.local(T), O.scored(), HOT, select=f'''SELECT '{w} 00:00:00' AS start, count(*) AS positions, sum(mult)::BIGINT AS events, sum(n)::BIGINT AS n_sum FROM hot HAVING count(*) > 0''')})" for w in WEEKS))
+def stream_window_hotspots(spark, sf_dir):
+    """Hotspots of each calendar week, computed when it has closed."""
+    net, events = _click_stream(spark, sf_dir)
+    hot = windows.closed_hotspots(net, windows.window_counts(_days_on(events, 4), "ts", "7 days"), _folder(spark), T, ALPHA)
+    hot = hot.withColumn("start", F.col("start") + F.expr("INTERVAL 4 DAYS"))
+    return hot.groupBy(_time("start")).agg(F.count(F.lit(1)).alias("positions"), F.sum("mult").alias("events"), F.sum("n").alias("n_sum"))
+
+
+# ---- SQL text: views, functions, table functions -----------------------------------------------------------------------------
+
+
+@query(O.sql(*PLANTED_HOT, select='SELECT edge_id, offs AS "offset", n, len, round(z, 6) AS z FROM hot'))
+def sql_hotspots(spark, sf_dir):
+    sqlapi.register(spark, *planted(spark, sf_dir), T)
+    return spark.sql(f"SELECT edge_id, offset, n, len, round(z, 6) AS z FROM net_local_stat WHERE z > normal_quantile({ALPHA}D)")
+
+
+@query(O.sql(*PLANTED, O.local(T), O.scored(), select=f"SELECT count(*) AS positions, round(sum({O.cdf('z')}), 4) AS sum_cdf FROM st"))
+def sql_functions(spark, sf_dir):
+    sqlapi.register(spark, *planted(spark, sf_dir), T)
+    return spark.sql("SELECT count(*) AS positions, round(sum(normal_cdf(z)), 4) AS sum_cdf FROM net_local_stat")
+
+
+@query(O.sql(O.grid(), O.INC, O.reach(T_WIDE), select=ISO_SQL))
+def sql_isodistance(spark, sf_dir):
+    sqlapi.register_tables(spark, *planted(spark, sf_dir))
+    return spark.sql(f"SELECT on_edge AS edge_id, sum(hi - lo) AS covered FROM isodistance(100, 10, {T_WIDE}) GROUP BY on_edge")
+
+
+@query(O.sql(*SMALL, O.ladders(), O.climb(O.PROFILE_RUNGS), select='SELECT xe::BIGINT AS edge_id, count(*) AS radii, sum(t)::BIGINT AS t_sum, sum(n)::BIGINT AS n_sum, sum(len)::BIGINT AS len_sum FROM up GROUP BY ALL'))
+def sql_radius_profile(spark, sf_dir):
+    """The table function beside every place, added up by edge."""
+    net, pos = small(spark, sf_dir)
+    sqlapi.register_tables(spark, net, pos)
+    pos.createOrReplaceTempView("ring_positions")
+    return spark.sql("SELECT p.edge_id, count(*) AS radii, sum(r.radius) AS t_sum, sum(r.n) AS n_sum, sum(r.len) AS len_sum FROM ring_positions p, LATERAL radius_profile(p.edge_id, p.offset) r GROUP BY p.edge_id")
+
+
+# ---- an irregular network: nearest neighbours among the embeddings; its lengths come from sums of floats, so it has no twin ------
+
+
+@query()
+def irregular_edges(spark, sf_dir):
+    return layouts.neighbours(spark, sf_dir).edges
+
+
+@query()
+def irregular_hotspots(spark, sf_dir):
+    """Hotspots of toxic documents, laid on the neighbours' network."""
+    net = layouts.neighbours(spark, sf_dir)
+    net = Network(cut(net.locations), cut(net.edges))
+    return fixed.hotspots(net, overlay.positions(layouts.documents_on(spark, sf_dir, net).filter("toxic = 1")), 3000, ALPHA)
+
+
+@query(REACH_SQL)
+def location_reach_shuffled_ids(spark, sf_dir):
+    """Cells on a network whose ids say nothing about the map; ids are set back in the result."""
+    net = layouts.grid(spark, sf_dir)
+    new = lambda c: F.xxhash64(F.lit("id"), c)
+    odd = Network(net.locations.select(new(F.col("loc_id")).alias("loc_id")), net.edges.select("edge_id", new(F.col("p")).alias("p"), new(F.col("q")).alias("q"), "w"))
+    back = cut(net.locations.select(F.col("loc_id").alias("old"), new(F.col("loc_id")).alias("new")))
+    end = lambda c: back.select(F.col("new").alias(f"_{c}"), F.col("old").alias(f"old_{c}"))
+    far = reach.bounded(Network(cut(odd.locations), cut(odd.edges)), T, strategy="cells")
+    return far.join(end("src"), F.col("src") == F.col("_src")).join(end("loc"), F.col("loc") == F.col("_loc")).select(F.col("old_src").alias("src"), F.col("old_loc").alias("loc"), "d")
 
 
 # ---- workloads -------------------------------------------------------------------------------------------------------

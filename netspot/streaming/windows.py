@@ -64,3 +64,35 @@ def running_edge_counts(events: DataFrame) -> DataFrame:
         yield pd.DataFrame({"edge_id": [key[0]], "n": [n]})
 
     return events.groupBy("edge_id").applyInPandasWithState(update, "edge_id long, n long", "n long", "update", "NoTimeout")
+
+
+def into_table(frame: DataFrame, folder: str, mode: str = "append") -> DataFrame:
+    """Runs a stream to the end of what is there and returns its rows, which go through Parquet in ``folder``. Each batch has a folder of
+    its own that a retry overwrites, so every row is there once."""
+    spark, schema = frame.sparkSession, frame.schema
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/rows/batch={number}")
+
+    frame.writeStream.outputMode(mode).option("checkpointLocation", f"{folder}/log").foreachBatch(write).trigger(availableNow=True).start().awaitTermination()
+    spark.createDataFrame([], schema).write.mode("overwrite").parquet(f"{folder}/rows/batch=-1")
+    return spark.read.schema(schema).parquet(f"{folder}/rows").select(*schema.names)
+
+
+def closed_hotspots(net: Network, stream_counts: DataFrame, folder: str, t: int, alpha: float) -> DataFrame:
+    """Hotspots of each window of a stream of counts (start, end, edge_id, offset, mult), computed when the window has closed: start, then the
+    columns of :func:`window_hotspots`. A batch closes few windows, and they are taken one by one."""
+    spark = net.edges.sparkSession
+    shape = window_hotspots(net, spark.createDataFrame([], "edge_id long, offset long, mult long"), t, alpha).schema
+
+    def each(batch: DataFrame, number: int) -> None:
+        batch.persist()
+        for i, row in enumerate(batch.select("start").distinct().orderBy("start").collect()):
+            hot = window_hotspots(net, batch.filter(F.col("start") == F.lit(row["start"])).select("edge_id", "offset", "mult"), t, alpha)
+            hot.withColumn("start", F.lit(row["start"])).write.mode("overwrite").parquet(f"{folder}/rows/batch={number}/window={i}")
+        batch.unpersist()
+
+    run(stream_counts, each, f"{folder}/log").awaitTermination()
+    schema = shape.add("start", "timestamp")
+    spark.createDataFrame([], schema).write.mode("overwrite").parquet(f"{folder}/rows/batch=-1/window=0")
+    return spark.read.schema(schema).parquet(f"{folder}/rows").select("start", *[c for c in schema.names if c != "start"])

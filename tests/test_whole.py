@@ -41,10 +41,9 @@ def test_searches_reach_all_events(spark):
         assert rows(queries.QUERIES[name](spark, SF)) == rows(search(net, pos, queries.ALPHA, plan="cells", n_cells=3)) != []
 
 
-@pytest.mark.parametrize("name", ["likelihood_all_radii_every_edge", "radius_profile_every_edge"])
+@pytest.mark.parametrize("name", ["likelihood_all_radii", "radius_profile"])
 def test_profiles_of_every_edge(spark, name):
     _, pos = queries.small(spark, SF)
+    assert pos.agg({"mult": "sum"}).first()[0] == spark.read.parquet(f"{SF}/customer.parquet").count()
     edges = lambda df: {r["edge_id"] for r in df.select("edge_id").distinct().collect()}
     assert edges(queries.QUERIES[name](spark, SF)) == edges(pos)
-    some = {tuple(r) for r in queries.QUERIES[name.removesuffix("_every_edge")](spark, SF).collect()}
-    assert some <= {tuple(r) for r in queries.QUERIES[name](spark, SF).collect()}
