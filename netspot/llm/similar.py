@@ -8,10 +8,10 @@ least 0.8 have a shingle in common that is in both prefixes, and the first such
 leave room for the overlap they need. So the order only decides what that costs: shingles that a part of the documents
 shows to be common come last, by how common.
 
-Documents with equal sets are one node from the start. Then come rounds in which each node that shares shingles with
-another component is compared with one other node: of each of its shingles the node that has it first, and of these the
-one met most often. That joins a large group of copies through its original, without its pairs. In the end all
-pairs of different components that may be similar are verified, so that none is lost.
+Documents with equal sets are one node from the start. Then each node is compared with what SimHash links it to and with
+one node more: of each of its shingles the node that has it first, and of these the one met most often. That joins a
+large group of copies through its original, without its pairs. Last come all pairs that share a shingle, may be
+similar and have no link to one node in common, so that none is lost.
 
 Null and blank texts have no shingle and are alike. Texts shorter than a shingle are one shingle. Very long texts have long
 prefixes. Repeated rows are one node. Ties go to the smallest id, then file and place. An empty table stays empty, and extra
@@ -41,7 +41,6 @@ SIMILARITY = (4, 5)
 ONE_IN = 8  # documents that show which shingles are common; bears on the order only, never on the result
 COMMON = 3
 MOST_COMMON = 500_000  # shingles with a place of their own in the order
-ROUNDS = 2
 CACHED = 2_000
 BROADCAST_NODES = 500_000  # to be verified; beyond that they are joined
 CROWDED = 20_000  # nodes at one shingle from which they are dealt to a grid of tasks
@@ -204,33 +203,49 @@ def _verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, text_col: str
     return cut(both.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long"))
 
 
-def _without(pairs: DataFrame, seen: DataFrame | None) -> DataFrame:
-    if seen is None:
-        return pairs
+def _without(pairs: DataFrame, seen: DataFrame) -> DataFrame:
     seen = seen.select(F.col("a").alias("_a"), F.col("b").alias("_b"))
     return pairs.join(seen, (F.col("a") == F.col("_a")) & (F.col("b") == F.col("_b")), "left_anti")
 
 
-def _open_rows(rows: DataFrame, roots: DataFrame, salt: int) -> DataFrame:
-    """rows(h, node, packed) of the shingles that more than one component shares, with ``root``, their number ``size`` and, as ``c``, the
-    shingle's centre: the node in whose prefix it stands first. Rare shingles come first, so that is one with little of its own."""
-    found = roots.select(F.col("node").alias("_n"), F.col("root").alias("_root"))
-    placed = cut(rows.join(found, F.col("node") == F.col("_n"), "left").select("h", "node", "packed", F.coalesce("_root", "node").alias("root")))
-    first = F.struct(_place(F.col("packed")).alias("s"), F.xxhash64("node", F.lit(salt)).alias("o"), "node", "packed", "root")
-    mixed = placed.groupBy(F.col("h").alias("_h")).agg(F.min("root").alias("_low"), F.max("root").alias("_high"), F.count(F.lit(1)).alias("size"), F.min(first).alias("c")).filter("_low <> _high")
-    mixed = cut(mixed.select("_h", "size", "c"))  # written: a shingle of very many is then split in the join
-    return cut(placed.join(mixed, F.col("h") == F.col("_h")).drop("_h"))
-
-
-def _best_partner(open_: DataFrame, similarity: tuple[int, int]) -> DataFrame:
-    """(a, b): for each node the centre of another component that is met at most of its shingles."""
-    met = open_.filter((F.col("root") != F.col("c.root")) & may_be_similar(F.col("packed"), F.col("c.packed"), similarity))
+def _best_partner(rows: DataFrame, similarity: tuple[int, int]) -> DataFrame:
+    """(a, b): for each node one other, the centre that is met at most of its shingles. A shingle's centre is the node in whose prefix it
+    stands first: rare shingles come first, so that is one with little of its own."""
+    first = F.struct(_place(F.col("packed")).alias("s"), F.xxhash64("node").alias("o"), "node", "packed")
+    centre = cut(rows.groupBy("h").agg(F.min(first).alias("c")).select(F.col("h").alias("_h"), "c"))  # written: a shingle of very many is then split in the join
+    met = rows.join(centre, F.col("h") == F.col("_h")).filter((F.col("node") != F.col("c.node")) & may_be_similar(F.col("packed"), F.col("c.packed"), similarity))
     counted = met.groupBy("node", F.col("c.node").alias("to")).agg(F.count(F.lit(1)).alias("n"))
     best = counted.groupBy("node").agg(F.max(F.struct("n", F.xxhash64("to").alias("o"), "to")).alias("m"))
-    return best.select(F.least("node", "m.to").alias("a"), F.greatest("node", "m.to").alias("b")).distinct()
+    return best.select(F.least("node", "m.to").alias("a"), F.greatest("node", "m.to").alias("b"))
+
+
+def _labels(links: DataFrame) -> DataFrame:
+    """(node, root): the node with most links among each node and its neighbours. Nodes of one label are in one component; not the other
+    way round, which takes more rounds than it saves pairs."""
+    both = links.select(F.explode(F.array(F.struct(F.col("a").alias("x"), F.col("b").alias("y")), F.struct(F.col("b").alias("x"), F.col("a").alias("y")))).alias("e")).select("e.x", "e.y")
+    degree = cut(both.groupBy("x").agg(F.count(F.lit(1)).alias("n")))
+    near = both.join(degree.select(F.col("x").alias("_y"), "n"), F.col("y") == F.col("_y")).select("x", "y", "n")
+    own = degree.select("x", F.col("x").alias("y"), "n")
+    return near.unionByName(own).groupBy(F.col("x").alias("node")).agg(F.max(F.struct("n", "y")).alias("m")).select("node", F.col("m.y").alias("root"))
+
+
+def _rest(rows: DataFrame, links: DataFrame, similarity: tuple[int, int]) -> DataFrame:
+    """(a, b): all pairs at a shingle that have different labels and may be similar. A shingle that very many share is dealt to a grid of
+    cells in which every pair meets."""
+    labels = _labels(links).select(F.col("node").alias("_n"), F.col("root").alias("_root"))
+    placed = cut(rows.join(labels, F.col("node") == F.col("_n"), "left").select("h", "node", "packed", F.coalesce("_root", "node").alias("root")))
+    mixed = placed.groupBy(F.col("h").alias("_h")).agg(F.min("root").alias("_low"), F.max("root").alias("_high"), F.count(F.lit(1)).alias("size")).filter("_low <> _high")
+    open_ = placed.join(cut(mixed.select("_h", "size")), F.col("h") == F.col("_h"))
+    side = F.ceil(F.col("size") / CROWDED).cast("int")
+    mine = F.pmod(F.xxhash64("node"), side).cast("int")
+    others = F.sequence(F.lit(0), side - 1)
+    as_left = F.transform(others, lambda k: F.struct(F.xxhash64("h", mine, k).alias("cell"), F.lit(1).alias("left")))
+    as_right = F.transform(F.filter(others, lambda k: k != mine), lambda k: F.struct(F.xxhash64("h", k, mine).alias("cell"), F.lit(0).alias("left")))
+    dealt = open_.select(F.explode(F.concat(as_left, as_right)).alias("c"), "node", "packed", "root").select("c.cell", "c.left", "node", "packed", "root")
+    return dealt.repartition("cell").sortWithinPartitions("cell").mapInArrow(_across(similarity), "a long, b long").distinct()
 
 
-def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: tuple[int, int] = SIMILARITY, rounds: int = ROUNDS) -> DataFrame:
+def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: tuple[int, int] = SIMILARITY) -> DataFrame:
     """One row per document: row, doc_id, component_id (the smallest id reachable) and keeper (that document's row)."""
     ship(docs.sparkSession)
     docs = settled(docs)
@@ -242,30 +257,10 @@ def similar_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     at = own.select(F.posexplode("prefix").alias("place", "h"), "node", "n").select("h", "node", F.shiftleft("n", PLACE_BITS).bitwiseOR(F.col("place").cast("long")).alias("packed"))
     rows = cut(_repeated(at))
 
-    tried = cut(_by_fingerprint(nodes))
+    tried = cut(_by_fingerprint(nodes).unionByName(_best_partner(rows, similarity)).distinct())
     links = _verified(docs, nodes, tried, text_col, size, similarity)
-    roots = cut(components(links))
-    rows = _open_rows(rows, roots, 0)
-    for k in range(rounds):
-        pairs = cut(_without(_best_partner(rows, similarity), tried))
-        if pairs.isEmpty():
-            break
-        links, tried = cut(links.unionByName(_verified(docs, nodes, pairs, text_col, size, similarity))), cut(tried.unionByName(pairs))
-        roots = cut(components(links))
-        rows = _open_rows(rows.select("h", "node", "packed"), roots, k + 1)
-
-    # whatever is left: all pairs at a shingle, one that very many share dealt to a grid of cells in which every pair meets
-    rest = rows
-    side = F.ceil(F.col("size") / CROWDED).cast("int")
-    mine = F.pmod(F.xxhash64("node"), side).cast("int")
-    others = F.sequence(F.lit(0), side - 1)
-    as_left = F.transform(others, lambda k: F.struct(F.xxhash64("h", mine, k).alias("cell"), F.lit(1).alias("left")))
-    as_right = F.transform(F.filter(others, lambda k: k != mine), lambda k: F.struct(F.xxhash64("h", k, mine).alias("cell"), F.lit(0).alias("left")))
-    dealt = rest.select(F.explode(F.concat(as_left, as_right)).alias("c"), "node", "packed", "root").select("c.cell", "c.left", "node", "packed", "root")
-    pairs = dealt.repartition("cell").sortWithinPartitions("cell").mapInArrow(_across(similarity), "a long, b long").distinct()
-    pairs = cut(_without(pairs, tried))
-    if not pairs.isEmpty():
-        roots = cut(components(links.unionByName(_verified(docs, nodes, pairs, text_col, size, similarity))))
+    pairs = cut(_without(_rest(rows, links, similarity), tried))
+    roots = cut(components(links.unionByName(_verified(docs, nodes, pairs, text_col, size, similarity))))
 
     joined = nodes.join(roots.withColumnRenamed("node", "_n"), F.col("node") == F.col("_n"), "left").select("key", "rep", F.coalesce("root", "node").alias("root"))
     low = cut(joined.groupBy(F.col("root").alias("_root")).agg(F.min("rep").alias("low")))
@@ -306,7 +301,7 @@ def _by_fingerprint(nodes: DataFrame) -> DataFrame:
     near = simhash.near_links(first.select("fp"), simhash.choose_plan(first.count()))
     end = lambda c: first.select(F.col("fp").alias(f"_{c}"), F.col("first").alias(f"to_{c}"))
     near = near.join(end("a"), F.col("a") == F.col("_a")).join(end("b"), F.col("b") == F.col("_b")).select(F.least("to_a", "to_b").alias("a"), F.greatest("to_a", "to_b").alias("b"))
-    return equal.unionByName(near).distinct()
+    return equal.unionByName(near)
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = SHINGLE, similarity: tuple[int, int] = SIMILARITY) -> DataFrame:
