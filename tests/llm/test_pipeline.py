@@ -11,22 +11,22 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from netspot.llm import bpe, queries
-from tests.llm.test_operators import WORD, brute_components, brute_fingerprint, brute_gone, brute_measures
+from tests.llm.test_operators import WORD, brute_gone, brute_measures
+from tests.llm.test_similar import brute_kept
 
 SF = "/root/testdata/sf0.001"
 
 
 def plain_quality(docs):
-    host_texts = collections.defaultdict(set)
+    """A line of up to 49 words that more than ten texts of its source have goes; copies of a text are one text."""
     line_texts = collections.defaultdict(set)
     normal = lambda x: re.sub(r"[\x20\x09-\x0D]+", " ", re.sub("[0-9]+", "0", x.lower())).strip(" ")
-    short = lambda x: WORD.search(x) and len(WORD.findall(x)) < 30
+    short = lambda x: WORD.search(x) and len(WORD.findall(x)) < 50
     for d in docs:
-        host_texts[d["source"]].add(d["text"])
         for x in d["text"].split("\n"):
             if short(x):
                 line_texts[d["source"], normal(x)].add(d["text"])
-    often = {k for k, v in line_texts.items() if len(v) > 10 and 10 * len(v) > len(host_texts[k[0]])}
+    often = {k for k, v in line_texts.items() if len(v) > 10}
     out = []
     for d in docs:
         n, *_, failed = brute_measures(d["text"])
@@ -48,8 +48,9 @@ def plain_lines(docs):
 
 
 def plain_near(docs):
-    root = brute_components({d["doc_id"]: brute_fingerprint(d["text"]) for d in docs})
-    return [d for d in docs if root[d["doc_id"]] == d["doc_id"]]
+    """One of each group whose sets of five-word shingles have a similarity of 0.8, the threshold that stages on word shingles take."""
+    kept = set(brute_kept([(d["doc_id"], d["text"]) for d in docs]))
+    return [d for d in docs if d["doc_id"] in kept]
 
 
 def plain_mix(docs):

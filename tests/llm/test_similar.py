@@ -65,16 +65,3 @@ def test_prefixes_of_similar_sets_meet():
         a, b = (similar.prefix(np.array(sorted(s)), common) for s in (x, y))
         if 5 * len(x & y) >= 4 * len(x | y):
             assert set(a.tolist()) & set(b.tolist())
-
-
-def test_all_stages_equal_the_plain_version_with_similar_sets(spark):
-    import collections
-
-    from tests.llm.test_pipeline import SF, plain_lines, plain_mix, plain_quality
-
-    docs = [r.asDict() for r in spark.read.parquet(f"{SF}/documents.parquet").collect()]
-    docs = plain_lines(plain_quality(docs))
-    kept = set(brute_kept([(d["doc_id"], d["text"]) for d in docs]))
-    docs = plain_mix([d for d in docs if d["doc_id"] in kept])
-    rows = corpus_pipeline.run(spark, SF).collect()
-    assert collections.Counter((r["doc_id"], r["text"], r["source"]) for r in rows) == collections.Counter((d["doc_id"], d["text"], d["source"]) for d in docs)
