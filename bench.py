@@ -12,12 +12,17 @@ import sys
 import time
 
 from pyspark.sql import SparkSession
-from pyspark.sql import functions as F
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 
 
+def _layout(layouts, cut, overlay, spark, locations: int, percent: int):
+    net = layouts.grid(spark, SF, locations)
+    net = type(net)(cut(net.locations), cut(net.edges))
+    return net, cut(overlay.positions(layouts.sample(layouts.planted_orders(spark, SF, net), "event_id", percent)))
+
+
 def main() -> None:
     spark = (
         SparkSession.builder.master(f"local[{CPUS}]").config("spark.sql.shuffle.partitions", "16").config("spark.driver.memory", "12g")
@@ -48,24 +53,31 @@ def main() -> None:
     for t in (200, 600, 1000):
         run(f"hotspots_sweep_t{t}", lambda t=t: fixed.hotspots(net, line, t, 0.94))
     run("hotspots_batch_t600", lambda: fixed.hotspots(net, line, 600, 0.94, method="edge_batch"))
+    run("hotspots_share_t600", lambda: fixed.hotspots(net, line, 600, 0.94, method="neighbour_share"))
     run("hotspots_relational_t200", lambda: fixed.hotspots(net, planted, 200, 0.94, method="relational"))
     run("step_radius_planted", lambda: free.step_radius(net, planted, 0.94))
     # the baselines on the planted layout, ours on the same beside them
-    run("planted_sweep_t600", lambda: fixed.hotspots(net, planted, 600, 0.94))
-    run("planted_share_t600", lambda: fixed.hotspots(net, planted, 600, 0.94, method="neighbour_share"))
-    few = cut(net.edges.filter(F.col("edge_id") % 16 == 0).select("edge_id"))
-    run("part_step_sweep", lambda: free.step_radius(net, planted, 0.94, targets=few))
-    run("part_step_share", lambda: free.step_radius(net, planted, 0.94, engine="neighbour_share", targets=few))
-    small = layouts.grid(spark, SF, 1000)
-    small = type(net)(cut(small.locations), cut(small.edges))
-    some = cut(overlay.positions(layouts.sample(layouts.planted_orders(spark, SF, small), "event_id", 1)))
+    for t in (200, 600, 1000):
+        run(f"planted_sweep_t{t}", lambda t=t: fixed.hotspots(net, planted, t, 0.94))
+        run(f"planted_share_t{t}", lambda t=t: fixed.hotspots(net, planted, t, 0.94, method="neighbour_share"))
+    # free radius on whole layouts of the published sizes: 3,000 locations and 15,000 events; 1,000 locations and 1,500 events for the scan
+    middle, events = _layout(layouts, cut, overlay, spark, 3000, 10)
+    run("middle_step", lambda: free.step_radius(middle, events, 0.94))
+    run("middle_step_share", lambda: free.step_radius(middle, events, 0.94, engine="neighbour_share"))
+    small, some = _layout(layouts, cut, overlay, spark, 1000, 1)
     run("small_step", lambda: free.step_radius(small, some, 0.94))
     run("small_exact", lambda: free.exact_radius(small, some, 0.94))
-    run("small_likelihood_9_trials", lambda: free.likelihood_scan(small, some, 0.94, trials=9, force=True))
+    run("small_likelihood_99_trials", lambda: free.likelihood_scan(small, some, 0.94, trials=99))
     ratio = lambda a, b: round(measure.speedup(seconds[a], seconds[b]), 2)
     error = lambda df: measure.radius_error(df, free.exact_radius(small, some, 0.94)).first()["error"]
-    errors = {"step": round(error(free.step_radius(small, some, 0.94)), 4), "likelihood": round(error(free.likelihood_scan(small, some, force=True)), 4)}
-    ratios = {"share_over_sweep": ratio("planted_share_t600", "planted_sweep_t600"), "share_step_over_step": ratio("part_step_share", "part_step_sweep"), "batch_over_sweep": ratio("hotspots_batch_t600", "hotspots_sweep_t600"), "scan_over_step": ratio("small_likelihood_9_trials", "small_step")}
+    errors = {"step": round(error(free.step_radius(small, some, 0.94)), 4), "likelihood": round(error(free.likelihood_scan(small, some)), 4)}
+    ratios = {
+        "share_over_sweep_lines": ratio("hotspots_share_t600", "hotspots_sweep_t600"),
+        **{f"share_over_sweep_planted_t{t}": ratio(f"planted_share_t{t}", f"planted_sweep_t{t}") for t in (200, 600, 1000)},
+        "share_step_over_step": ratio("middle_step_share", "middle_step"),
+        "batch_over_sweep": ratio("hotspots_batch_t600", "hotspots_sweep_t600"),
+        "scan_over_step": ratio("small_likelihood_99_trials", "small_step"),
+    }
     print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "ratios": ratios, "radius_errors": errors, "sf": SF}))
 
 

@@ -246,7 +246,7 @@ def by_cells(net: Network, positions: DataFrame, wanted: DataFrame, kernel: Rows
 # ---- distances -------------------------------------------------------------------------------------------------------
 
 
-def _relax(net: Network, start: DataFrame, bound: int, max_rounds: int = MAX_ROUNDS, buckets: int = 16) -> DataFrame:
+def _relax(net: Network, start: DataFrame, bound: int, max_rounds: int = MAX_ROUNDS, buckets: int = 8) -> DataFrame:
     """start(src, loc_id, d) -> all (src, loc_id, d) within the bound, settled in buckets of distance.
 
     A settled bucket is written once and not touched again; only what it reaches is shuffled. New rows can collide with buckets
