@@ -41,12 +41,19 @@ SIMILARITY = (4, 5)
 ONE_IN = 8  # documents that show which shingles are common; bears on the order only, never on the result
 COMMON = 3
 MOST_COMMON = 500_000  # shingles with a place of their own in the order
-CACHED = 2_000
+CACHED = 500
 BROADCAST_NODES = 500_000  # to be verified; beyond that they are joined
 CROWDED = 20_000  # nodes at one shingle from which they are dealt to a grid of tasks
 PLACE_BITS = 31  # of a packed number: the place in the prefix; above it the number of shingles
 
 
+def pieces(batches: Iterator[pa.RecordBatch], rows: int = 64) -> Iterator[pa.RecordBatch]:
+    """The same rows a few at a time, so that texts and what is made of them take little room."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
+
+
 def hashes_of(text: str, size: int = SHINGLE) -> np.ndarray:
     """Hashes of all shingles, in order, repeats included."""
     words = text.encode().lower().split()  # of bytes: only A-Z change, and only the six ASCII separators split
@@ -68,7 +75,7 @@ def common_shingles(docs: DataFrame, text_col: str, size: int) -> tuple[np.ndarr
     """Sorted hashes of common shingles and their counts in a part of the documents."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in pieces(batches):
             sets = [shingles(t, size) for t in texts_of(b, "text")]
             yield pa.RecordBatch.from_arrays([pa.array(np.concatenate([np.zeros(0, np.int64), *sets]))], ["h"])
 
@@ -95,7 +102,7 @@ def _marked(docs: DataFrame, id_col: str, text_col: str, size: int, similarity:
     shared = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, text_col, size))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in pieces(batches):
             every = [hashes_of(t, size) for t in texts_of(b, "text")]
             sets = [np.unique(h.view(np.int64)) for h in every]
             keys = [xxhash.xxh3_128_digest(s.tobytes()) for s in sets]
@@ -189,7 +196,7 @@ def _verified(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, text_col: str
                 known[node] = shingles(text.decode(), size)
             return known[node]
 
-        for batch in batches:
+        for batch in pieces(batches):
             out = []
             for a, b, x, y in zip(*(batch.column(c).to_pylist() for c in ("a", "b", "text_a", "text_b")), strict=True):
                 x, y = set_of(a, x), set_of(b, y)
