@@ -32,6 +32,9 @@ LOW = (1 << WINDOW_BITS) - 1
 LIMIT = 10  # production parameter of the line rule: documents of a host that may have a line
 
 
+BROADCAST_ROWS = 500_000  # hashes that are broadcast; more are joined
+
+
 def repeated_words(words: Column) -> Column:
     """Words in three-word windows that occur at least twice in the text, the first occurrence included.
 
@@ -95,11 +98,20 @@ def measure(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sou
     )
 
 
-def frequent_lines(measured: DataFrame, limit: int = LIMIT, count: str = "texts") -> DataFrame:
-    """(host, line): lines that more than ``limit`` distinct documents (or texts) of the host have."""
-    one = {"documents": F.struct("doc_id", F.when(F.col("doc_id").isNull(), F.col("_row"))), "texts": F.col("_text_hash")}[count]
-    lines = measured.select("host", one.alias("one"), F.explode(F.array_distinct(F.transform("_hashed", lambda x: x["line"]))).alias("line")).distinct()
-    return lines.groupBy("host", "line").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > limit).select("host", "line")
+def frequent_lines(measured: DataFrame, limit: int = LIMIT, count: str = "documents") -> DataFrame:
+    """(host, line): lines that more than ``limit`` distinct documents (or texts) of the host have.
+
+    Rows of one host are told apart by their id or their text. Most of these occur once, and their lines need no more than a count; only
+    the lines of the others are made distinct."""
+    one = {"documents": F.struct("doc_id", F.when(F.col("doc_id").isNull(), F.col("_row"))), "texts": F.struct(F.col("_text_hash"))}[count]
+    named = measured.select("host", F.xxhash64(one).alias("one"), F.transform("_hashed", lambda x: x["line"]).alias("lines"))
+    again = cut(named.groupBy(F.col("host").alias("_h"), F.col("one").alias("_one")).agg(F.count(F.lit(1)).alias("_n")).filter("_n > 1").select("_h", "_one"))
+    again = F.broadcast(again) if again.count() <= BROADCAST_ROWS else again
+    marked = named.join(again, F.col("host").eqNullSafe(F.col("_h")) & (F.col("one") == F.col("_one")), "left")
+    lines = marked.select("host", F.explode(F.array_distinct("lines")).alias("line"), "_one")
+    counted = lines.filter(F.col("_one").isNull()).groupBy("host", "line").agg(F.count(F.lit(1)).alias("n"))
+    shared = lines.filter(F.col("_one").isNotNull()).distinct().groupBy("host", "line").agg(F.count(F.lit(1)).alias("n"))
+    return counted.unionByName(shared).groupBy("host", "line").agg(F.sum("n").alias("n")).filter(F.col("n") > limit).select("host", "line")
 
 
 def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", limit: int = LIMIT, count: str = "texts", long_line: int | None = None) -> DataFrame:
@@ -109,7 +121,8 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sourc
 
 def _verdicts(measured: DataFrame, limit: int = LIMIT, count: str = "texts") -> tuple[DataFrame, DataFrame]:
     measured = cut(measured)  # the measures are taken once; no texts in it
-    frequent = frequent_lines(measured, limit, count)
+    frequent = cut(frequent_lines(measured, limit, count))
+    frequent = F.broadcast(frequent) if frequent.count() <= BROADCAST_ROWS else frequent
     rows = measured.select("_row", F.col("host").alias("_host"), F.explode("_hashed").alias("x")).select("_row", "_host", F.col("x.line").alias("_line"), F.col("x.words").alias("_w"))
     lost = rows.join(frequent, F.col("_host").eqNullSafe(F.col("host")) & (F.col("_line") == F.col("line"))).groupBy(F.col("_row").alias("_lost_row")).agg(F.sum("_w").alias("_lost"), F.collect_set("_line").alias("_gone"))
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
