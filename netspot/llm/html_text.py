@@ -28,7 +28,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from netspot.llm.common import cut
@@ -333,16 +333,17 @@ def slots_of(members: list[list[Node]], value: dict[int, int]) -> list[tuple[int
     return [(i, v) for i, group in enumerate(members) if i and group[0].tag in VALUED for v in sorted({value[id(n)] for n in group if id(n) in value})]
 
 
-def shape_row(page: str) -> tuple[str, list[int], list[int], int]:
-    """Shape, slots and values of its elements, and what tells the page from others."""
+def shape_row(page: str) -> tuple[str, list[int], list[int], int, int]:
+    """Shape, slots and values of its elements, what tells the page from others, and the shape's hash."""
     root = parse(page)
     shape, members = fold(root)
     value, key = values_of(root)
     slots = slots_of(members, value)
-    return written(shape), [i for i, _ in slots], [v for _, v in slots], key
+    text = written(shape)
+    return text, [i for i, _ in slots], [v for _, v in slots], key, digest(text)
 
 
-SHAPE_SCHEMA = "host string, shape string, places array<int>, texts array<long>, page long"
+SHAPE_SCHEMA = "host string, shape string, places array<int>, texts array<long>, page long, form long"
 SALTS = 64
 LEAST_PAGES = 3  # what fewer pages have in common may be chance
 CONSTANT = 0.9
@@ -360,8 +361,8 @@ def shapes(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> Da
         for b in batches:
             rows = [shape_row(x or "") for x in b.column("_html").to_pylist()]
             yield pa.RecordBatch.from_arrays(
-                [b.column("_host"), pa.array([r[0] for r in rows], pa.string()), pa.array([r[1] for r in rows], pa.list_(pa.int32())), pa.array([r[2] for r in rows], pa.list_(pa.int64())), pa.array([r[3] for r in rows], pa.int64())],
-                ["host", "shape", "places", "texts", "page"],
+                [b.column("_host"), pa.array([r[0] for r in rows], pa.string()), pa.array([r[1] for r in rows], pa.list_(pa.int32())), pa.array([r[2] for r in rows], pa.list_(pa.int64())), pa.array([r[3] for r in rows], pa.int64()), pa.array([r[4] for r in rows], pa.int64())],
+                ["host", "shape", "places", "texts", "page", "form"],
             )
 
     return pages.select(host_of(F.col(url_col)).alias("_host"), F.col(html_col).alias("_html")).mapInArrow(run, SHAPE_SCHEMA)
@@ -370,10 +371,12 @@ def shapes(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> Da
 def induce(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> DataFrame:
     """Wrappers: one row per host with constant nodes: host, reference (its shape), slots and values of its template."""
     table = cut(shapes(pages, url_col, html_col))
-    counts = table.groupBy("host", "shape", "page").agg(F.lit(1).alias("one")).groupBy("host", "shape").agg(F.count(F.lit(1)).alias("n"))
-    reference = cut(counts.groupBy("host").agg(F.max_by("shape", F.struct("n", "shape")).alias("reference")))
-    salted = reference.select(F.col("host").alias("_h"), "reference", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("_s"))
-    joined = table.withColumn("_salt", F.pmod("page", F.lit(SALTS)).cast("int")).join(salted, (F.col("host") == F.col("_h")) & (F.col("_salt") == F.col("_s"))).select("host", "page", "shape", "reference", "places", "texts")
+    forms = table.select("host", "page", "form").distinct().groupBy("host", "form").agg(F.count(F.lit(1)).alias("n"))
+    best = forms.groupBy("host").agg(F.max_by("form", F.struct("n", "form")).alias("form"), F.sum("n").alias("n")).filter(F.col("n") >= LEAST_PAGES)
+    best = cut(best.select(F.col("host").alias("_h"), F.col("form").alias("_f")))
+    reference = table.select("host", "form", "shape").join(best, (F.col("host") == F.col("_h")) & (F.col("form") == F.col("_f")))
+    reference = cut(reference.groupBy("host").agg(F.min("shape").alias("reference")))
+    joined = with_hosts(table, reference, F.col("page")).select(F.xxhash64("host").alias("host"), "page", "shape", "reference", "places", "texts")
 
     def align(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[tuple[str, str], dict[int, int]] = {}
@@ -392,15 +395,27 @@ def induce(pages: DataFrame, url_col: str = "url", html_col: str = "html") -> Da
                 ids += [page] * len(here)
                 slots += [s for s, _ in here]
                 texts += [v for _, v in here]
-            yield pa.RecordBatch.from_arrays([pa.array(hosts, pa.string()), pa.array(ids, pa.int64()), pa.array(slots, pa.int32()), pa.array(texts, pa.int64())], ["host", "page", "slot", "text"])
+            yield pa.RecordBatch.from_arrays([pa.array(hosts, pa.int64()), pa.array(ids, pa.int64()), pa.array(slots, pa.int32()), pa.array(texts, pa.int64())], ["host", "page", "slot", "text"])
 
-    rows = joined.mapInArrow(align, "host string, page long, slot int, text long")
+    rows = joined.mapInArrow(align, "host long, page long, slot int, text long")
     # pages of one longest block are one page
     counted = cut(rows.distinct().groupBy("host", "slot", "text").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= LEAST_PAGES))
     whole = counted.filter("text = 0").select(F.col("host").alias("_h"), F.col("slot").alias("_s"), F.col("n").alias("pages"))
     constant = counted.filter("text <> 0").join(whole, (F.col("host") == F.col("_h")) & (F.col("slot") == F.col("_s"))).filter(F.col("n") >= CONSTANT * F.col("pages"))
     found = constant.groupBy(F.col("host").alias("_h")).agg(F.sort_array(F.collect_list(F.struct("slot", "text"))).alias("t"))
-    return cut(reference.join(found, F.col("host") == F.col("_h")).select("host", "reference", F.col("t.slot").alias("slots"), F.col("t.text").alias("texts")))
+    return cut(reference.join(found, F.xxhash64("host") == F.col("_h")).select("host", "reference", F.col("t.slot").alias("slots"), F.col("t.text").alias("texts")))
+
+
+def with_hosts(rows: DataFrame, hosts: DataFrame, spread: Column, how: str = "inner") -> DataFrame:
+    """rows joined with hosts(host, reference, ..) by host: broadcast once the bytes have been added up, beyond the
+    bound joined under a salt that ``spread`` deals, so that a host of very many rows is many keys."""
+    weight = F.length("host") + F.length("reference") + (12 * F.size("slots") if "slots" in hosts.columns else F.lit(0))
+    named = hosts.withColumnRenamed("host", "_w")
+    if (hosts.agg(F.sum(weight)).first()[0] or 0) <= BROADCAST_BYTES:
+        return rows.join(F.broadcast(named), F.col("host") == F.col("_w"), how).drop("_w")
+    named = named.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    rows = rows.withColumn("_salt", F.pmod(F.xxhash64(spread), F.lit(SALTS)).cast("int"))
+    return rows.join(named, (F.col("host") == F.col("_w")) & (F.col("_salt") == F.col("_s")), how).drop("_w", "_s", "_salt")
 
 
 def _blocks(root: Node, skip: set[int], names: bool = True) -> list[str]:
@@ -425,14 +440,9 @@ def main_text(page: str, reference: str | None = None, slots: list[int] | None =
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """One row per page: page_id, url, text, n_chars."""
-    wrappers = induce(pages, url_col, html_col).withColumnRenamed("host", "_w")
-    size = wrappers.agg(F.coalesce(F.sum(F.length("reference") + 12 * F.size("slots") + F.length("_w")), F.lit(0))).first()[0]
-    rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("url"), F.col(html_col).alias("_html"), host_of(F.col(url_col)).alias("_host"))
-    if size <= BROADCAST_BYTES:
-        joined = rows.join(F.broadcast(wrappers), F.col("_host") == F.col("_w"), "left")
-    else:
-        spread = wrappers.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-        joined = rows.withColumn("_salt", F.pmod(F.xxhash64("url", "page_id"), F.lit(SALTS)).cast("int")).join(spread, (F.col("_host") == F.col("_w")) & (F.col("_salt") == F.col("_s")), "left")
+    wrappers = induce(pages, url_col, html_col)
+    rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("url"), F.col(html_col).alias("_html"), host_of(F.col(url_col)).alias("host"))
+    joined = with_hosts(rows, wrappers, F.struct("url", "page_id"), "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:

@@ -56,7 +56,7 @@ def plain_template(pages):
     rows = [(p, H.fold(r), H.values_of(r), r) for p in pages for r in [H.parse(p)]]
     shapes = collections.Counter(H.written(f[0]) for s in {(v[1], H.written(f[0])) for _, f, v, _ in rows} for _, f, v, _ in rows if (v[1], H.written(f[0])) == s)
     distinct = collections.Counter(s for _, s in {(v[1], H.written(f[0])) for _, f, v, _ in rows})
-    reference = max(distinct, key=lambda s: (distinct[s], s))
+    reference = max(distinct, key=lambda s: (distinct[s], H.digest(s)))
     assert shapes
     slot, value = collections.defaultdict(set), collections.defaultdict(set)
     for _, (shape, members), (values, key), _ in rows:
