@@ -9,7 +9,7 @@ up to a bound. What is broadcast is the vocabulary, whose size does not depend o
 
 Nulls and empty texts have no tokens. Special tokens are never produced. Very long texts and pre-tokens are encoded whole; equal
 ranks do not occur, and of equal pairs the leftmost is merged first. Repeated rows are encoded each, an empty table gives an empty
-result. ``encode_rows`` keeps all columns: one of an added name gets "_" before it.
+result. ``encode_rows`` keeps extra columns of any name.
 """
 
 from __future__ import annotations
@@ -29,6 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.types import ArrayType, BooleanType, IntegerType, LongType, StructField, StructType
 
 from netspot.llm.common import texts_of
+from netspot.shipping import ship
 
 REMEMBER = 300_000  # pre-tokens a worker remembers before the older ones go
 LONGEST = 128  # characters of a pre-token worth remembering
@@ -148,7 +149,7 @@ class Coder(dict):
 
 def share_vocabulary(spark: SparkSession, ranks_path: str, pattern: str) -> Broadcast:
     """Builds the hash on the driver, which alone reads the file, and broadcasts it: its size is the vocabulary's, not the data's."""
-    return spark.sparkContext.broadcast((PerfectHash(load_ranks(ranks_path)), pattern))
+    return ship(spark).sparkContext.broadcast((PerfectHash(load_ranks(ranks_path)), pattern))
 
 
 _CODERS: dict[int, tuple] = {}
@@ -189,8 +190,11 @@ def digest_tokens(encoded: DataFrame, vocabulary: Broadcast) -> DataFrame:
 def encode_rows(docs: DataFrame, vocabulary: Broadcast, text_col: str = "text") -> DataFrame:
     """All columns of ``docs``, then token_ids (array), n_tokens and round_trip (decoding gives the text's bytes back).
 
-    A column that has one of these names is kept under another, with "_" before it. Null texts give an empty array."""
-    added = ("token_ids", "n_tokens", "round_trip")
+    A column that has one of these names is kept under another, with "_" before it; all three together, of these types, are an earlier
+    result and replaced. Null texts give an empty array."""
+    added = {"token_ids": "array<int>", "n_tokens": "bigint", "round_trip": "boolean"}
+    if set(added.items()) <= set(docs.dtypes):  # what an earlier call added
+        docs = docs.drop(*added)
     names = list(docs.columns)
     for i, c in enumerate(names):
         if c in added:

@@ -22,6 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from netspot.llm.common import texts_of
+from netspot.shipping import ship
 
 #: Fixed values of the file format.
 SIGNATURE = b"\x89PNG\r\n\x1a\n"
@@ -150,6 +151,8 @@ def cosine_hash(samples: np.ndarray) -> str:
 def store_media(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_bytes and ``media``: the text's bytes, padded, as an image file. Narrow: no shuffle."""
 
+    ship(docs.sparkSession)
+
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             raw = [t.encode() for t in texts_of(b, text_col)]
@@ -161,6 +164,8 @@ def store_media(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
 def read_media(media: DataFrame) -> DataFrame:
     """Reads stored images back: digests of payload and file, size in pixels and the cosine hash."""
 
+    ship(media.sparkSession)
+
     def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             out: list[tuple] = []

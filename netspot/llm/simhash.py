@@ -36,6 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from netspot.llm.common import ROW, cut, packed_rows, row_key, settled, texts_of, unpacked
+from netspot.shipping import ship
 
 BITS = 64
 SHINGLE = 4
@@ -75,6 +76,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
             yield pa.RecordBatch.from_arrays([b.column("row"), b.column("doc_id"), pa.array(fps)], ["row", "doc_id", "fp"])
 
     docs = settled(docs)
+    ship(docs.sparkSession)
     rows = docs.select(row_key(docs).alias("row"), F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     return rows.mapInArrow(run, f"{ROW}, doc_id long, fp long")
 
@@ -234,6 +236,7 @@ def replicate(nodes: DataFrame, plan: Plan, homes_only: bool = False) -> DataFra
                     anchor = words[row] ^ errors[first[row] + place] | v << 48
                     yield pa.RecordBatch.from_arrays([pa.array(anchor), pa.array(some[row].view(np.int64)), pa.array(place == 0)], ["anchor", "fp", "home"])
 
+    ship(nodes.sparkSession)
     return nodes.select("fp").mapInArrow(run, "anchor long, fp long, home boolean")
 
 

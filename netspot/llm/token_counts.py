@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 
 from netspot.llm.bpe import load_ranks
 from netspot.llm.common import texts_of
+from netspot.shipping import ship
 
 MAX_NODES = 1_000_000
 REMEMBER = 300_000  # pre-tokens whose counts a worker remembers before the older ones go
@@ -111,7 +112,7 @@ _TRIES: dict[int, ScoreTrie] = {}  # a trie holds the scores, so their id stays
 
 def count_tokens(docs: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_tokens, n_pretokens, n_bytes of every whole text; narrow, no shuffle."""
-    shared = docs.sparkSession.sparkContext.broadcast(unigram_scores(load_ranks(ranks_path)))
+    shared = ship(docs.sparkSession).sparkContext.broadcast(unigram_scores(load_ranks(ranks_path)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         trie = _TRIES.get(id(shared.value))

@@ -10,7 +10,7 @@ import time
 import pytest
 from pyspark.sql import functions as F
 
-from netspot.llm import bpe, common, licenses, line_dedup, mixing, quality, queries, secrets, similar, simhash
+from netspot.llm import bpe, common, licenses, line_dedup, media, mixing, quality, queries, secrets, similar, simhash
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
 
@@ -119,3 +119,28 @@ def test_long_windows(spark, tmp_path, min_words):
     assert [r["doc_id"] for r in out.collect()] == [0]
     with pytest.raises(ValueError):
         line_dedup.later_copies(out, 1 << 24)
+
+
+def test_cosine_hash_equals_the_plain_transform():
+    import math
+
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    for rows in (1, 5, 32, 47):
+        samples = rng.integers(0, 256, (rows, media.ROW)).astype(np.uint8)
+        grey = [[sum(map(int, samples[y, 3 * x : 3 * x + 3])) / 3 for x in range(media.WIDTH)] for y in range(rows)]
+
+        def mean(y0, y1, x0, x1, grey=grey, rows=rows):
+            total = 0.0
+            for y in range(int(y0), min(rows, math.ceil(y1))):
+                for x in range(int(x0), min(media.WIDTH, math.ceil(x1))):
+                    total += grey[y][x] * (min(y + 1, y1) - max(y, y0)) * (min(x + 1, x1) - max(x, x0))
+            return total / ((y1 - y0) * (x1 - x0))
+
+        cells = [[mean(i * rows / 32, (i + 1) * rows / 32, j * 2.0, (j + 1) * 2.0) for j in range(32)] for i in range(32)]
+        turn = lambda k, n: math.cos(math.pi * (2 * n + 1) * k / 64)
+        low = [round(sum(cells[i][j] * turn(u, i) * turn(v, j) for i in range(32) for j in range(32)), 6) for u in range(8) for v in range(8)]
+        middle = sorted(low[1:])[31]
+        bits = "".join("0" if k == 0 else str(int(x > middle)) for k, x in enumerate(low))
+        assert media.cosine_hash(samples) == f"{int(bits, 2):016x}"
