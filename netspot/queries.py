@@ -180,12 +180,18 @@ def own_edge_window(spark, sf_dir):
 LOCAL_SQL = O.sql(*PLANTED, O.local(T), select='SELECT edge_id::BIGINT AS edge_id, offs::BIGINT AS "offset", mult, n, len FROM loc_stat')
 
 
+WIDE_SQL = O.sql(*PLANTED, O.local(T_WIDE), select='SELECT edge_id::BIGINT AS edge_id, offs::BIGINT AS "offset", mult, n, len FROM loc_stat')
+
+
 def _local(name: str, **options):
+    """At the default radius; one exploration per event is run at a smaller one."""
+    t, sql = (T, LOCAL_SQL) if options["method"] == "event_traversal" else (T_WIDE, WIDE_SQL)
+
     def run(spark, sf_dir):
-        return fixed.local_stat(*planted(spark, sf_dir), T, **options)
+        return fixed.local_stat(*planted(spark, sf_dir), t, **options)
 
     run.__name__ = name
-    query(LOCAL_SQL)(run)
+    query(sql)(run)
 
 
 for _name, _options in (
