@@ -16,7 +16,7 @@ import xxhash
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from netspot.llm import bpe, html_text, licenses, line_dedup, media, mixing, quality, queries, secrets, simhash, token_counts
+from netspot.llm import bpe, common, html_text, licenses, line_dedup, media, mixing, quality, queries, secrets, simhash, token_counts
 from netspot.shipping import ship
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
@@ -396,7 +396,7 @@ def brute_gone(rows: list[tuple], least: int = 50) -> list[set[int]]:
 
 
 def test_line_runs(docs, empty):
-    numbered = docs.select(F.monotonically_increasing_id().alias("n"), "doc_id", "text").collect()
+    numbered = docs.select(common.row_key(common.settled(docs)).alias("n"), "doc_id", "text").collect()
     order = sorted(numbered, key=lambda r: (r["doc_id"] is None, r["doc_id"] or 0, r["n"]))
     gone = brute_gone([(r["doc_id"], r["text"] or "") for r in order])
     got = {r["row"]: set(r["gone"]) for r in line_dedup.later_copies(docs).collect()}
@@ -417,7 +417,7 @@ def test_line_runs_at_random(spark, tmp_path):
         path = str(tmp_path / f"c{case}")
         spark.createDataFrame(rows, "doc_id long, text string").write.parquet(path)
         df = spark.read.parquet(path)
-        ids = {r["n"]: r["doc_id"] for r in df.select(F.monotonically_increasing_id().alias("n"), "doc_id").collect()}
+        ids = {r["n"]: r["doc_id"] for r in df.select(common.row_key(common.settled(df)).alias("n"), "doc_id").collect()}
         least = rng.choice([3, 5, 9])
         got = {ids[r["row"]]: set(r["gone"]) for r in line_dedup.later_copies(df, least).collect()}
         assert got == {i: g for i, g in enumerate(brute_gone(rows, least)) if g}
