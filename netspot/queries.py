@@ -401,12 +401,12 @@ SCAN = [*O.ladders(), *O.climb(O.PROFILE_RUNGS), f"sc AS (SELECT *, {O.LLR} AS s
 
 @query(O.sql(*SMALL, SCAN, select='SELECT edge_id, "offset", radius, n, len, round(score, 6) AS score FROM (SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, score, row_number() OVER (PARTITION BY xe, xo ORDER BY score DESC, t) AS r FROM sc) WHERE r = 1'))
 def likelihood_scan(spark, sf_dir):
-    return rounded(free.likelihood_scan(*small(spark, sf_dir)).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
+    return rounded(free.likelihood_scan(*small(spark, sf_dir), force=True).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
 
 
 @query(O.sql(*SMALL, SCAN, select='SELECT xe::BIGINT AS edge_id, xo::BIGINT AS "offset", t AS radius, n, len, round(score, 6) AS score FROM sc'))
 def likelihood_all_radii(spark, sf_dir):
-    return rounded(free.likelihood_scan(*small(spark, sf_dir), all_radii=True).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
+    return rounded(free.likelihood_scan(*small(spark, sf_dir), all_radii=True, force=True).select("edge_id", "offset", "radius", "n", "len", "score"), "score")
 
 
 TRIAL_KEYS = "(SELECT range || '|{k}' AS id FROM range(0, (SELECT count(*) FROM customer)))"
@@ -430,7 +430,7 @@ BEST = "best AS (SELECT * FROM (SELECT xe::BIGINT AS edge_id, xo::BIGINT AS offs
 
 @query(O.sql(*SMALL, SCAN, [BEST, HIGHS], select=f'SELECT edge_id, offs AS "offset", radius, n, len, round(score, 6) AS score, round(sig, 6) AS sig FROM (SELECT *, 1 - (1 + (SELECT count(*) FROM highs h WHERE h.score >= best.score)) / {TRIALS + 1}::DOUBLE AS sig FROM best) WHERE sig > {ALPHA}'))
 def likelihood_significant(spark, sf_dir):
-    return rounded(free.likelihood_scan(*small(spark, sf_dir), ALPHA, trials=TRIALS).select("edge_id", "offset", "radius", "n", "len", "score", "sig"), "score", "sig")
+    return rounded(free.likelihood_scan(*small(spark, sf_dir), ALPHA, trials=TRIALS, force=True).select("edge_id", "offset", "radius", "n", "len", "score", "sig"), "score", "sig")
 
 
 BOTH = [*O.ladders(), *O.climb(O.EXACT_RUNGS), f"tru AS ({O.radius_rows(O.EXACT_RUNGS, 'final', ALPHA)})"]
@@ -468,7 +468,7 @@ def accuracy_step_and_scan(spark, sf_dir):
 def _accuracy(net, pos, baseline: bool = False):
     pos = cut(pos)
     truth = cut(free.exact_radius(net, pos, ALPHA))
-    found = {"step": free.step_radius(net, pos, ALPHA), "scan": free.likelihood_scan(net, pos)}
+    found = {"step": free.step_radius(net, pos, ALPHA), "scan": free.likelihood_scan(net, pos, force=True)}
     if baseline:
         found["step_on_share"] = free.step_radius(net, pos, ALPHA, engine="neighbour_share")
     return rounded(_union([measure.radius_error(df, truth).withColumn("method", F.lit(name)) for name, df in found.items()]), "error", "same")
