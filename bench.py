@@ -53,15 +53,15 @@ def main() -> None:
     for t in (200, 600, 1000):
         run(f"hotspots_sweep_t{t}", lambda t=t: fixed.hotspots(net, line, t, 0.94))
     run("hotspots_batch_t600", lambda: fixed.hotspots(net, line, 600, 0.94, method="edge_batch"))
-    run("hotspots_share_t600", lambda: fixed.hotspots(net, line, 600, 0.94, method="neighbour_share"))
+    run("hotspots_share_near_t600", lambda: fixed.hotspots(net, line, 600, 0.94, method="neighbour_share_near"))
     run("hotspots_relational_t200", lambda: fixed.hotspots(net, planted, 200, 0.94, method="relational"))
     run("step_radius_planted", lambda: free.step_radius(net, planted, 0.94))
     # the baselines on the planted layout, ours on the same beside them
-    for t in (200, 600):
-        run(f"planted_sweep_t{t}", lambda t=t: fixed.hotspots(net, planted, t, 0.94))
-        run(f"planted_share_t{t}", lambda t=t: fixed.hotspots(net, planted, t, 0.94, method="neighbour_share"))
-    # free radius on whole layouts of the published sizes: 5,000 locations and 30,000 events; 1,000 locations and 1,500 events for the scan
-    middle, events = _layout(layouts, cut, overlay, spark, 5000, 20)
+    run("planted_sweep_t600", lambda: fixed.hotspots(net, planted, 600, 0.94))
+    run("planted_share_t600", lambda: fixed.hotspots(net, planted, 600, 0.94, method="neighbour_share"))
+    run("planted_share_near_t600", lambda: fixed.hotspots(net, planted, 600, 0.94, method="neighbour_share_near"))
+    # free radius on whole layouts of the published sizes: 3,000 locations and 15,000 events; 1,000 locations and 1,500 events for the scan
+    middle, events = _layout(layouts, cut, overlay, spark, 3000, 10)
     run("middle_step", lambda: free.step_radius(middle, events, 0.94))
     run("middle_step_share", lambda: free.step_radius(middle, events, 0.94, engine="neighbour_share"))
     small, some = _layout(layouts, cut, overlay, spark, 1000, 1)
@@ -72,8 +72,9 @@ def main() -> None:
     error = lambda df: measure.radius_error(df, free.exact_radius(small, some, 0.94)).first()["error"]
     errors = {"step": round(error(free.step_radius(small, some, 0.94)), 4), "likelihood": round(error(free.likelihood_scan(small, some)), 4)}
     ratios = {
-        "share_over_sweep_lines": ratio("hotspots_share_t600", "hotspots_sweep_t600"),
-        **{f"share_over_sweep_planted_t{t}": ratio(f"planted_share_t{t}", f"planted_sweep_t{t}") for t in (200, 600)},
+        "share_over_sweep": ratio("planted_share_t600", "planted_sweep_t600"),
+        "share_near_over_sweep": ratio("planted_share_near_t600", "planted_sweep_t600"),
+        "share_near_over_sweep_lines": ratio("hotspots_share_near_t600", "hotspots_sweep_t600"),
         "share_step_over_step": ratio("middle_step_share", "middle_step"),
         "batch_over_sweep": ratio("hotspots_batch_t600", "hotspots_sweep_t600"),
         "scan_over_step": ratio("small_likelihood_99_trials", "small_step"),

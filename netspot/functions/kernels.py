@@ -325,8 +325,10 @@ def _pieces(g: Graph, v: tuple) -> list[tuple]:
     return out
 
 
-def neighbour_share(g: Graph, e: int, t: int) -> tuple[np.ndarray, np.ndarray]:
-    """N and L with the searches shared by all edges of a location, but every event by itself over all edges, reachable or not."""
+def neighbour_share(g: Graph, e: int, t: int, near_only: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """N and L with the searches shared by all edges of a location, but every event by itself over all edges, reachable or not.
+
+    ``near_only`` still looks at the distances of all edges but counts only where an end is in reach."""
     x, mult = g.positions_of(e)
     w = int(g.w[e])
     dp, dq = np.full(len(g.loc_ids), FAR), np.full(len(g.loc_ids), FAR)
@@ -338,7 +340,11 @@ def neighbour_share(g: Graph, e: int, t: int) -> tuple[np.ndarray, np.ndarray]:
     n, length = own_edge(x, mult, w, every.across, t)
     zones = g.zones().take(others)
     for i in range(len(x)):
-        dn, dl = partial_sweep(g, every, x[i : i + 1], w, t, zones)
+        some, where = every, zones
+        if near_only:
+            near = np.flatnonzero((np.minimum(*every.end_distances(x[i : i + 1], w)) <= t)[:, 0])
+            some, where = every.take(near), zones.take(near)
+        dn, dl = partial_sweep(g, some, x[i : i + 1], w, t, where)
         n[i] += dn[0]
         length[i] += dl[0]
     return n, length

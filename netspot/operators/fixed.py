@@ -12,11 +12,11 @@ from netspot.functions import kernels, stat
 from netspot.model import LOCAL, Network, check_events, check_network
 from netspot.operators import pairs, reach
 
-METHODS = ("event_traversal", "edge_batch", "edge_sweep", "relational", "neighbour_share")
+METHODS = ("event_traversal", "edge_batch", "edge_sweep", "relational", "neighbour_share", "neighbour_share_near")
 
 
 def _kernel(method: str, t: int, categories: bool):
-    one = {"event_traversal": kernels.event_traversal, "neighbour_share": kernels.neighbour_share}.get(method)
+    one = {"event_traversal": kernels.event_traversal, "neighbour_share": kernels.neighbour_share, "neighbour_share_near": lambda g, e, t: kernels.neighbour_share(g, e, t, True)}.get(method)
 
     def run(g: kernels.Graph, edges: np.ndarray) -> dict:
         out: dict[str, list] = {c: [] for c in ("edge_id", "offset", "mult", "n", "len")}

@@ -196,7 +196,7 @@ def _local(name: str, **options):
 
 for _name, _options in (
     ("local_stat_sweep", {"method": "edge_sweep"}), ("local_stat_batch", {"method": "edge_batch"}), ("local_stat_relational", {"method": "relational"}),
-    ("local_stat_traversal", {"method": "event_traversal"}), ("local_stat_share", {"method": "neighbour_share"}), ("local_stat_cells", {"method": "edge_sweep", "plan": "cells", "n_cells": 6}),
+    ("local_stat_traversal", {"method": "event_traversal"}), ("local_stat_share", {"method": "neighbour_share"}), ("local_stat_share_near", {"method": "neighbour_share_near"}), ("local_stat_cells", {"method": "edge_sweep", "plan": "cells", "n_cells": 6}),
     ("local_stat_no_categories", {"method": "edge_sweep", "categories": False}),
 ):
     _local(_name, **_options)

@@ -16,6 +16,7 @@ METHODS = {
     "batch": lambda g, e, t: kernels.edge_local(g, e, t, "edge_batch"),
     "no categories": lambda g, e, t: kernels.edge_local(g, e, t, "edge_sweep", False),
     "share": kernels.neighbour_share,
+    "share, near only": lambda g, e, t: kernels.neighbour_share(g, e, t, True),
     "traversal": kernels.event_traversal,
 }
 
