@@ -10,6 +10,8 @@ from netspot.model import Network
 from netspot.operators import fixed, reach
 from netspot.shipping import ship
 
+MAX_EDGES = 4_000_000  # of a network that isodistance gets, as arrays: about 150 bytes an edge in a worker
+
 
 def register(spark: SparkSession, net: Network, pos: DataFrame, t: int, method: str = "edge_sweep") -> None:
     """Views net_edges, net_positions, net_reach, net_pairs, net_local_stat and the functions normal_cdf, normal_quantile,
@@ -31,9 +33,12 @@ def register_functions(spark: SparkSession) -> None:
 
 
 def register_tables(spark: SparkSession, net: Network, pos: DataFrame) -> None:
-    if not reach.fits(net, pos):
+    """A stretch needs no events, so a network of up to :data:`MAX_EDGES` edges does for isodistance, with any number of them;
+    radius_profile reads all events in a task, and says so where they do not fit there."""
+    whole = reach.fits(net, pos)
+    if not whole and not reach.fits(net, max_edges=MAX_EDGES):
         raise ValueError("the network is too large for table functions; use the DataFrame methods")
-    shared = ship(spark).sparkContext.broadcast(reach.graph_of(net, pos))
+    shared = ship(spark).sparkContext.broadcast(reach.graph_of(net, pos if whole else None))
 
     class Isodistance:
         """Rows (on_edge, lo, hi): the stretches within t of a place, entered from each end; merge them where both meet."""
@@ -66,6 +71,8 @@ def register_tables(spark: SparkSession, net: Network, pos: DataFrame) -> None:
         """Rows (radius, n, len, z) for every candidate radius of a place."""
 
         def eval(self, edge_id: int, offset: int):
+            if not whole:
+                raise ValueError("network or events are too many for radius_profile in SQL; use free.radius_profile")
             g = shared.value
             e = int(kernels.np.searchsorted(g.edge_ids, edge_id))
             bound = int(g.w.sum())
