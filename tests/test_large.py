@@ -15,3 +15,12 @@ def test_isodistance_in_sql_takes_any_number_of_events(spark, monkeypatch):
     want = sorted(map(tuple, queries.QUERIES["sql_isodistance"](spark, SF).collect()))
     monkeypatch.setattr(reach.fits, "__defaults__", (None, 3, 5))
     assert sorted(map(tuple, queries.QUERIES["sql_isodistance"](spark, SF).collect())) == want != []
+
+
+def test_radii_leave_a_worker_part_by_part(monkeypatch):
+    g = kernels.Graph.build(([0, 1], [0, 1], [1, 2], [50, 50]), ([0] * 40 + [1] * 40, [*range(40)] * 2, [1] * 80))
+    whole = [(e, *r) for e in (0, 1) for r in kernels.scan_radii(g, e)]
+    monkeypatch.setattr(free, "PART", 60)
+    parts = list(free._profiles(g, g.edge_ids, None, False))
+    assert max(len(p["radius"]) for p in parts) < 60 + 80 and len(parts) > 10
+    assert [tuple(r) for p in parts for r in zip(*(c.tolist() for c in p.values()), strict=True)] == whole
