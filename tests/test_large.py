@@ -33,3 +33,10 @@ def test_radii_leave_a_worker_part_by_part(monkeypatch):
     parts = list(free._profiles(g, g.edge_ids, None, False))
     assert max(len(p["radius"]) for p in parts) < 60 + 80 and len(parts) > 10
     assert [tuple(r) for p in parts for r in zip(*(c.tolist() for c in p.values()), strict=True)] == whole
+
+
+def test_relational_reads_written_inputs(spark):
+    out = queries.QUERIES["local_stat_relational"](spark, SF)
+    assert "parquet" not in out._jdf.queryExecution().optimizedPlan().toString().lower()
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    assert rows(out) == rows(queries.QUERIES["local_stat_sweep"](spark, SF)) != []
