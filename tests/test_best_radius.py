@@ -53,3 +53,26 @@ def test_top_of_several_layouts():
     assert kernels.top_scores(layouts, edges).tolist() == want
     floors = np.array([want[0] - 0.5, want[1] + 1])
     assert kernels.top_scores(layouts, edges, None, floors).tolist() == [want[0], want[1] + 1]
+
+
+@pytest.mark.parametrize("bound", [None, 1, 40, 300])
+def test_few_ports_search_for_all(bound):
+    """Where a run of edges has few ways out, only those search the network; distances and best radii stay the same."""
+    g = crowded(5, 200, 900)
+    edges = np.flatnonzero((g.p >= 30) & (g.q >= 30) & (g.p < 100) & (g.q < 100))
+    whole = kernels.Whole(g, edges, bound or int(g.w.sum()))
+    assert whole.few and len(whole.table) <= 12
+    for some, around in kernels.all_around(g, edges, bound or int(g.w.sum())):
+        for e in some:
+            want, got = g.near_edges(e, bound or int(g.w.sum())), around.near_edges(e)
+            for v in ("f", "dpp", "dpq", "dqp", "dqq"):
+                assert getattr(got, v).tolist() == getattr(want, v).tolist(), v
+            rows = [(x, m, *(c.tolist() for c in columns)) for x, m, *columns in kernels.scan_places(g, e, bound, True, around)]
+            assert rows == [(x, m, *(c.tolist() for c in columns)) for x, m, *columns in kernels.scan_places(g, e, bound, True)]
+
+
+@pytest.mark.parametrize("steps", [4, 64])
+def test_wide_steps_leave_nothing_out(monkeypatch, steps):
+    monkeypatch.setattr(kernels, "STEPS", steps)
+    monkeypatch.setattr(kernels, "BIN", 3)
+    test_best_is_the_best_of_all(monkeypatch, (8, 16), None)
